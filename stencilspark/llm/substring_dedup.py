@@ -107,13 +107,25 @@ def _from_planes(raw: bytes) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(4, -1).T).view("<u4")[:, 0].astype(np.int64)
 
 
-MARKS = "doc_id long, positions binary"
+#: Marks travel in rows for 2**BUNDLE neighbouring doc_ids, so that few rows leave each group.
+BUNDLE = 6
+MARKS = "bundle long, docs binary, positions binary"
+
+
+def _bundles(doc: np.ndarray, pos: np.ndarray):
+    """(bundle, low bits of each doc_id, position planes) for marks sorted by doc_id."""
+    if not len(doc):
+        return
+    bundle = doc >> BUNDLE
+    cut = np.flatnonzero(np.r_[True, bundle[1:] != bundle[:-1]])
+    for a, b in zip(cut, np.r_[cut[1:], len(doc)], strict=True):
+        yield int(bundle[a]), (doc[a:b] & (1 << BUNDLE) - 1).astype(np.uint8).tobytes(), _planes(pos[a:b])
 
 
 def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
-    """doc_id, positions (uint32 planes): windows of the document that also start in a document of smaller id.
+    """Windows of documents that also start in a document of smaller id: rows of (bundle of doc_ids, low bits of the id, positions).
 
-    A document may have several rows.
+    A bundle may have several rows.
     """
     spark = docs.sparkSession
     first, ways, groups = plan_groups(prefix_counts(docs, size), target)
@@ -122,7 +134,7 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
     def suffixes(batches):
         hashes = WordHashes()
         first, ways = plan.value
-        for ids, texts in text_batches(batches, 12 << 20):
+        for ids, texts in text_batches(batches, 6 << 20):
             w = Words(hashes, texts, size)
             if not len(w.at):
                 continue
@@ -142,9 +154,9 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
             goes = np.ones(len(order), bool)
             goes[later] = False
             if len(later):
-                cut = np.flatnonzero(np.r_[True, w.doc[later][1:] != w.doc[later][:-1]])
-                ends = np.r_[cut[1:], len(later)]
-                yield _rows([(int(doc_id[w.doc[later[a]]]) & 0x7FFFFFFF) % groups for a in cut.tolist()], [b""] * len(cut), [doc_id[w.doc[later[a]]].tobytes() for a in cut.tolist()], [b""] * len(cut), [_planes(pos[later[a:b]]) for a, b in zip(cut.tolist(), ends.tolist(), strict=True)])
+                later = later[np.argsort(doc_id[w.doc[later]], kind="stable")]
+                known = list(_bundles(doc_id[w.doc[later]], pos[later]))
+                yield _rows([x[0] % groups for x in known], [b""] * len(known), [np.int64(x[0]).tobytes() for x in known], [x[1] for x in known], [x[2] for x in known])
             keep = np.flatnonzero(goes)
             keep = keep[np.argsort(group[keep], kind="stable")]
             cut = np.flatnonzero(np.r_[True, group[keep][1:] != group[keep][:-1]])
@@ -166,7 +178,7 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
                 if hashes:
                     held.setdefault(g, []).append((hashes, docs_of, per, pos))
                 else:  # found before the shuffle
-                    yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(docs_of, np.int64)), pa.array([pos], pa.binary())], ["doc_id", "positions"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(docs_of, np.int64)), pa.array([per], pa.binary()), pa.array([pos], pa.binary())], ["bundle", "docs", "positions"])
         for g in sorted(held):
             rows = held.pop(g)
             h = np.frombuffer(b"".join(r[0] for r in rows), U64)
@@ -178,12 +190,10 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
             lowest = np.minimum.reduceat(doc[order], np.flatnonzero(run))
             again = order[doc[order] > lowest[np.cumsum(run) - 1]]
             again = again[np.lexsort((pos[again], doc[again]))]
-            if len(again):
-                cut = np.flatnonzero(np.r_[True, doc[again][1:] != doc[again][:-1]])
-                ends = np.r_[cut[1:], len(again)]
-                for k in range(0, len(cut), 5000):
-                    sides = list(zip(cut[k : k + 5000].tolist(), ends[k : k + 5000].tolist(), strict=True))
-                    yield pa.RecordBatch.from_arrays([pa.array(doc[again[[a for a, _ in sides]]]), pa.array([_planes(pos[again[a:b]]) for a, b in sides], pa.binary())], ["doc_id", "positions"])
+            found = list(_bundles(doc[again], pos[again]))
+            for k in range(0, len(found), 5000):
+                columns = list(zip(*found[k : k + 5000], strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.binary()), pa.array(columns[2], pa.binary())], ["bundle", "docs", "positions"])
 
     routed = docs.mapInArrow(suffixes, "part int, hashes binary, docs binary, per binary, positions binary")
     spread = max(min(groups, 100_000), 1)
@@ -199,15 +209,22 @@ def repeated_spans(marks: DataFrame, size: int) -> DataFrame:
 
     def join(batches):
         for batch in batches:
-            out = []
-            for rows in batch.column(1).to_pylist():
-                pos = np.unique(np.concatenate([_from_planes(r) for r in rows]))
-                new = np.r_[True, pos[1:] > pos[:-1] + size]
-                last = np.r_[np.flatnonzero(new)[1:] - 1, len(pos) - 1]
-                out.append(np.stack([pos[new], pos[last] + size], 1).astype("<u4").tobytes())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], ["doc_id", "spans"])
-
-    return marks.groupBy("doc_id").agg(F.collect_list("positions").alias("rows")).mapInArrow(join, "doc_id long, spans binary")
+            ids, out = [], []
+            for bundle, rows in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                low = np.concatenate([np.frombuffer(r["docs"], np.uint8) for r in rows]).astype(np.int64)
+                pos = np.concatenate([_from_planes(r["positions"]) for r in rows])
+                marks = np.unique(low << 32 | pos)
+                new = np.r_[True, (marks[1:] > marks[:-1] + size)]
+                last = np.r_[np.flatnonzero(new)[1:] - 1, len(marks) - 1]
+                start, stop = marks[new], marks[last] + size
+                doc = start >> 32
+                cut = np.flatnonzero(np.r_[True, doc[1:] != doc[:-1]])
+                for a, b in zip(cut, np.r_[cut[1:], len(doc)], strict=True):
+                    ids.append((bundle << BUNDLE) + int(doc[a]))
+                    out.append(np.stack([start[a:b], stop[a:b]], 1).astype("<u4").tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.binary())], ["doc_id", "spans"])
+
+    return marks.groupBy("bundle").agg(F.collect_list(F.struct("docs", "positions")).alias("rows")).mapInArrow(join, "doc_id long, spans binary")
 
 
 def substring_dedup(docs: DataFrame, text: str = "text", size: int = 13, target: int = 1_500_000, with_text: bool = False) -> DataFrame:
