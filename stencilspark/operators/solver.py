@@ -86,10 +86,9 @@ class Solution:
 
 def _dot(a: str, b: str) -> tuple[Column, Column]:
     """Real and imaginary part of <a, b> of two array columns of a row."""
-    p, q = F.col(a), F.col(b)
-    re = sum((p[k] * q[k] for k in range(1, 24)), p[0] * q[0])
-    im = sum((p[2 * k] * q[2 * k + 1] - p[2 * k + 1] * q[2 * k] for k in range(1, 12)), p[0] * q[1] - p[1] * q[0])
-    return re, im
+    re = " + ".join(f"{a}[{k}] * {b}[{k}]" for k in range(24))
+    im = " + ".join(f"{a}[{2 * k}] * {b}[{2 * k + 1}] - {a}[{2 * k + 1}] * {b}[{2 * k}]" for k in range(12))
+    return F.expr(re), F.expr(im)
 
 
 def _add(a: str, scale: complex, b: str) -> Column:

@@ -16,11 +16,19 @@ def counts(spec: LatticeSpec, tile: Tile) -> tuple[int, int, int]:
     return tuple(-(-n // d) for n, d in zip(spec.extents[:3], tile, strict=True))
 
 
+def tile_sql(spec: LatticeSpec, tile: Tile, shift: tuple[int, int, int] = (0, 0, 0)) -> str:
+    """Tile of the site moved by shift in space, wrapped; as text, since a halo needs dozens of them."""
+    n = counts(spec, tile)
+    bx, by, bz = (f"cast(pmod({a} + {s}, {e}) div {d} as bigint)" if k > 1 else "0L" for a, s, e, d, k in zip(AXES, shift, spec.extents, tile, n, strict=False))
+    return f"({bx} + {n[0]} * ({by} + {n[1]} * {bz}))"
+
+
 def tile_id(spec: LatticeSpec, tile: Tile, shift: tuple[int, int, int] = (0, 0, 0)) -> Column:
-    """Tile of the site moved by shift in space, wrapped."""
-    nx, ny, _ = counts(spec, tile)
-    bx, by, bz = (F.floor(F.pmod(F.col(a) + s, F.lit(n)) / d).cast("long") for a, s, n, d in zip(AXES, shift, spec.extents, tile, strict=False))
-    return bx + nx * (by + ny * bz)
+    return F.expr(tile_sql(spec, tile, shift))
+
+
+def _array(spec: LatticeSpec, tile: Tile, shifts: list[tuple[int, int, int]]) -> str:
+    return f"array_distinct(array({', '.join(dict.fromkeys(tile_sql(spec, tile, s) for s in shifts))}))"
 
 
 def ball(radius: int) -> list[tuple[int, int, int]]:
@@ -36,7 +44,7 @@ def assign(sites: DataFrame, spec: LatticeSpec, tile: Tile, radius: int) -> Data
     """Each site with every tile that needs it: tile, is_ghost.  A halo is the set of sites within `radius` steps; each is there once a tile."""
     shifts = spatial(spec, ball(radius))
     df = sites.withColumn("home", tile_id(spec, tile))
-    df = df.withColumn("tile", F.explode(F.array_distinct(F.array(*[tile_id(spec, tile, s) for s in shifts]))))
+    df = df.withColumn("tile", F.explode(F.expr(_array(spec, tile, shifts))))
     return df.withColumn("is_ghost", F.col("tile") != F.col("home")).drop("home")
 
 
@@ -44,13 +52,10 @@ def assign_links(links: DataFrame, spec: LatticeSpec, tile: Tile, radius: int) -
     """Links with every tile that needs them: those with an end among the sites that are computed there."""
     inner = spatial(spec, ball(radius - 1))
     ends = []
-    for mu in range(3):
+    for mu in range(4):
         step = tuple(int(k == mu) for k in range(3))
-        both = inner + [tuple(a + b for a, b in zip(s, step, strict=True)) for s in inner]
-        ends.append(F.array(*[tile_id(spec, tile, s) for s in both]))
-    ends.append(F.array(*[tile_id(spec, tile, s) for s in inner]))
-    chosen = F.when(F.col("mu") == 0, ends[0]).when(F.col("mu") == 1, ends[1]).when(F.col("mu") == 2, ends[2]).otherwise(ends[3])
-    return links.withColumn("tile", F.explode(F.array_distinct(chosen)))
+        ends.append(_array(spec, tile, inner + [tuple(a + b for a, b in zip(s, step, strict=True)) for s in inner]))
+    return links.withColumn("tile", F.explode(F.expr(f"CASE mu WHEN 0 THEN {ends[0]} WHEN 1 THEN {ends[1]} WHEN 2 THEN {ends[2]} ELSE {ends[3]} END")))
 
 
 def time_copies(df: DataFrame, spec: LatticeSpec, radius: int) -> DataFrame:

@@ -136,7 +136,7 @@ def exposed_share(exchange_s: float, interior_s: float) -> float:
 
 
 def machines(spark: SparkSession) -> DataFrame:
-    rows = [(m.name, m.cores, m.ghz, m.simd, m.fast_mib, m.fast_read, m.read, m.write) for m in MACHINES]
+    rows = [(m.name, m.cores, m.ghz, m.simd, float(m.fast_mib), m.fast_read, m.read, m.write) for m in MACHINES]
     return spark.createDataFrame(rows, "machine string, cores int, ghz double, simd int, fast_mib double, fast_read double, read_gbs double, write_gbs double")
 
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -690,7 +691,6 @@ def _(spark, sf):
 @query("udf_su3_mul", f"{oracle.base(L0)} SELECT l.site, CAST(l.mu AS INTEGER) AS mu, CAST(p.spin AS INTEGER) AS h, CAST(l.r AS INTEGER) AS r, CAST(SUM(l.re * p.re - l.im * p.im) AS BIGINT) AS re, CAST(SUM(l.re * p.im + l.im * p.re) AS BIGINT) AS im FROM links l JOIN psi p ON p.site = l.site AND p.color = l.c WHERE p.spin < 2 GROUP BY l.site, l.mu, p.spin, l.r")
 def _(spark, sf):
     import numpy as np
-    import pandas as pd
 
     @F.pandas_udf(T.ArrayType(T.DoubleType()))
     def su3_mul(u: pd.Series, chi: pd.Series) -> pd.Series:
@@ -725,8 +725,6 @@ def _(spark, sf):
 
 @query("udaf_norm", f"{oracle.base(L0, False)} SELECT spin, CAST(SUM(re * re + im * im) AS DOUBLE) AS norm2 FROM psi GROUP BY spin")
 def _(spark, sf):
-    import pandas as pd
-
     @F.pandas_udf("double")
     def field_norm(re: pd.Series, im: pd.Series) -> float:
         return float((re * re + im * im).sum())
