@@ -12,6 +12,7 @@ from stencilspark.functions import fields, lattice, spin
 from stencilspark.functions.lattice import LatticeSpec
 from stencilspark.operators import exchange, hop, layout, solver, tiling
 from stencilspark.plans import costmodel, workloads
+from stencilspark.sources import io
 
 SMALL = LatticeSpec(4, 2, 4, 2)
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -125,8 +126,7 @@ def test_process_grids():
 
 
 def test_fused_needs_one_exchange(spark, small):
-    _, _, packed, u = small
-    packed.count(), u.count()
+    packed, u = io.checkpoint(small[2]), io.checkpoint(small[3])  # a plan over cached tables would show how those were made
     assert costmodel.plan_measures(hop.fused_tiled(packed, u, SMALL, 1, (2, 2, 2)))["exchanges"] == 1
     assert hop.choose_plan(SMALL, 1 << 30, 2) == "chunked" and hop.choose_plan(LatticeSpec(64, 64, 64, 64), 1 << 28, 2) == "fused"
 
