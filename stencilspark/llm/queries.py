@@ -76,8 +76,8 @@ def oracle_sql() -> dict[str, str]:
             win AS (SELECT doc_id, i, array_to_string(words[i:i + 12], ' ') AS g
                     FROM (SELECT doc_id, words, unnest(range(1, len(words) - 11)) AS i FROM w WHERE len(words) >= 13)),
             first AS (SELECT g, min(doc_id) AS d FROM win GROUP BY g),
-            hit AS (SELECT doc_id, list(i) AS at FROM win JOIN first USING (g) WHERE doc_id > d GROUP BY doc_id),
-            gone AS (SELECT doc_id, list_distinct(flatten(list_transform(at, lambda a: range(a, a + 13)))) AS p FROM hit),
+            hit AS (SELECT doc_id, list(i) AS spots FROM win JOIN first USING (g) WHERE doc_id > d GROUP BY doc_id),
+            gone AS (SELECT doc_id, list_distinct(flatten(list_transform(spots, lambda a: range(a, a + 13)))) AS p FROM hit),
             res AS (SELECT w.doc_id, words, p, list_filter(words, lambda x, k: p IS NULL OR NOT list_contains(p, k)) AS kept FROM w LEFT JOIN gone USING (doc_id))
             SELECT doc_id, len(words)::BIGINT AS n_words, (len(words) - len(kept))::BIGINT AS n_removed, sha256(array_to_string(kept, ' ')) AS kept_sha256 FROM res""",
     }
