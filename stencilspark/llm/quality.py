@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, mix, small_batches, text_batches
+from .common import U64, materialize, mix, small_batches, text_batches
 
 _RUNS = ((re.compile(rb"[A-Z]+"), b"A"), (re.compile(rb"[a-z\x80-\xff]+"), b"a"), (re.compile(rb"[0-9]+"), b"0"))
 
@@ -80,9 +80,9 @@ class Leader:
         w = -(z - np.sign(z) * self.l1) / ((self.beta + np.sqrt(n)) / self.alpha + self.l2)
         return np.where(np.abs(z) <= self.l1, 0.0, w)
 
-    def learn(self, columns: np.ndarray, label: int) -> None:
-        at, count = np.unique(columns, return_counts=True)
-        x = np.r_[count * (self.scale / max(1, len(columns))), 1.0]
+    def learn(self, at: np.ndarray, count: np.ndarray, label: int) -> None:
+        """at, count: an example's columns, each once, and how often each occurs."""
+        x = np.r_[count * (self.scale / max(1, int(count.sum()))), 1.0]
         at = np.r_[at, len(self.z) - 1]  # the last one is the bias
         w = self.weights(at)
         p = 1 / (1 + np.exp(-np.clip(w @ x, -35, 35)))
@@ -102,18 +102,22 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "
 
     def columns(batches):
         made = Features(bits)
-        for batch in batches:
-            cols, counts = made.of(batch.column(2).cast(pa.binary()).to_pylist())
-            edges = np.r_[0, np.cumsum(counts)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([cols[a:b].astype(np.int32).tobytes() for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary())], ["doc_id", "label", "columns"])
-
-    found = rows.select("doc_id", "label", "text").mapInArrow(columns, "doc_id long, label int, columns binary").toLocalIterator()
-    examples = sorted((r["doc_id"], r["label"], bytes(r["columns"])) for r in found)
+        for ids, marks, texts in ((b.column(0), b.column(1), b.column(2).cast(pa.binary()).to_pylist()) for b in batches):
+            cols, counts = made.of(texts)
+            edges = np.cumsum(np.r_[0, counts])
+            pairs = [np.unique(cols[a:b], return_counts=True) for a, b in zip(edges[:-1], edges[1:], strict=True)]
+            at, times = ([x.astype(np.int32).tobytes() for x in xs] for xs in zip(*pairs, strict=True)) if pairs else ([], [])
+            yield pa.RecordBatch.from_arrays([ids, marks, pa.array(at, pa.binary()), pa.array(times, pa.binary())], ["doc_id", "label", "columns", "counts"])
+
+    # written first, so that all tasks run at once; the driver then reads a row at a time
+    found = materialize(rows.select("doc_id", "label", "text").mapInArrow(columns, "doc_id long, label int, columns binary, counts binary"), "quality-examples").toLocalIterator()
+    examples = sorted((r["doc_id"], r["label"], bytes(r["columns"]), bytes(r["counts"])) for r in found)
     model = Leader(bits)
     rng = np.random.default_rng(1)
     for _ in range(epochs):
         for k in rng.permutation(len(examples)):
-            model.learn(np.frombuffer(examples[k][2], np.int32).astype(np.int64), int(examples[k][1] > 0))
+            _, mark, at, times = examples[k]
+            model.learn(np.frombuffer(at, np.int32).astype(np.int64), np.frombuffer(times, np.int32).astype(np.int64), int(mark > 0))
     return model.weights().astype(np.float32)
 
 
