@@ -15,6 +15,7 @@ null doc_ids come first; an empty table gives no shards.
 
 from __future__ import annotations
 
+import functools
 import os
 import struct
 import uuid
@@ -157,16 +158,49 @@ class LibraryEncoder:
         self.tokenizer = Tokenizer.from_str(content)
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
-        self.table = ChunkTable(self.encode_chunks, {t.content: i for i, t in self.tokenizer.get_added_tokens_decoder().items()})
-
-    def encode_chunks(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        ids = [e.ids for e in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
-        return np.array([i for x in ids for i in x], np.uint32), np.fromiter(map(len, ids), np.int64, len(ids))
+        self.added = {t.content: i for i, t in self.tokenizer.get_added_tokens_decoder().items()}
+        vocab = self.tokenizer.get_vocab(with_added_tokens=False)
+        self.byte_count = np.zeros(max([*vocab.values(), *self.added.values()]) + 1, np.int64)
+        for piece, i in [*vocab.items(), *((x.encode(), i) for x, i in self.added.items())]:
+            self.byte_count[i] = len(piece)  # a letter of a byte-level vocabulary is one byte
+        self.joins = not any(" " in x for x in self.added)
+        self.table = ChunkTable(self.encode_chunks, self.added)
+
+    def encode_chunks(self, chunks: list[str], most: int = 1 << 16) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all chunks, one after the other, and the number of ids of each.
+
+        Neighbouring chunks that begin with a space and a visible character go to the library as one text: no pre-token
+        crosses their starts, and ids stand for known numbers of bytes, so the text's ids are cut at the chunks' bytes.
+        """
+        texts: list[str] = []
+        run: list[str] = []
+        held = 0
+        for c in chunks:
+            if self.joins and run and held < most and c[:1] == " " and len(c) > 1 and not c[1].isspace():
+                run.append(c)
+                held += len(c)
+            else:
+                if run:
+                    texts.append("".join(run))
+                run, held = [c], len(c)
+        if run:
+            texts.append("".join(run))
+        ids = [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        flat = np.concatenate([np.empty(0, np.uint32), *ids])
+        edges = np.cumsum(np.r_[0, self.byte_count[flat]])
+        cuts = np.searchsorted(edges, np.cumsum(np.fromiter(map(len, map(str.encode, chunks)), np.int64, len(chunks))))
+        return flat, np.diff(np.r_[0, cuts])
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         return self.table.encode(texts)
 
 
+@functools.lru_cache(maxsize=1)
+def kept_encoder(content: str) -> LibraryEncoder:
+    """One encoder for all tasks of a Python worker: its chunk table, of bounded size, outlives a task."""
+    return LibraryEncoder(content)
+
+
 def write_shards(docs: DataFrame, path: str, text: str = "text", vocabulary: str | None = None, end_id: int = 0, shard_tokens: int = 1 << 20, files: int | None = None) -> None:
     """Encode docs and write shards of about shard_tokens ids (more only where one document is longer) to path."""
     spark = docs.sparkSession
@@ -174,7 +208,7 @@ def write_shards(docs: DataFrame, path: str, text: str = "text", vocabulary: str
     content = spark.sparkContext.broadcast(vocabulary_content(vocabulary))
 
     def run(batches):
-        encoder = LibraryEncoder(content.value)
+        encoder = kept_encoder(content.value)
         part, shard, start = TaskContext.get().partitionId(), 0, 0
         held, ids, tokens = [], [], 0
 
