@@ -172,32 +172,62 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
             yield _rows(*out)
 
     def subtrees(batches):
-        held: dict[int, list] = {}
+        # rows come in the order of their groups: one group is held at a time, with the marks of the groups before it
+        held: list = []
+        marks: list = []
+        now = None
         for batch in batches:
             for g, hashes, docs_of, per, pos in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if hashes:
-                    held.setdefault(g, []).append((hashes, docs_of, per, pos))
-                else:  # found before the shuffle
-                    yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(docs_of, np.int64)), pa.array([per], pa.binary()), pa.array([pos], pa.binary())], ["bundle", "docs", "positions"])
-        for g in sorted(held):
-            rows = held.pop(g)
-            h = np.frombuffer(b"".join(r[0] for r in rows), U64)
-            doc = np.concatenate([np.repeat(np.frombuffer(r[1], np.int64), _from_planes(r[2])) for r in rows])
-            pos = np.concatenate([_from_planes(r[3]) for r in rows]).astype(np.uint32)
-            del rows
-            order = np.argsort(h)
-            run = np.r_[True, h[order][1:] != h[order][:-1]]
-            lowest = np.minimum.reduceat(doc[order], np.flatnonzero(run))
-            again = order[doc[order] > lowest[np.cumsum(run) - 1]]
-            again = again[np.lexsort((pos[again], doc[again]))]
-            found = list(_bundles(doc[again], pos[again]))
-            for k in range(0, len(found), 5000):
-                columns = list(zip(*found[k : k + 5000], strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.binary()), pa.array(columns[2], pa.binary())], ["bundle", "docs", "positions"])
+                if not hashes:  # found before the shuffle
+                    yield _mark_rows([np.frombuffer(docs_of, np.int64)[0]], [per], [pos])
+                    continue
+                if g != now and held:
+                    marks.append(_repeats(held))
+                    held = []
+                    if sum(len(x[0]) for x in marks) > HELD_MARKS:
+                        yield from _bundled(marks)
+                        marks = []
+                now = g
+                held.append((hashes, docs_of, per, pos))
+        if held:
+            marks.append(_repeats(held))
+        yield from _bundled(marks)
 
     routed = docs.mapInArrow(suffixes, "part int, hashes binary, docs binary, per binary, positions binary")
     spread = max(min(groups, 100_000), 1)
-    return routed.repartition(max(spread, partitions(spark)), "part").mapInArrow(subtrees, MARKS)
+    return routed.repartition(max(spread, partitions(spark)), "part").sortWithinPartitions("part").mapInArrow(subtrees, MARKS)
+
+
+#: Marks that a task holds, over several groups, before they leave it in bundles.
+HELD_MARKS = 2_000_000
+
+
+def _repeats(rows: list) -> tuple[np.ndarray, np.ndarray]:
+    """(doc_id, position) of a group's suffixes whose node a suffix of a smaller doc_id reaches; empties rows."""
+    h = np.frombuffer(b"".join(r[0] for r in rows), U64)
+    doc = np.concatenate([np.repeat(np.frombuffer(r[1], np.int64), _from_planes(r[2])) for r in rows])
+    pos = np.concatenate([_from_planes(r[3]).astype(np.uint32) for r in rows])
+    rows.clear()
+    order = np.argsort(h)
+    run = np.r_[True, h[order][1:] != h[order][:-1]]
+    lowest = np.minimum.reduceat(doc[order], np.flatnonzero(run))
+    again = order[doc[order] > lowest[np.cumsum(run) - 1]]
+    return doc[again], pos[again]
+
+
+def _mark_rows(bundle, docs, positions) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(bundle, pa.int64()), pa.array(docs, pa.binary()), pa.array(positions, pa.binary())], ["bundle", "docs", "positions"])
+
+
+def _bundled(marks: list):
+    """Batches of the marks, a row for each bundle."""
+    if not marks:
+        return
+    doc, pos = (np.concatenate(x) for x in zip(*marks, strict=True))
+    order = np.lexsort((pos, doc))
+    found = list(_bundles(doc[order], pos[order]))
+    for k in range(0, len(found), 5000):
+        yield _mark_rows(*zip(*found[k : k + 5000], strict=True))
 
 
 def _rows(part, *blobs):
