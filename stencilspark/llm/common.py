@@ -37,6 +37,22 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Most keys that are broadcast; so few can have more than their share of the rows.
+BROADCAST_KEYS = 200_000
+
+
+def spread_join(rows: DataFrame, groups: DataFrame, key: str, size: str, total: int) -> DataFrame:
+    """Inner join of rows with groups (one row a key; `size` its rows, `total` the rows of all keys) in which no key is hot.
+
+    Fewer than BROADCAST_KEYS keys can have over total / BROADCAST_KEYS rows: those are broadcast and their rows
+    stay where they are; the others are shuffled.  Both inputs are read several times, so they should be written tables.
+    """
+    least = max(1000, total // BROADCAST_KEYS)
+    hot = F.broadcast(groups.where(F.col(size) > least))
+    cold = rows.join(hot.select(key), key, "left_anti").join(groups.where(F.col(size) <= least), key)
+    return rows.join(hot, key).unionByName(cold)
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -16,10 +16,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, materialize
-
-#: Most keys of surviving groups that are broadcast (24 bytes each); beyond it Spark joins by shuffle.
-BROADCAST_KEYS = 200_000
+from .common import BROADCAST_KEYS, LOWER, UPPER, materialize, spread_join
 
 
 def normalised(text) -> F.Column:
@@ -46,13 +43,16 @@ def exact_dedup(docs: DataFrame, text: str = "text", prefix_bytes: int = 64, dig
     signatures = materialize(base.select("doc_id", *signature), "dedup-signatures")
     keys = materialize(surviving_keys(signatures), "dedup-keys")
     keys = keys.withColumn("again", F.lit(True))
-    if keys.count() <= BROADCAST_KEYS:
+    if keys.count() <= BROADCAST_KEYS:  # 24 bytes each; beyond it Spark joins by shuffle
         keys = F.broadcast(keys)
     full = F.sha2(normalised(F.col("text")), 256)
     rows = base.select("doc_id", "text", *signature).join(keys, ["n_bytes", "prefix_hash"], "left")
     rows = rows.select("doc_id", F.col("again").isNotNull().alias("again"), (full if digest_all else F.when(F.col("again"), full)).alias("text_sha256"))
     rows = materialize(rows, "dedup-digests")
-    groups = rows.where("again").groupBy("text_sha256").agg(F.max("doc_id").alias("keep_id"), F.count("*").alias("group_size")).where("group_size > 1")
-    joined = rows.join(groups, "text_sha256", "left")
-    keep = F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id"))
-    return joined.select("doc_id", keep.alias("keep_id"), F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"), keep.eqNullSafe(F.col("doc_id")).alias("kept"), "text_sha256")
+    # rows that level 2 has shown to be unique don't move; a hot group's rows meet its one result where they are
+    again = rows.where("again").select("doc_id", "text_sha256")
+    groups = again.groupBy("text_sha256").agg(F.max("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
+    groups = materialize(groups, "dedup-groups")
+    joined = spread_join(again, groups, "text_sha256", "group_size", again.count())
+    single = rows.where("NOT again").select("doc_id", "text_sha256", F.col("doc_id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"))
+    return single.unionByName(joined).select("doc_id", "keep_id", "group_size", F.col("keep_id").eqNullSafe(F.col("doc_id")).alias("kept"), "text_sha256")
