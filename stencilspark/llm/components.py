@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import materialize, spread_join
 
 LINKS = "a long, b long"
 
@@ -58,8 +58,10 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
     for _ in range(rounds):
         # each node's larger neighbours move to its smallest one
         both = links.union(links.select("b", "a"))
-        lowest = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(lowest, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        lowest = both.groupBy("a").agg(F.min("b").alias("m"), F.count_if(F.col("b") > F.col("a")).alias("n"))
+        lowest = materialize(lowest.where("n > 0").select("a", F.least("a", "m").alias("m"), "n"), "lowest")
+        large = spread_join(links.select(F.col("b").alias("a"), F.col("a").alias("b")), lowest, "a", "n", links.count())
+        large = large.select(F.col("b").alias("a"), F.col("m").alias("b"))
         large = contracted(large.where("a <> b").distinct())
         # and its smaller ones, with itself
         low = large.groupBy("a").agg(F.min("b").alias("m"))
