@@ -18,7 +18,6 @@ than a shingle give one shingle of all words; repeated ids and texts are rows li
 
 from __future__ import annotations
 
-import math
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -199,18 +198,8 @@ def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, lanes
     return found.join(named, "fingerprint").select("doc_id", F.lower(F.hex("fingerprint")).alias("fingerprint"), "component_id")
 
 
-#: Wide fingerprints for a Jaccard similarity over sets of five-word shingles: 256 bits in 12 segments of 21.
-WIDE = {"shingle": 5, "lanes": 4, "segments": 12, "width": 21, "distinct": True}
-
-
-def bits_for(similarity: float, bits: int = 256, spread: float = 1.4) -> int:
-    """Differing bits to allow for a Jaccard similarity: the expected number plus `spread` standard deviations."""
-    p = math.acos(min(1.0, 2 * similarity / (1 + similarity))) / math.pi
-    return math.floor(bits * p + spread * math.sqrt(bits * p * (1 - p)))
-
-
 def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0.8) -> DataFrame:
-    """near_duplicates() at a Jaccard similarity of five-word shingles, estimated from 256-bit fingerprints."""
-    return near_duplicates(docs, text, most=bits_for(similarity), **WIDE)
-
+    """doc_id, component_id: documents linked at a Jaccard similarity over sets of five-word shingles; exact, without fingerprints."""
+    from . import similar
 
+    return similar.similar_documents(docs, text, similarity)

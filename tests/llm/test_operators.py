@@ -196,6 +196,17 @@ def test_similar_documents(spark):
     assert all(c // 2 == d // 2 for d, c in got)
 
 
+def test_similar_documents_are_not_linked_below_the_threshold(spark, empty):
+    rng = random.Random(6)
+    docs = []
+    for k in range(40):  # 10 words that differ in the last one: 5 of 7 shingles
+        words = rng.choices([f"v{j}" for j in range(3000)], k=9)
+        docs += [(2 * k, " ".join([*words, "first"])), (2 * k + 1, " ".join([*words, "second"]))]
+    got = simhash.similar_documents(spark.createDataFrame(docs, "doc_id long, text string"))
+    assert all(r.doc_id == r.component_id for r in got.collect())
+    assert simhash.similar_documents(empty).count() == 0
+
+
 # tokens
 
 
