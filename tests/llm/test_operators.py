@@ -196,6 +196,24 @@ def test_similar_documents(spark):
     assert all(c // 2 == d // 2 for d, c in got)
 
 
+def shingle_sets(docs):
+    out = {}
+    for d, t in docs:
+        w = (t or "").encode().lower().split()
+        out[d] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))}
+    return out
+
+
+def brute_similar(docs, similarity=0.8):
+    sets = shingle_sets(docs)
+    label = {d: d for d in sets}
+    pairs = [(a, b) for a, b in combinations(sets, 2) if len(sets[a] & sets[b]) / len(sets[a] | sets[b]) >= similarity]
+    while any(label[a] != label[b] for a, b in pairs):
+        for a, b in pairs:
+            label[a] = label[b] = min(label[a], label[b])
+    return sorted(label.items())
+
+
 def test_similar_documents_are_not_linked_below_the_threshold(spark, empty):
     rng = random.Random(6)
     docs = []
@@ -207,6 +225,27 @@ def test_similar_documents_are_not_linked_below_the_threshold(spark, empty):
     assert simhash.similar_documents(empty).count() == 0
 
 
+def test_similar_documents_near_the_threshold(spark, edge):
+    rng = random.Random(7)
+    vocabulary = [f"v{k}" for k in range(3000)]
+    docs = []
+    for k in range(150):  # each changed word changes five of 146 shingles: Jaccard from about 0.71 to 0.87
+        words = rng.choices(vocabulary, k=150)
+        docs.append((2 * k, " ".join(words)))
+        for j in rng.sample(range(150), rng.randint(2, 5)):
+            words[j] = "changed"
+        docs.append((2 * k + 1, " ".join(words)))
+    words = rng.choices(vocabulary, k=120)
+    for k in range(300, 400):  # a chain whose ends differ
+        words[k - 300] = "moved"
+        docs.append((k, " ".join(words)))
+    got = simhash.similar_documents(spark.createDataFrame(docs, "doc_id long, text string").repartition(3))
+    assert by_rows(got, "doc_id", "component_id") == sorted(brute_similar(docs), key=str)
+    rows = list({r[0]: r for r in edge_rows()}.values())
+    got = simhash.similar_documents(edge.dropDuplicates(["doc_id"]))
+    assert by_rows(got, "doc_id", "component_id") == sorted(brute_similar([r[:2] for r in rows]), key=str)
+
+
 # tokens
 
 
