@@ -4,8 +4,8 @@ A text becomes tokens: letters in a row or digits in a row (so "5kg" is two).  N
 with a capital) become typed placeholders, all else is lower-cased.  Windows of `size` tokens of the benchmark
 and of the documents are joined by hash; where a question was re-parameterised its template still matches.  A match counts
 if the slots are consistent: along the matched stretch each value of the item stands for one value of the document and the
-other way round.  Windows with too few plain words say little as templates; they are hashed with their
-values, so only verbatim copies match.
+other way round.  Windows with too few plain words say little as templates.  Every window is also hashed with its lower-cased
+values, so verbatim copies match whatever their case and however few plain words they have.
 
 Before the join, documents only keep windows that hit a bitmap of the benchmark's windows (a fixed number of bits,
 whatever the benchmark's size; a false hit is dropped by the join).
@@ -29,6 +29,7 @@ _TOKEN = re.compile(r"\d+(?:[.,]\d+)*|[^\W\d_]+(?:['’][^\W\d_]+)*")
 #: Words that are units when a number is before them.
 UNITS = frozenset("mm cm m km in ft yd mi mg g kg lb lbs oz t ml cl l gal s sec secs second seconds min mins minute minutes h hr hrs hour hours day days week weeks month months year years cent cents dollar dollars euro euros pound pounds percent meter meters metre metres mile miles inch inches foot feet gram grams kilogram kilograms liter liters litre litres degrees".split())
 PLAIN, NUMBER, NAME, UNIT = range(4)
+VERBATIM, TEMPLATE = range(2)
 BITMAP_BITS = 1 << 23
 _MARK = np.array([0, 0xA5A5A5A500000001, 0xA5A5A5A500000002, 0xA5A5A5A500000003], U64)
 
@@ -62,11 +63,11 @@ def canonical(known: Tokens, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray
     return value, np.where(unit & after_number, UNIT, kind), counts
 
 
-def windows(value: np.ndarray, kind: np.ndarray, counts: np.ndarray, size: int, least_plain: int) -> tuple[np.ndarray, np.ndarray]:
-    """(text * 2**32 + position, hash) of all windows of `size` tokens."""
+def windows(value: np.ndarray, kind: np.ndarray, counts: np.ndarray, size: int, least_plain: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(text * 2**32 + position, hash, mode) of all windows of `size` tokens: each as VERBATIM, and as TEMPLATE if it has enough plain words."""
     n = len(value)
     if n < size:
-        return np.empty(0, np.int64), np.empty(0, U64)
+        return np.empty(0, np.int64), np.empty(0, U64), np.empty(0, np.int8)
     text = np.repeat(np.arange(len(counts)), counts)
     start = np.cumsum(counts) - counts
     plain = np.cumsum(np.r_[0, kind == PLAIN])
@@ -74,22 +75,24 @@ def windows(value: np.ndarray, kind: np.ndarray, counts: np.ndarray, size: int,
     verbatim = window_hashes(value, size) ^ U64(size)
     whole = text[size - 1 :] == text[: n - size + 1]
     few = plain[size:] - plain[:-size] < least_plain
-    at = np.flatnonzero(whole)
-    hashes = mix(np.where(few, verbatim, templates)[at] + U64(size))
-    return text[at] << 32 | (at - start[text[at]]), hashes
+    at, full = np.flatnonzero(whole), np.flatnonzero(whole & ~few)
+    hashes = mix(np.concatenate([verbatim[at], templates[full]]) + U64(size))
+    mode = np.repeat(np.array([VERBATIM, TEMPLATE], np.int8), [len(at), len(full)])
+    at = np.concatenate([at, full])
+    return text[at] << 32 | (at - start[text[at]]), hashes, mode
 
 
 SLOTS = "array<long>"
 
 
-def _slots(value: np.ndarray, kind: np.ndarray, at: np.ndarray, size: int) -> list[list[int]]:
-    """For each window the values at its placeholders."""
+def _slots(value: np.ndarray, kind: np.ndarray, at: np.ndarray, mode: np.ndarray, size: int) -> list[list[int]]:
+    """For each window the values at its placeholders; a verbatim window has none."""
     signed = value.view(np.int64)
-    return [signed[a : a + size][kind[a : a + size] != PLAIN].tolist() for a in at.tolist()]
+    return [signed[a : a + size][kind[a : a + size] != PLAIN].tolist() if m != VERBATIM else [] for a, m in zip(at.tolist(), mode.tolist(), strict=True)]
 
 
 def item_windows(items: DataFrame, size: int, least_plain: int, text: str = "text") -> DataFrame:
-    """item_id, item_at, item_tokens, size, hash, item_slots of the benchmark."""
+    """item_id, item_at, item_tokens, size, hash, mode, item_slots of the benchmark."""
 
     def run(batches):
         known = Tokens()
@@ -97,16 +100,16 @@ def item_windows(items: DataFrame, size: int, least_plain: int, text: str = "tex
             value, kind, counts = canonical(known, texts)
             start = np.cumsum(counts) - counts
             for length in sorted({min(size, int(c)) for c in counts if c}):
-                where, h = windows(value, kind, counts, length, least_plain)
+                where, h, mode = windows(value, kind, counts, length, least_plain)
                 of, pos = where >> 32, where & 0xFFFFFFFF
                 mine = (counts[of] == length) if length < size else (counts[of] >= size)
-                of, pos, h = of[mine], pos[mine], h[mine]
+                of, pos, h, mode = of[mine], pos[mine], h[mine], mode[mine]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([ids[k] for k in of], pa.int64()), pa.array(pos), pa.array(counts[of]), pa.array(np.full(len(of), length, np.int32)), pa.array(h.view(np.int64)), pa.array(_slots(value, kind, start[of] + pos, length), pa.list_(pa.int64()))],
-                    ["item_id", "item_at", "item_tokens", "size", "hash", "item_slots"],
+                    [pa.array([ids[k] for k in of], pa.int64()), pa.array(pos), pa.array(counts[of]), pa.array(np.full(len(of), length, np.int32)), pa.array(h.view(np.int64)), pa.array(mode), pa.array(_slots(value, kind, start[of] + pos, mode, length), pa.list_(pa.int64()))],
+                    ["item_id", "item_at", "item_tokens", "size", "hash", "mode", "item_slots"],
                 )
 
-    return items.select("item_id", F.col(text).alias("text")).mapInArrow(run, f"item_id long, item_at long, item_tokens long, size int, hash long, item_slots {SLOTS}")
+    return items.select("item_id", F.col(text).alias("text")).mapInArrow(run, f"item_id long, item_at long, item_tokens long, size int, hash long, mode byte, item_slots {SLOTS}")
 
 
 def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], least_plain: int, text: str = "text") -> DataFrame:
@@ -119,14 +122,14 @@ def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], leas
             value, kind, counts = canonical(known, texts)
             start = np.cumsum(counts) - counts
             for length in sizes:
-                where, h = windows(value, kind, counts, length, least_plain)
+                where, h, mode = windows(value, kind, counts, length, least_plain)
                 slot = (h & U64(BITMAP_BITS - 1)).astype(np.int64)
                 hit = np.flatnonzero(bits[slot >> 3] >> (slot & 7).astype(np.uint8) & 1)
-                of, pos, h = where[hit] >> 32, where[hit] & 0xFFFFFFFF, h[hit]
+                of, pos, h, mode = where[hit] >> 32, where[hit] & 0xFFFFFFFF, h[hit], mode[hit]
                 for a in range(0, len(of), 20_000):
-                    o, p = of[a : a + 20_000], pos[a : a + 20_000]
+                    o, p, m = of[a : a + 20_000], pos[a : a + 20_000], mode[a : a + 20_000]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array([ids[k] for k in o], pa.int64()), pa.array(p), pa.array(np.full(len(o), length, np.int32)), pa.array(h[a : a + 20_000].view(np.int64)), pa.array(_slots(value, kind, start[o] + p, length), pa.list_(pa.int64()))],
+                        [pa.array([ids[k] for k in o], pa.int64()), pa.array(p), pa.array(np.full(len(o), length, np.int32)), pa.array(h[a : a + 20_000].view(np.int64)), pa.array(_slots(value, kind, start[o] + p, m, length), pa.list_(pa.int64()))],
                         ["doc_id", "doc_at", "size", "hash", "doc_slots"],
                     )
 
@@ -145,9 +148,9 @@ def bitmap_of(items: DataFrame) -> np.ndarray:
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, size: int = 13, least_plain: int = 5, text: str = "text") -> DataFrame:
-    """doc_id, item_id, shift, n_windows, n_tokens, verbatim: stretches of a document that follow an item with consistent slots.
+    """doc_id, item_id, shift, n_windows, n_tokens, verbatim: stretches of a document that follow an item verbatim or with consistent slots.
 
-    shift: position in the document less that in the item.
+    shift: position in the document less that in the item.  verbatim: some window is the item's own, case aside.
     """
     spark = docs.sparkSession
     small_batches(spark)
@@ -157,17 +160,22 @@ def matches(docs: DataFrame, benchmark: DataFrame, size: int = 13, least_plain:
     hits = materialize(hits, "template-hits")
     pair = F.arrays_zip(F.col("item_slots").alias("i"), F.col("doc_slots").alias("d"))
     joined = hits.join(items, ["hash", "size"]).where(F.size("item_slots") == F.size("doc_slots"))
-    joined = joined.select("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift"), "item_at", "size", F.array_distinct(pair).alias("pairs"))
-    groups = joined.groupBy("doc_id", "item_id", "shift").agg(
-        F.count_distinct("item_at").alias("n_windows"),
-        (F.max(F.col("item_at") + F.col("size")) - F.min("item_at")).alias("n_tokens"),
+    joined = joined.select("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift"), "item_at", "size", "mode", F.array_distinct(pair).alias("pairs"))
+    stretch = ["doc_id", "item_id", "shift"]
+    same = joined.where(F.col("mode") == VERBATIM).select(*stretch, "item_at", "size", F.lit(True).alias("verbatim"))
+    groups = joined.where(F.col("mode") == TEMPLATE).groupBy(*stretch).agg(
+        F.collect_set(F.struct("item_at", "size")).alias("at"),
         F.array_distinct(F.flatten(F.collect_set("pairs"))).alias("pairs"),  # bounded by the item's length
     )
     left = F.array_distinct(F.transform("pairs", lambda x: x["i"]))
     right = F.array_distinct(F.transform("pairs", lambda x: x["d"]))
     one_to_one = (F.size(left) == F.size("pairs")) & (F.size(right) == F.size("pairs"))
-    same = F.forall("pairs", lambda x: x["i"] == x["d"])
-    return groups.where(one_to_one).select("doc_id", "item_id", "shift", "n_windows", "n_tokens", same.alias("verbatim"))
+    alike = groups.where(one_to_one).select(*stretch, F.explode("at").alias("x")).select(*stretch, "x.*", F.lit(False).alias("verbatim"))
+    return same.unionByName(alike).groupBy(*stretch).agg(
+        F.count_distinct("item_at").alias("n_windows"),
+        (F.max(F.col("item_at") + F.col("size")) - F.min("item_at")).alias("n_tokens"),
+        F.bool_or("verbatim").alias("verbatim"),
+    )
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, size: int = 13, least_plain: int = 5, text: str = "text") -> DataFrame:

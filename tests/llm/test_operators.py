@@ -439,6 +439,18 @@ def test_decontamination(spark, empty, sf):
     assert decontamination.decontaminate(docs, items.limit(0)).where("contaminated").count() == 0
 
 
+def contaminated(spark, items, texts):
+    items = spark.createDataFrame([*enumerate(items)], "item_id long, text string")
+    docs = spark.createDataFrame([*enumerate(texts)], "doc_id long, text string")
+    return [(r.contaminated, r.verbatim) for r in decontamination.decontaminate(docs, items).orderBy("doc_id").collect()]
+
+
+def test_verbatim_copies_in_any_case(spark):
+    filler = "this text is about something else entirely and it goes on for a while"
+    copies = [f"{filler} {t} {filler}" for _, i in ITEMS[:3] for t in (i.upper(), i.lower(), i.title())]
+    assert contaminated(spark, [i for _, i in ITEMS], copies) == [(True, True)] * 9
+
+
 def test_planted_benchmark_passages(spark):
     sf = "/root/testdata/sf0.01"
     items = [r.text for r in read(spark, sf, "benchmark").collect()]
