@@ -3,8 +3,8 @@
 A text becomes tokens: letters in a row or digits in a row (so "5kg" is two).  Numbers, units and names (words that start
 with a capital) become typed placeholders, all else is lower-cased.  Windows of `size` tokens of the benchmark
 and of the documents are joined by hash; where a question was re-parameterised its template still matches.  A match counts
-if the slots are consistent: along the matched stretch each value of the item stands for one value of the document and the
-other way round.  Windows with too few plain words say little as templates.  Every window is also hashed with its lower-cased
+if the slots are consistent: along an unbroken run of windows each value of the item stands for one value of the document and the
+other way round; other runs, and windows that are equal but for case, count whatever the slots of the run say.  Windows with too few plain words say little as templates.  Every window is also hashed with its lower-cased
 values, so verbatim copies match whatever their case and however few plain words they have.
 
 Before the join, documents only keep windows that hit a bitmap of the benchmark's windows (a fixed number of bits,
@@ -20,7 +20,7 @@ import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import U64, materialize, mix, small_batches, text_batches, window_hashes
@@ -163,7 +163,9 @@ def matches(docs: DataFrame, benchmark: DataFrame, size: int = 13, least_plain:
     joined = joined.select("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift"), "item_at", "size", "mode", F.array_distinct(pair).alias("pairs"))
     stretch = ["doc_id", "item_id", "shift"]
     same = joined.where(F.col("mode") == VERBATIM).select(*stretch, "item_at", "size", F.lit(True).alias("verbatim"))
-    groups = joined.where(F.col("mode") == TEMPLATE).groupBy(*stretch).agg(
+    place = Window.partitionBy(*stretch).orderBy("item_at")
+    runs = joined.where(F.col("mode") == TEMPLATE).withColumn("run", F.col("item_at") - F.dense_rank().over(place))
+    groups = runs.groupBy(*stretch, "run").agg(
         F.collect_set(F.struct("item_at", "size")).alias("at"),
         F.array_distinct(F.flatten(F.collect_set("pairs"))).alias("pairs"),  # bounded by the item's length
     )

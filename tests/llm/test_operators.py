@@ -451,6 +451,16 @@ def test_verbatim_copies_in_any_case(spark):
     assert contaminated(spark, [i for _, i in ITEMS], copies) == [(True, True)] * 9
 
 
+def test_edited_slots_leave_other_windows(spark):
+    item = ITEMS[0][1]
+    once = item.replace("5 of them", "4 of them")
+    assert contaminated(spark, [item], [once]) == [(True, True)]
+    # no window is verbatim; the first run is consistent, the second one has two values for a name
+    runs = "Tom and his dog ran over the hill to see Mary in her house but then it rained a lot so Tom and also Tom went back with the cat and her kitten in a box"
+    copy = runs.replace("Tom and his", "Bob and his").replace("Mary", "Jane").replace("it rained", "it poured").replace("so Tom and also Tom", "so Ann and also Joe")
+    assert contaminated(spark, [runs], [copy])[0][0]
+
+
 def test_planted_benchmark_passages(spark):
     sf = "/root/testdata/sf0.01"
     items = [r.text for r in read(spark, sf, "benchmark").collect()]
