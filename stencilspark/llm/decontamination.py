@@ -4,7 +4,8 @@ A text becomes tokens: letters in a row or digits in a row (so "5kg" is two).  N
 with a capital) become typed placeholders, all else is lower-cased.  Windows of `size` tokens of the benchmark
 and of the documents are joined by hash; where a question was re-parameterised its template still matches.  A match counts
 if the slots are consistent: along an unbroken run of windows each value of the item stands for one value of the document and the
-other way round; other runs, and windows that are equal but for case, count whatever the slots of the run say.  Windows with too few plain words say little as templates.  Every window is also hashed with its lower-cased
+other way round; other runs, and windows that are equal but for case, count whatever the slots of the run say.  Windows with too few plain words (fewer in proportion for short items) say little as templates:
+they count only if the whole item is matched and it has enough of them.  Every window is also hashed with its lower-cased
 values, so verbatim copies match whatever their case and however few plain words they have.
 
 Before the join, documents only keep windows that hit a bitmap of the benchmark's windows (a fixed number of bits,
@@ -29,7 +30,7 @@ _TOKEN = re.compile(r"\d+(?:[.,]\d+)*|[^\W\d_]+(?:['’][^\W\d_]+)*")
 #: Words that are units when a number is before them.
 UNITS = frozenset("mm cm m km in ft yd mi mg g kg lb lbs oz t ml cl l gal s sec secs second seconds min mins minute minutes h hr hrs hour hours day days week weeks month months year years cent cents dollar dollars euro euros pound pounds percent meter meters metre metres mile miles inch inches foot feet gram grams kilogram kilograms liter liters litre litres degrees".split())
 PLAIN, NUMBER, NAME, UNIT = range(4)
-VERBATIM, TEMPLATE = range(2)
+VERBATIM, TEMPLATE, FEW = range(3)
 BITMAP_BITS = 1 << 23
 _MARK = np.array([0, 0xA5A5A5A500000001, 0xA5A5A5A500000002, 0xA5A5A5A500000003], U64)
 
@@ -64,7 +65,7 @@ def canonical(known: Tokens, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray
 
 
 def windows(value: np.ndarray, kind: np.ndarray, counts: np.ndarray, size: int, least_plain: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(text * 2**32 + position, hash, mode) of all windows of `size` tokens: each as VERBATIM, and as TEMPLATE if it has enough plain words."""
+    """(text * 2**32 + position, hash, mode) of all windows of `size` tokens: each as VERBATIM, and as TEMPLATE or, with few plain words, FEW."""
     n = len(value)
     if n < size:
         return np.empty(0, np.int64), np.empty(0, U64), np.empty(0, np.int8)
@@ -74,17 +75,22 @@ def windows(value: np.ndarray, kind: np.ndarray, counts: np.ndarray, size: int,
     templates = window_hashes(np.where(kind == PLAIN, value, _MARK[kind]), size)
     verbatim = window_hashes(value, size) ^ U64(size)
     whole = text[size - 1 :] == text[: n - size + 1]
-    few = plain[size:] - plain[:-size] < least_plain
-    at, full = np.flatnonzero(whole), np.flatnonzero(whole & ~few)
-    hashes = mix(np.concatenate([verbatim[at], templates[full]]) + U64(size))
-    mode = np.repeat(np.array([VERBATIM, TEMPLATE], np.int8), [len(at), len(full)])
-    at = np.concatenate([at, full])
+    at = np.flatnonzero(whole)
+    few = plain[at + size] - plain[at] < least_plain
+    hashes = mix(np.concatenate([verbatim[at], templates[at]]) + U64(size))
+    mode = np.concatenate([np.full(len(at), VERBATIM, np.int8), np.where(few, FEW, TEMPLATE).astype(np.int8)])
+    at = np.concatenate([at, at])
     return text[at] << 32 | (at - start[text[at]]), hashes, mode
 
 
 SLOTS = "array<long>"
 
 
+def enough_plain(length: int, size: int, least_plain: int) -> int:
+    """Plain words that a window of `length` tokens needs: least_plain for the full size, for shorter ones in proportion."""
+    return -(-least_plain * length // size)
+
+
 def _slots(value: np.ndarray, kind: np.ndarray, at: np.ndarray, mode: np.ndarray, size: int) -> list[list[int]]:
     """For each window the values at its placeholders; a verbatim window has none."""
     signed = value.view(np.int64)
@@ -99,10 +105,13 @@ def item_windows(items: DataFrame, size: int, least_plain: int, text: str = "tex
         for ids, texts in text_batches(batches, 4 << 20):
             value, kind, counts = canonical(known, texts)
             start = np.cumsum(counts) - counts
+            ends = np.cumsum(np.r_[0, kind == PLAIN])
+            words = ends[start + counts] - ends[start]
             for length in sorted({min(size, int(c)) for c in counts if c}):
-                where, h, mode = windows(value, kind, counts, length, least_plain)
+                where, h, mode = windows(value, kind, counts, length, enough_plain(length, size, least_plain))
                 of, pos = where >> 32, where & 0xFFFFFFFF
                 mine = (counts[of] == length) if length < size else (counts[of] >= size)
+                mine &= (mode != FEW) | (words[of] >= enough_plain(length, size, least_plain))
                 of, pos, h, mode = of[mine], pos[mine], h[mine], mode[mine]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([ids[k] for k in of], pa.int64()), pa.array(pos), pa.array(counts[of]), pa.array(np.full(len(of), length, np.int32)), pa.array(h.view(np.int64)), pa.array(mode), pa.array(_slots(value, kind, start[of] + pos, mode, length), pa.list_(pa.int64()))],
@@ -112,7 +121,7 @@ def item_windows(items: DataFrame, size: int, least_plain: int, text: str = "tex
     return items.select("item_id", F.col(text).alias("text")).mapInArrow(run, f"item_id long, item_at long, item_tokens long, size int, hash long, mode byte, item_slots {SLOTS}")
 
 
-def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], least_plain: int, text: str = "text") -> DataFrame:
+def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], size: int, least_plain: int, text: str = "text") -> DataFrame:
     """doc_id, doc_at, size, hash, doc_slots of the windows that hit the bitmap."""
     held = docs.sparkSession.sparkContext.broadcast(bitmap)  # BITMAP_BITS bits
 
@@ -122,7 +131,7 @@ def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], leas
             value, kind, counts = canonical(known, texts)
             start = np.cumsum(counts) - counts
             for length in sizes:
-                where, h, mode = windows(value, kind, counts, length, least_plain)
+                where, h, mode = windows(value, kind, counts, length, enough_plain(length, size, least_plain))
                 slot = (h & U64(BITMAP_BITS - 1)).astype(np.int64)
                 hit = np.flatnonzero(bits[slot >> 3] >> (slot & 7).astype(np.uint8) & 1)
                 of, pos, h, mode = where[hit] >> 32, where[hit] & 0xFFFFFFFF, h[hit], mode[hit]
@@ -156,11 +165,11 @@ def matches(docs: DataFrame, benchmark: DataFrame, size: int = 13, least_plain:
     small_batches(spark)
     items = materialize(item_windows(benchmark, size, least_plain), "benchmark-windows")
     sizes = sorted(r["size"] for r in items.select("size").distinct().collect())  # at most `size` rows
-    hits = document_windows(docs, bitmap_of(items), sizes, least_plain, text)
+    hits = document_windows(docs, bitmap_of(items), sizes, size, least_plain, text)
     hits = materialize(hits, "template-hits")
     pair = F.arrays_zip(F.col("item_slots").alias("i"), F.col("doc_slots").alias("d"))
     joined = hits.join(items, ["hash", "size"]).where(F.size("item_slots") == F.size("doc_slots"))
-    joined = joined.select("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift"), "item_at", "size", "mode", F.array_distinct(pair).alias("pairs"))
+    joined = joined.select("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift"), "item_at", "item_tokens", "size", "mode", F.array_distinct(pair).alias("pairs"))
     stretch = ["doc_id", "item_id", "shift"]
     same = joined.where(F.col("mode") == VERBATIM).select(*stretch, "item_at", "size", F.lit(True).alias("verbatim"))
     place = Window.partitionBy(*stretch).orderBy("item_at")
@@ -172,6 +181,14 @@ def matches(docs: DataFrame, benchmark: DataFrame, size: int = 13, least_plain:
     left = F.array_distinct(F.transform("pairs", lambda x: x["i"]))
     right = F.array_distinct(F.transform("pairs", lambda x: x["d"]))
     one_to_one = (F.size(left) == F.size("pairs")) & (F.size(right) == F.size("pairs"))
+    # items with windows of few plain words count as a whole only
+    few = items.where(F.col("mode") == FEW).select("item_id").distinct()
+    wholes = joined.where(F.col("mode") != VERBATIM).join(few, "item_id", "left_semi").groupBy(*stretch).agg(
+        F.collect_set(F.struct("item_at", "size")).alias("at"),
+        F.array_distinct(F.flatten(F.collect_set("pairs"))).alias("pairs"),
+        F.max(F.col("item_tokens") - F.col("size") + 1).alias("all"),
+    )
+    groups = groups.drop("run").unionByName(wholes.where(F.size("at") == F.col("all")).drop("all"))
     alike = groups.where(one_to_one).select(*stretch, F.explode("at").alias("x")).select(*stretch, "x.*", F.lit(False).alias("verbatim"))
     return same.unionByName(alike).groupBy(*stretch).agg(
         F.count_distinct("item_at").alias("n_windows"),

@@ -461,6 +461,14 @@ def test_edited_slots_leave_other_windows(spark):
     assert contaminated(spark, [runs], [copy])[0][0]
 
 
+def test_short_and_number_heavy_items(spark):
+    short = "What is 17 plus 25 minus 4?"
+    heavy = "Add 1 2 3 4 5 6 7 8 9 10 and 11 then take 12 13 14 15 16 17 18 19 from it"
+    swapped = "so Add 21 22 23 24 25 26 27 28 29 30 and 31 then take 32 33 34 35 36 37 38 39 from it"
+    texts = ["so what now: What is 31 plus 52 minus 8? Good.", "What is 31 plus 52 times 8?", swapped, swapped.replace("from it", "from that"), swapped.replace("22", "21")]
+    assert contaminated(spark, [short, heavy], texts) == [(True, False), (False, False), (True, False), (False, False), (False, False)]
+
+
 def test_planted_benchmark_passages(spark):
     sf = "/root/testdata/sf0.01"
     items = [r.text for r in read(spark, sf, "benchmark").collect()]
