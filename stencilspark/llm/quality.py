@@ -29,7 +29,7 @@ _RUNS = ((re.compile(rb"[A-Z]+"), b"A"), (re.compile(rb"[a-z\x80-\xff]+"), b"a")
 def shape(word: bytes) -> bytes:
     for run, sign in _RUNS:
         word = run.sub(sign, word)
-    return word[:12]
+    return word
 
 
 class Features:
@@ -48,9 +48,10 @@ class Features:
         if len(self.known) > self.most:
             self.known = {}
         known, words = self.known, [w for x in each for w in x]
+        long = {}  # not kept
         for w in set(words).difference(known):
-            known[w] = self._hash(w) if len(w) <= 200 else self._hash(w[:200])
-        got = np.array([known[w] for w in words], U64).reshape(-1, 2)
+            (known if len(w) <= 200 else long)[w] = self._hash(w)
+        got = np.array([known.get(w) or long[w] for w in words], U64).reshape(-1, 2)
         n = len(words)
         if not n:
             return np.empty(0, np.int64), np.zeros(len(texts), np.int64)

@@ -342,6 +342,15 @@ def test_quality(spark, edge, empty, sf):
     assert {r.score for r in quality.score(edge, none).collect()} == {0.5}
 
 
+def test_quality_reads_long_words_to_their_end():
+    made = quality.Features(20)
+    for a, b in (("x" * 300, "x" * 299 + "y"), ("a1" * 20, "a1" * 20 + "-")):
+        columns, counts = made.of([a.encode(), b.encode()])
+        assert counts.tolist() == [4, 4] and (columns[:4] != columns[4:]).any()
+    of = lambda w: made.of([w.encode()])[0][1]  # the shape's column
+    assert of("a1" * 20) != of("a1" * 19)
+
+
 def test_language(spark, edge, empty):
     out = queries.op8_language_id(spark, "/root/testdata/sf0.1")
     truth = read(spark, "/root/testdata/sf0.1", "documents").select("doc_id", "lang")
