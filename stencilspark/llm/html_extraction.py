@@ -273,7 +273,7 @@ def main_text(page: str) -> str:
 
 def extract(pages: DataFrame, html: str = "html") -> DataFrame:
     """page_id, url, text, n_chars, n_blocks (kept) - a row for each page."""
-    small_batches(pages.sparkSession, 500)
+    small_batches(pages.sparkSession)
 
     def run(batches):
         for batch, texts in batches_of_strings(batches):

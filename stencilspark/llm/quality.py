@@ -7,8 +7,8 @@ up by document.
 
 The fit runs on the driver over at most `most` labelled rows (those with the smallest hash of doc_id), the fit's only
 bound.  Defined cases: null and empty texts have no features and get the score of the bias; labels of
-null or without a document are not used; several labels of a doc_id are several examples; without any label
-every score is 0.5.
+null or without a document are not used; several labels of a doc_id are several examples, as are several rows of it;
+repeated rows get equal scores each; long texts are scored whole; without any label every score is 0.5.
 """
 
 from __future__ import annotations
@@ -64,9 +64,12 @@ class Features:
 
 
 def _sums(values: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    total = np.cumsum(np.r_[0.0, values])
-    edges = np.cumsum(np.r_[0, counts])
-    return total[edges[1:]] - total[edges[:-1]]
+    """The sum of each document's values, whatever its neighbours in the batch are."""
+    out = np.zeros(len(counts))
+    full = np.flatnonzero(counts)
+    if len(full):
+        out[full] = np.add.reduceat(values, (np.cumsum(counts) - counts)[full])
+    return out
 
 
 class Leader:
