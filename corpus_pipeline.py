@@ -1,4 +1,10 @@
-"""A training corpus from raw documents: five stages, each over all that the one before has kept."""
+"""A training corpus from raw documents: five stages, each over all that the one before has kept.
+
+Stages decide on rows, not on doc_ids: rows are numbered where a stage has to name them, so that another row of the same doc_id keeps
+its own verdict.  Defined cases: null texts are scored, compared and encoded as empty ones; a null doc_id is a row like any other (it
+never wins against another id); of rows that are equal in all that a stage looks at, one stays; long texts count whole; extra columns pass
+through the first four stages; an empty table stays empty.
+"""
 
 from __future__ import annotations
 
@@ -6,38 +12,43 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stencilspark.llm import bpe, decontamination, exact_dedup, quality, simhash
-from stencilspark.llm.common import crc32_of_id, materialize, read
+from stencilspark.llm.common import BROADCAST_KEYS, crc32_of_id, materialize, numbered, read
 
 #: SQL can't express hashed regression, fingerprints or byte-pair merges; tests compare the stages with brute force.
 ORACLE_SQL = None
 
 
-def _without(docs: DataFrame, dropped: DataFrame) -> DataFrame:
-    """docs without the rows whose doc_id is in dropped; rows with a null doc_id stay."""
-    return docs.join(dropped.select("doc_id").distinct(), "doc_id", "left_anti").select(docs.columns)
+def _without(docs: DataFrame, row: str, dropped: DataFrame) -> DataFrame:
+    """docs without the rows whose number is in dropped, and without the number."""
+    dropped = materialize(dropped.select(row).distinct(), "dropped-rows")
+    if dropped.count() <= BROADCAST_KEYS:
+        dropped = F.broadcast(dropped)
+    return docs.join(dropped, row, "left_anti").drop(row)
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier does not reject.  It learns from two thirds of the labels, as op7 does."""
     weights = quality.train(docs, read(spark, sf_dir, "labels").where(F.pmod(crc32_of_id(F.col("doc_id")), F.lit(3)) != 1))
-    scores = materialize(quality.score(docs, weights), "quality-scores")
-    return _without(docs, scores.where("score < 0.5"))
+    return quality.accepted(docs, weights)
 
 
 def without_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of equal texts (A-Z aside) the row with the largest doc_id."""
-    return _without(docs, exact_dedup.exact_dedup(docs, digest_all=False).where("NOT kept"))
+    rows, row = numbered(docs)
+    return _without(rows, row, exact_dedup.exact_dedup(rows, digest_all=False, row=row).where("NOT kept"))
 
 
 def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of documents linked by similarity 0.8 or more over five-word shingles, the one with the smallest doc_id."""
-    return _without(docs, simhash.similar_documents(docs).where("doc_id <> component_id"))
+    rows, row = numbered(docs)
+    return _without(rows, row, simhash.similar_documents(rows, row=row).where("NOT kept"))
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold no benchmark item's template."""
-    found = decontamination.matches(docs, read(spark, sf_dir, "benchmark"))
-    return _without(docs, found)
+    rows, row = numbered(docs)
+    found = decontamination.matches(rows.select(F.col(row).alias("doc_id"), "text"), read(spark, sf_dir, "benchmark"))
+    return _without(rows, row, found.select(F.col("doc_id").alias(row)))
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -39,6 +39,12 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def numbered(docs: DataFrame) -> tuple[DataFrame, str]:
+    """(docs written to the shared folder with a distinct long for each row, that column's name)."""
+    name = f"row_{uuid.uuid4().hex}"
+    return materialize(docs.withColumn(name, F.monotonically_increasing_id()), "numbered"), name
+
+
 #: Most keys that are broadcast; so few can have more than their share of the rows.
 BROADCAST_KEYS = 200_000
 
@@ -164,6 +170,32 @@ def ranges(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     return np.repeat(np.asarray(starts, np.int64) - before, lengths) + np.arange(total, dtype=np.int64)
 
 
+def packed_rows(part: np.ndarray, *columns: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """(part, n, payload): one row a part with its rows' columns of 8 bytes, one after the other."""
+    order = np.argsort(part, kind="stable")
+    part, columns = part[order], [c[order] for c in columns]
+    cut = np.flatnonzero(np.r_[True, part[1:] != part[:-1]]) if len(part) else np.empty(0, np.int64)
+    ends = np.r_[cut[1:], len(part)]
+    for i in range(0, len(cut), 500):
+        some = slice(i, i + 500)
+        pay = [b"".join(c[x:y].tobytes() for c in columns) for x, y in zip(cut[some].tolist(), ends[some].tolist(), strict=True)]
+        yield pa.RecordBatch.from_arrays([pa.array(part[cut[some]], pa.int32()), pa.array((ends - cut)[some], pa.int32()), pa.array(pay, pa.binary())], ["part", "n", "payload"])
+
+
+def runs(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[int, list]]:
+    """(part, [(n, payload), ...]) of rows sorted by part; one part is held at a time."""
+    now, held = None, []
+    for batch in batches:
+        for part, n, payload in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if part != now:
+                if held:
+                    yield now, held
+                now, held = part, []
+            held.append((n, payload))
+    if held:
+        yield now, held
+
+
 def crc32_of_id(doc_id) -> F.Column:
     """crc32 of the id written in decimal."""
     return F.crc32(doc_id.cast("string").cast("binary"))

@@ -125,18 +125,47 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "
     return model.weights().astype(np.float32)
 
 
+class Scorer:
+    """Scores of texts by weights whose last one is the bias."""
+
+    def __init__(self, weights: np.ndarray, scale: float = 20.0):
+        self.weights, self.scale = weights, scale
+        self.features = Features(int(np.log2(len(weights) - 1)))
+
+    def of(self, texts: list[bytes]) -> np.ndarray:
+        cols, counts = self.features.of(texts)
+        z = _sums(self.weights[cols].astype(np.float64), counts) * self.scale / np.maximum(counts, 1) + float(self.weights[-1])
+        return 1 / (1 + np.exp(-np.clip(z, -35, 35)))
+
+
 def score(docs: DataFrame, weights: np.ndarray, text: str = "text", scale: float = 20.0) -> DataFrame:
     """doc_id, score (0 to 1) of every whole text."""
     spark = docs.sparkSession
     small_batches(spark)
     held = spark.sparkContext.broadcast(weights)  # 2**bits numbers
-    bits = int(np.log2(len(weights) - 1))
 
     def run(batches):
-        made, w = Features(bits), held.value
+        scorer = Scorer(held.value, scale)
         for ids, texts in text_batches(batches, 4 << 20):
-            cols, counts = made.of(texts)
-            z = _sums(w[cols].astype(np.float64), counts) * scale / np.maximum(counts, 1) + float(w[-1])
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(1 / (1 + np.exp(-np.clip(z, -35, 35))))], ["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(scorer.of(texts))], ["doc_id", "score"])
 
     return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, score double")
+
+
+def accepted(docs: DataFrame, weights: np.ndarray, text: str = "text", least: float = 0.5, scale: float = 20.0) -> DataFrame:
+    """The rows of docs, with all their columns, whose text scores `least` or more; nothing is shuffled."""
+    spark = docs.sparkSession
+    small_batches(spark)
+    held = spark.sparkContext.broadcast(weights)
+    at = docs.columns.index(text)
+
+    def run(batches):
+        scorer = Scorer(held.value, scale)
+        for batch in batches:
+            good = []
+            for _, texts in text_batches([batch], 4 << 20, at):
+                good.append(scorer.of(texts) >= least)
+            if good:
+                yield batch.filter(pa.array(np.concatenate(good)))
+
+    return docs.mapInArrow(run, docs.schema)

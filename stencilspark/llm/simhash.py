@@ -6,26 +6,30 @@ differ in at most r // segments bits of one segment at least; so each fingerprin
 its segments, the small Hamming ball (radius 1) around each segment value is enumerated, table matches are
 fetched, and the complete distance is verified.
 
-The tables are dealt out by (segment, high bits of its value): a fingerprint goes to its own part and to those
-parts whose high bits differ in one bit (that half of the ball that sets a bit; the other partner sets it
-from its side).  Inside a part the rest of the ball is enumerated in flat arrays.  Buckets give spanning trees
-of their linked fingerprints, never all pairs: small buckets compare neighbours at growing lags, large ones walk
+A segment has two tables, one for each half of its bits: values that differ in one bit agree in one half.  So a
+fingerprint goes to one part of each table, named by high bits of that half, and the ball over the other half is enumerated
+inside the part in flat arrays.  There are more parts the more fingerprints there are.  Links of all parts of a task become
+one forest: at most one link a node, never all pairs.  Small buckets compare neighbours at growing lags, large ones walk
 breadth-first over what is not yet linked.
 
 Defined cases: null or empty text has no words and the fingerprint zero, linked like any other; fewer words
-than a shingle give one shingle of all words; repeated ids and texts are rows like any other.
+than a shingle give one shingle of all words; long texts count whole; repeated ids and texts are rows like any other; a null
+doc_id is a row like any other, but is never a component's smallest id (which is null if there is no other); an empty
+table gives an empty result.  Only doc_id and the text column are read, so other columns may have any names.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, materialize, mix, partitions, small_batches, text_batches
-from .components import connected_components
+from .common import U64, materialize, mix, packed_rows, partitions, rebatched, runs, small_batches, spread_join, text_batches
+from .components import connected_components, forest
 
 
 def shingle_hashes(text: bytes, size: int, distinct: bool = False) -> np.ndarray:
@@ -60,20 +64,24 @@ def majority(hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return 2 * out > counts[:, None]
 
 
-def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3, lanes: int = 1, distinct: bool = False) -> DataFrame:
-    """doc_id, fingerprint (binary of 8 bytes a lane).  Lane 0 counts the bits of XXH64 itself, the others those of the mixed hash."""
+def packed_fingerprints(h: np.ndarray, counts: np.ndarray, lanes: int = 1) -> np.ndarray:
+    """(documents, 8 * lanes) bytes.  Lane 0 counts the bits of the hashes themselves, the others those of the mixed hash."""
+    bits = [np.packbits(majority(h if not k else mix(h + U64(k * 0x9E3779B97F4A7C15 & (1 << 64) - 1)), counts), axis=1) for k in range(lanes)]
+    return np.concatenate(bits, axis=1)
+
+
+def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3) -> DataFrame:
+    """doc_id, fingerprint (binary of 8 bytes), node (the fingerprint as a signed integer)."""
     small_batches(docs.sparkSession)
 
     def run(batches):
         for ids, texts in text_batches(batches, 4 << 20):
-            each = [shingle_hashes(t.lower(), shingle, distinct) for t in texts]
-            counts = np.array([len(x) for x in each], np.int64)
-            h = np.concatenate(each)
-            bits = [np.packbits(majority(h if not k else mix(h + U64(k * 0x9E3779B97F4A7C15 & (1 << 64) - 1)), counts), axis=1) for k in range(lanes)]
-            packed = np.concatenate(bits, axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([x.tobytes() for x in packed], pa.binary())], ["doc_id", "fingerprint"])
+            each = [shingle_hashes(t.lower(), shingle) for t in texts]
+            packed = packed_fingerprints(np.concatenate(each), np.array([len(x) for x in each], np.int64))
+            node = np.ascontiguousarray(packed).view(">u8")[:, 0].astype(U64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([x.tobytes() for x in packed], pa.binary()), pa.array(node)], ["doc_id", "fingerprint", "node"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, fingerprint binary")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, fingerprint binary, node long")
 
 
 def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -121,85 +129,83 @@ def linked(bucket: np.ndarray, fp: np.ndarray, rep: np.ndarray, most: int, lags:
     return a[differ], b[differ]
 
 
-def links(prints: DataFrame, segments: int, width: int, most: int, lanes: int = 1, high: int = 8) -> DataFrame:
-    """(a, b): links between representatives of (fingerprint binary, rep long) at `most` differing bits or fewer.
+def part_bits(rows: int, tasks: int, half: int) -> int:
+    """High bits of half a segment that name a part: some thousand rows a part, and several parts a task."""
+    return min(half, math.ceil(math.log2(max(1, rows / 4096, tasks))))
+
+
+#: Nodes of a task's forest up to which it is held; beyond, it leaves the task and a new one begins.
+HELD_LINKS = 2_000_000
+
 
-    Complete if most < 2 * segments; else a link is found if one segment differs in at most one bit.
+def links(prints: DataFrame, segments: int, width: int, most: int, lanes: int = 1) -> DataFrame:
+    """(a, b): links between nodes of (fingerprint binary, node long) at `most` differing bits or fewer; a forest for each task.
+
+    Complete if most < 2 * segments; else a link is found if one segment differs in at most one bit.  prints is read twice.
     """
-    low = width - high
+    spark = prints.sparkSession
+    low = width // 2
+    sizes = (width - low, low)  # bits of the upper and the lower half
+    k = part_bits(prints.count(), partitions(spark), low)
 
     def route(batches):
-        for batch in batches:
-            n = batch.num_rows
-            if not n:
-                continue
-            fp = np.frombuffer(b"".join(batch.column(0).to_pylist()), ">u8").astype(U64).reshape(n, lanes)
-            rep = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)
+        for batch in rebatched(batches):
+            fp = np.frombuffer(b"".join(batch.column(0).to_pylist()), ">u8").astype(U64).reshape(-1, lanes)
+            node = batch.column(1).to_numpy().view(U64)
             values = segment_values(fp, segments, width)
-            part, row, own = [], [], []
             for s in range(segments):
-                top = values[:, s] >> low
-                part.append(s << high | top)
-                row.append(np.arange(n))
-                own.append(np.ones(n, bool))
-                for bit in range(high):
-                    zero = np.flatnonzero(top >> bit & 1 == 0)
-                    part.append(s << high | top[zero] | 1 << bit)
-                    row.append(zero)
-                    own.append(np.zeros(len(zero), bool))
-            part, row, own = map(np.concatenate, (part, row, own))
-            order = np.argsort(part, kind="stable")
-            part, row, own = part[order], row[order], own[order]
-            cut = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
-            ends = np.r_[cut[1:], len(part)]
-            pay = [own[x:y].astype(np.uint8).tobytes() + rep[row[x:y]].tobytes() + fp[row[x:y]].tobytes() for x, y in zip(cut, ends, strict=True)]
-            for x in range(0, len(pay), 500):
-                yield pa.RecordBatch.from_arrays([pa.array(part[cut][x : x + 500], pa.int32()), pa.array(ends[x : x + 500] - cut[x : x + 500], pa.int32()), pa.array(pay[x : x + 500], pa.binary())], ["part", "n", "payload"])
+                upper, lower = values[:, s] >> low, values[:, s] & (1 << low) - 1
+                for half, key in enumerate((upper, lower)):
+                    yield from packed_rows((2 * s + half) << k | key >> sizes[half] - k, node, *fp.T)
 
     def match(batches):
-        # all rows of a part meet in one partition; parts that share it are kept apart by the bucket
-        parts: dict[int, list] = {}
-        for batch in batches:
-            for p, n, x in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                parts.setdefault(p, []).append((np.frombuffer(x, bool, n), np.frombuffer(x, np.int64, n, n), np.frombuffer(x, U64, n * lanes, 9 * n).reshape(n, lanes)))
-        for p in sorted(parts):
-            own, rep, fp = (np.concatenate(x) for x in zip(*parts.pop(p), strict=True))
-            s = p >> high
-            value = segment_values(fp, segments, width)[:, s] & ((1 << low) - 1)
+        a, b = np.empty(0, np.int64), np.empty(0, np.int64)
+        for part, rows in runs(batches):
+            columns = np.concatenate([np.frombuffer(x, U64).reshape(1 + lanes, n) for n, x in rows], axis=1)
+            node, fp = columns[0].view(np.int64), np.ascontiguousarray(columns[1:].T)
+            s, half = divmod(part >> k, 2)
+            value = segment_values(fp, segments, width)[:, s]
             bucket, row = [value], [np.arange(len(value))]
-            mine = np.flatnonzero(own)
-            for bit in range(low):
-                zero = mine[value[mine] >> bit & 1 == 0]
+            for bit in range(low, width) if half else range(low):  # the ball over the other half; of two neighbours the one without the bit sets it
+                zero = np.flatnonzero(value >> bit & 1 == 0)
                 bucket.append(value[zero] | 1 << bit)
                 row.append(zero)
-            bucket, row = np.concatenate(bucket), np.concatenate(row)
-            a, b = linked(bucket, fp[row], rep[row], most)
-            if len(a):
-                pairs = np.unique(np.stack([np.maximum(a, b), np.minimum(a, b)], 1), axis=0)
-                for i in range(0, len(pairs), 100_000):
-                    yield pa.RecordBatch.from_arrays([pa.array(pairs[i : i + 100_000, 0]), pa.array(pairs[i : i + 100_000, 1])], ["a", "b"])
+            row = np.concatenate(row)
+            new = linked(np.concatenate(bucket), fp[row], node[row], most)
+            if len(new[0]):
+                a, b = forest(np.concatenate([a, new[0]]), np.concatenate([b, new[1]]))
+            if len(a) > HELD_LINKS:
+                yield from link_batches(a, b)
+                a, b = a[:0], b[:0]
+        yield from link_batches(a, b)
 
-    spark = prints.sparkSession
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "100000")
-    routed = prints.select("fingerprint", "rep").mapInArrow(route, "part int, n int, payload binary")
-    spread = min(segments << high, partitions(spark) * 4)
-    return routed.repartition(spread, "part").mapInArrow(match, "a long, b long")
+    small_batches(spark)
+    routed = prints.select("fingerprint", "node").mapInArrow(route, "part int, n int, payload binary")
+    spread = min(2 * segments << k, partitions(spark) * 4)
+    return routed.repartition(spread, "part").sortWithinPartitions("part").mapInArrow(match, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, lanes: int = 1, segments: int = 2, width: int = 32, most: int = 2, distinct: bool = False) -> DataFrame:
+def link_batches(a: np.ndarray, b: np.ndarray):
+    for i in range(0, len(a), 100_000):
+        yield pa.RecordBatch.from_arrays([pa.array(a[i : i + 100_000]), pa.array(b[i : i + 100_000])], ["a", "b"])
+
+
+def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, segments: int = 2, width: int = 32, most: int = 2) -> DataFrame:
     """doc_id, fingerprint (hex), component_id (smallest doc_id reachable over links; itself included).  A row for each row of docs."""
-    found = materialize(fingerprints(docs, text, shingle, lanes, distinct), "simhash")
-    prints = materialize(found.groupBy("fingerprint").agg(F.min("doc_id").alias("rep")), "simhash-distinct")
-    edges = links(prints, segments, width, most, lanes)
-    edges = materialize(edges, "simhash-links")
-    small_batches(docs.sparkSession)
+    found = materialize(fingerprints(docs, text, shingle), "simhash")
+    prints = found.groupBy("node").agg(F.first("fingerprint").alias("fingerprint"), F.min("doc_id").alias("least"), F.count("*").alias("n"))
+    prints = materialize(prints, "simhash-distinct")
+    edges = materialize(links(prints, segments, width, most), "simhash-links")
     reach = connected_components(edges)
-    named = prints.join(reach, F.col("rep") == F.col("node"), "left").select("fingerprint", F.coalesce("component", "rep").alias("component_id"))
-    return found.join(named, "fingerprint").select("doc_id", F.lower(F.hex("fingerprint")).alias("fingerprint"), "component_id")
+    named = materialize(prints.select("node", "least", "n").join(reach, "node", "left").withColumn("component", F.coalesce("component", "node")), "simhash-named")
+    least = materialize(named.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("of")), "simhash-least")
+    named = spread_join(named.select("node", "n", "component"), least, "component", "of", named.count())
+    out = spread_join(found, named.select("node", "n", "component_id"), "node", "n", found.count())
+    return out.select("doc_id", F.lower(F.hex("fingerprint")).alias("fingerprint"), "component_id")
 
 
-def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0.8) -> DataFrame:
-    """doc_id, component_id: documents linked at a Jaccard similarity over sets of five-word shingles; exact, without fingerprints."""
+def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0.8, row: str | None = None) -> DataFrame:
+    """Documents linked at a Jaccard similarity over sets of five-word shingles: multi-index hashing finds candidates, exact sets decide."""
     from . import similar
 
-    return similar.similar_documents(docs, text, similarity)
+    return similar.similar_documents(docs, text, similarity, row=row)

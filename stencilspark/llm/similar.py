@@ -1,189 +1,89 @@
-"""Near-dedup by exact Jaccard similarity of shingle sets: every pair at the threshold or above is found, none below it.
-
-Texts of n shingles that are similar to degree s share at least s * n of them, so only shingles that two documents hold matter:
-
-1. All shingle hashes are dealt out by their value; those of two or more documents return to their documents, with the
-   number of documents.  A document with fewer than s * n such shingles (t, rounded up) has no partner and leaves.
-2. A document lists its shared shingles, rarest first.  Partners have t or more of them in common, so the first
-   common one is among the first (shared - t + 1) of both: two documents that are similar meet in a bucket of these.
-3. The neighbours in each bucket, by length and not too different in it, are chained; so partners fall into one rough component.
-   A rough component's documents meet in one task, which counts overlaps and walks breadth-first over what is not yet linked.
-
-Shingles are compared by 64-bit hashes.  Defined cases: A-Z are lower-cased and white space does not count; fewer words than a
-shingle give one shingle of all words; null and empty texts are equal; rows without an id are not linked.
+"""Near-dedup at a Jaccard similarity of shingle sets: SimHash candidates by multi-index hashing, decided by the exact sets.
+
+1. Each text gets a fingerprint of several words of 64 bits over its distinct shingles, and a node: the hash of its shingle set,
+   so that texts with equal sets are one node.
+2. Multi-index hashing (``simhash.links``) links nodes whose fingerprints are near.  Segments are short and the distance loose, so
+   that all but about one in two hundred pairs right at the threshold are found, and more of those above it.  The links' components
+   are rough: they hold pairs below the threshold too.
+3. Shingle sets of the rough components decide.  A component of few shingles meets in one task, which counts overlaps by
+   an inverted index and walks breadth-first over what is not yet linked.  A heavy one is thinned first, without meeting anywhere: its
+   members are compared with a hub.  The Jaccard distance is a metric, so a member nearer to the hub than (the nearest member
+   that isn't linked to it) - (1 - similarity) has links to the hub's own partners only; its link to the hub says all, and it leaves.
+
+Similarities are exact (shingles by 64-bit hashes), so no pair below the threshold is linked.  A component that stays heavy
+after ROUNDS hubs meets in one task in the end.
+
+Defined cases: A-Z are lower-cased and white space does not count; fewer words than a shingle give one shingle of all words;
+null and empty texts are equal to each other; long texts count whole; a null doc_id is a row like any other, never the smallest one; repeated
+rows are equal texts; an empty table gives an empty result; only doc_id, the text and the row column are read.
 """
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, materialize, mix, partitions, ranges, small_batches, text_batches
-from .components import connected_components, forest
-from .simhash import shingle_hashes
+from .common import BROADCAST_KEYS, U64, materialize, numbered, partitions, ranges, small_batches, spread_join, text_batches
+from .components import connected_components
+from .simhash import links, packed_fingerprints, shingle_hashes
 
-PART_BITS = 10
+#: Fingerprint of LANES * 64 bits in SEGMENTS of WIDTH; at similarity 0.8 a bit differs with 0.152, so 39 of 256 (deviation 5.7).
+LANES, SEGMENTS, WIDTH, DISTANCE = 4, 16, 16, 66
+#: Shingles of a component that may meet in one task; hubs that a heavier one is compared with at most.
+HEAVY, ROUNDS = 1 << 20, 8
 #: The one shingle of a text without words.
 _NOTHING = np.array([xxhash.xxh64_intdigest(b"", 42)], U64)
-_PACKED = "part int, n int, payload binary"
-
-
-def least_common(n: np.ndarray, similarity: float) -> np.ndarray:
-    """The shingles of n that a partner has at least."""
-    return np.maximum(1, np.ceil(similarity * n - 1e-9)).astype(np.int64)
-
 
-def _top(h: np.ndarray) -> np.ndarray:
-    return (h >> U64(64 - PART_BITS)).astype(np.int16)
 
+def shingle_set(text: bytes, shingle: int) -> np.ndarray:
+    """Sorted hashes of the distinct shingles of a text."""
+    found = shingle_hashes(text.lower(), shingle, True)
+    return np.sort(found) if len(found) else _NOTHING
 
-def _packed(part: np.ndarray, *columns: np.ndarray, flip: bool = False):
-    """Record batches with one row a part: its rows' columns of 8 bytes, one after the other.  flip: part p as -1 - p."""
-    order = np.argsort(part, kind="stable")
-    part, columns = part[order], [c[order] for c in columns]
-    cut = np.flatnonzero(np.r_[True, part[1:] != part[:-1]]) if len(part) else np.empty(0, np.int64)
-    ends = np.r_[cut[1:], len(part)]
-    keys = part[cut].astype(np.int32)
-    for i in range(0, len(cut), 500):
-        pay = [b"".join(c[x:y].tobytes() for c in columns) for x, y in zip(cut[i : i + 500], ends[i : i + 500], strict=True)]
-        yield pa.RecordBatch.from_arrays([pa.array(-1 - keys[i : i + 500] if flip else keys[i : i + 500], pa.int32()), pa.array((ends - cut)[i : i + 500], pa.int32()), pa.array(pay, pa.binary())], ["part", "n", "payload"])
 
+def signatures(docs: DataFrame, text: str, shingle: int, row: str) -> DataFrame:
+    """row, doc_id, node, n (distinct shingles), fingerprint."""
+    small_batches(docs.sparkSession)
 
-def _runs(batches):
-    """(part, [(n, payload), ...]) of rows sorted by part; one part is held at a time."""
-    now, held = None, []
-    for batch in batches:
-        for part, n, payload in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            if part != now:
-                if held:
-                    yield now, held
-                now, held = part, []
-            held.append((n, payload))
-    if held:
-        yield now, held
-
+    def run(batches):
+        for batch in batches:
+            at = 0
+            for _, texts in text_batches([batch], 4 << 20, 2):
+                some = batch.slice(at, len(texts))
+                at += len(texts)
+                each = [shingle_set(t, shingle) for t in texts]
+                counts = np.array([len(x) for x in each], np.int64)
+                packed = packed_fingerprints(np.concatenate(each), counts, LANES)
+                node = np.array([xxhash.xxh64_intdigest(x.tobytes(), 3) for x in each], U64).view(np.int64)
+                yield pa.RecordBatch.from_arrays([some.column(0), some.column(1), pa.array(node), pa.array(counts), pa.array([x.tobytes() for x in packed], pa.binary())], ["row", "doc_id", "node", "n", "fingerprint"])
 
-def _columns(rows: list, k: int) -> list[np.ndarray]:
-    each = [np.frombuffer(p, U64).reshape(k, n) for n, p in rows]
-    return list(np.concatenate(each, axis=1)) if each else [np.empty(0, U64)] * k
+    return docs.select(F.col(row).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "row long, doc_id long, node long, n long, fingerprint binary")
 
 
-def candidates(docs: DataFrame, text: str, shingle: int, similarity: float) -> DataFrame:
-    """node, doc_id, n (shingles), hashes (binary: the shared ones, rarest first), prefix: documents with enough shared shingles."""
-    spark = docs.sparkSession
-    small_batches(spark)
-
-    def route(batches):
-        for ids, texts in text_batches(batches, 4 << 20):
-            rows = [(i, t.lower()) for i, t in zip(ids, texts, strict=True) if i is not None]
-            if not rows:
-                continue
-            each = [shingle_hashes(t, shingle, True) for _, t in rows]
-            each = [x if len(x) else _NOTHING for x in each]
-            counts = np.array([len(x) for x in each], np.int64)
-            node = np.array([xxhash.xxh64_intdigest(t, i & (1 << 64) - 1) for i, t in rows], U64)
-            doc = np.array([i for i, _ in rows], np.int64)
-            h = np.concatenate(each)
-            yield from _packed(_top(h), h, np.repeat(node, counts))
-            yield from _packed(_top(mix(node)), node, doc.view(U64), counts.view(U64), flip=True)
-
-    def shared(batches):
-        for part, rows in _runs(batches):
-            if part < 0:  # what is known of the documents goes on as it is
-                node, doc, counts = _columns(rows, 3)
-                yield from _packed(np.full(len(node), -1 - part, np.int16), node, doc, counts, flip=True)
-                continue
-            h, node = _columns(rows, 2)
-            order = np.lexsort((node, h))
-            h, node = h[order], node[order]
-            new = np.r_[True, (h[1:] != h[:-1]) | (node[1:] != node[:-1])]
-            h, node = h[new], node[new]
-            first = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
-            size = np.diff(np.r_[first, len(h)])
-            size = np.repeat(size, size)
-            many = size > 1
-            yield from _packed(_top(mix(node[many])), node[many], h[many], size[many].astype(U64))
-
-    def gather(batches):
-        known = None
-        for part, rows in _runs(batches):  # -1 - p comes before p, but other parts may lie between
-            if part < 0:
-                known = known or {}
-                node, doc, counts = _columns(rows, 3)
-                node, at = np.unique(node, return_index=True)
-                known[-1 - part] = node, doc[at].view(np.int64), counts[at].astype(np.int64)
-                continue
-            all_nodes, docs_of, counts_of = known.pop(part)
-            node, h, size = _columns(rows, 3)
-            order = np.lexsort((h, size, node))
-            node, h = node[order], h[order]
-            first = np.flatnonzero(np.r_[True, node[1:] != node[:-1]])
-            held = np.diff(np.r_[first, len(node)])
-            at = np.searchsorted(all_nodes, node[first])
-            prefix = held - least_common(counts_of[at], similarity) + 1
-            enough = np.flatnonzero(prefix > 0)
-            for i in range(0, len(enough), 500):
-                e = enough[i : i + 500]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(node[first[e]].view(np.int64)), pa.array(docs_of[at[e]]), pa.array(counts_of[at[e]]), pa.array([h[first[k] : first[k] + held[k]].tobytes() for k in e], pa.binary()), pa.array(prefix[e])],
-                    ["node", "doc_id", "n", "hashes", "prefix"],
-                )
-
-    spread = partitions(spark) * 4
-    routed = docs.select("doc_id", F.col(text).alias("text")).mapInArrow(route, _PACKED)
-    back = routed.repartition(spread, "part").sortWithinPartitions("part").mapInArrow(shared, _PACKED)
-    home = F.when(F.col("part") < 0, -1 - F.col("part")).otherwise(F.col("part"))
-    back = back.repartition(spread, home).sortWithinPartitions("part")
-    return back.mapInArrow(gather, "node long, doc_id long, n long, hashes binary, prefix long")
-
-
-def rough_links(found: DataFrame, similarity: float) -> DataFrame:
-    """(a, b): nodes chained in the buckets of their rarest shared shingles."""
-
-    def prefixes(batches):
-        for batch in batches:
-            for node, n, hashes, prefix in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                h = np.frombuffer(hashes, np.int64, prefix)
-                for i in range(0, len(h), 100_000):
-                    x = h[i : i + 100_000]
-                    yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(np.full(len(x), n)), pa.array(np.full(len(x), node))], ["hash", "n", "node"])
-
-    def chain(batches):
-        tables = [np.stack([c.to_numpy(zero_copy_only=False) for c in b.columns]) for b in batches if b.num_rows]
-        if not tables:
-            return
-        h, n, node = np.concatenate(tables, axis=1)
-        order = np.lexsort((node, n, h))
-        h, n, node = h[order], n[order], node[order]
-        meet = np.flatnonzero((h[1:] == h[:-1]) & (n[:-1] >= similarity * n[1:] - 1e-9))
-        a, b = forest(node[meet], node[meet + 1])
-        for i in range(0, len(a), 100_000):
-            yield pa.RecordBatch.from_arrays([pa.array(a[i : i + 100_000]), pa.array(b[i : i + 100_000])], ["a", "b"])
-
-    rows = found.select("node", "n", "hashes", "prefix").mapInArrow(prefixes, "hash long, n long, node long")
-    return rows.repartition(partitions(found.sparkSession) * 4, "hash").mapInArrow(chain, "a long, b long")
-
-
-def exact_links(n: np.ndarray, sets: list[np.ndarray], prefix: np.ndarray, similarity: float) -> list[tuple[int, np.ndarray]]:
+def exact_links(sets: list[np.ndarray], similarity: float) -> list[tuple[int, np.ndarray]]:
     """(x, those linked to it): links at the similarity or above that connect all sets which are connected by any.
 
-    sets: shared shingles, all in one order; n: all shingles of each; prefix: how many of a set can be the first common one.
+    Partners have similarity * n shingles in common at least, so with each set's shared shingles in one order, rarest first, the first
+    common one is among the first (shared - that + 1) of both: only sets that meet there are compared.
     """
-    held = np.array([len(s) for s in sets], np.int64)
+    n = np.array([len(s) for s in sets], np.int64)
+    owner = np.repeat(np.arange(len(sets)), n)
+    _, ids, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    order = np.lexsort((ids, times[ids], owner))
+    order = order[times[ids[order]] > 1]
+    ids, owner = ids[order], owner[order]
+    held = np.bincount(owner, minlength=len(sets))
     starts = np.cumsum(held) - held
-    _, ids = np.unique(np.concatenate(sets), return_inverse=True)
-    mark = np.zeros(int(ids.max()) + 1, bool)
-    head = ids[ranges(starts, prefix)]
-    order = np.argsort(head, kind="stable")
-    owners = np.repeat(np.arange(len(sets)), prefix)[order]
-    bucket = np.searchsorted(head[order], np.arange(len(mark) + 1))
-    loose = np.ones(len(sets), bool)
-    out = []
+    prefix = np.maximum(held - np.maximum(1, np.ceil(similarity * n - 1e-9)).astype(np.int64) + 1, 0)
+    mark = np.zeros(len(times), bool)
+    head = ranges(starts, prefix)
+    head = head[np.argsort(ids[head], kind="stable")]
+    loose = prefix > 0
+    out: list[tuple[int, np.ndarray]] = []
+    left = 0
     for root in range(len(sets)):
         if not loose[root]:
             continue
@@ -191,17 +91,24 @@ def exact_links(n: np.ndarray, sets: list[np.ndarray], prefix: np.ndarray, simil
         todo = [root]
         while todo:
             x = todo.pop()
-            mine = ids[starts[x] : starts[x] + held[x]]
-            met = mine[: prefix[x]]
+            now = np.count_nonzero(loose)
+            if not now:
+                return out
+            if not left or now < left // 2:  # buckets of what is not linked yet
+                left = now
+                head = head[loose[owner[head]]]
+                members, bucket = owner[head], np.searchsorted(ids[head], np.arange(len(times) + 1))
+            met = ids[starts[x] : starts[x] + prefix[x]]
             flag = np.zeros(len(sets), bool)
-            flag[owners[ranges(bucket[met], bucket[met + 1] - bucket[met])]] = True
+            flag[members[ranges(bucket[met], bucket[met + 1] - bucket[met])]] = True
             other = np.flatnonzero(flag & loose & (np.minimum(n, n[x]) >= similarity * np.maximum(n, n[x]) - 1e-9))
             if not len(other):
                 continue
+            mine = ids[starts[x] : starts[x] + held[x]]
             mark[mine] = True
             common = np.add.reduceat(mark[ids[ranges(starts[other], held[other])]].astype(np.int64), np.cumsum(held[other]) - held[other])
             mark[mine] = False
-            near = other[common / (n[x] + n[other] - common) >= similarity]
+            near = other[common / (n[x] + n[other] - common) >= similarity - 1e-12]
             if len(near):
                 out.append((x, near))
                 loose[near] = False
@@ -209,33 +116,112 @@ def exact_links(n: np.ndarray, sets: list[np.ndarray], prefix: np.ndarray, simil
     return out
 
 
-def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0.8, shingle: int = 5) -> DataFrame:
-    """doc_id, component_id (smallest doc_id reachable over pairs at the similarity or above; itself included).  A row for each row of docs."""
+SETS = "component long, node long, hashes binary"
+
+
+def shingle_sets(docs: DataFrame, members: DataFrame, text: str, shingle: int, row: str) -> DataFrame:
+    """component, node, hashes (sorted, 8 bytes each) of the rows that members (row, component, node) names."""
+    small_batches(docs.sparkSession)
+
+    def run(batches):
+        for batch in batches:
+            at = 0
+            for _, texts in text_batches([batch], 4 << 20, 2):
+                some = batch.slice(at, len(texts))
+                at += len(texts)
+                yield pa.RecordBatch.from_arrays([some.column(0), some.column(1), pa.array([shingle_set(t, shingle).tobytes() for t in texts], pa.binary())], ["component", "node", "hashes"])
+
+    if members.count() <= BROADCAST_KEYS:
+        members = F.broadcast(members)  # 24 bytes each; beyond, rows are dealt by their number, which no two share
+    base = docs.select(F.col(row).alias("row"), F.col(text).alias("text"))
+    return base.join(members.select("row", "component", "node"), "row").select("component", "node", "text").mapInArrow(run, SETS)
+
+
+def _distance_to_hub(batches):
+    for batch in batches:
+        node, hub = batch.column(1).to_pylist(), batch.column(3).to_pylist()
+        out, last, whole = [], None, None
+        for own, (k, h) in zip(batch.column(2).to_pylist(), zip(hub, batch.column(4).to_pylist(), strict=True), strict=True):
+            if k != last:
+                last, whole = k, np.frombuffer(h, U64)
+            mine = np.frombuffer(own, U64)
+            at = np.minimum(np.searchsorted(whole, mine), len(whole) - 1)
+            common = int(np.count_nonzero(whole[at] == mine))
+            out.append(1.0 - common / (len(mine) + len(whole) - common))
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(node, pa.int64()), batch.column(2), pa.array(hub, pa.int64()), pa.array(out, pa.float64())], ["component", "node", "hashes", "hub", "d"])
+
+
+def thinned(sets: DataFrame, similarity: float) -> tuple[DataFrame, list[DataFrame]]:
+    """(sets that still have to meet, links found): heavy components are compared with one hub a round."""
+    reach, found = 1.0 - similarity, []
+    weight = F.octet_length("hashes") / 8
+    for k in range(ROUNDS):
+        heavy = sets.groupBy("component").agg(F.sum(weight).alias("w"), F.min_by("node", F.xxhash64("node", F.lit(k))).alias("hub")).where(F.col("w") > HEAVY)
+        heavy = materialize(heavy, "similar-heavy")
+        if not heavy.limit(1).count():
+            break
+        # one set for HEAVY shingles of the input
+        hubs = materialize(sets.join(F.broadcast(heavy.select("component", F.col("hub").alias("node"))), ["component", "node"]).select("component", F.col("node").alias("hub"), F.col("hashes").alias("hub_hashes")).dropDuplicates(["component"]), "similar-hubs")
+        held = hubs.agg(F.sum(F.octet_length("hub_hashes"))).first()[0] or 0
+        small = F.broadcast(hubs) if held <= 64 << 20 else hubs
+        scored = sets.join(small, "component").select("component", "node", "hashes", "hub", "hub_hashes").mapInArrow(_distance_to_hub, SETS + ", hub long, d double")
+        scored = materialize(scored, "similar-scored")
+        found.append(scored.where((F.col("d") <= reach + 1e-12) & (F.col("node") != F.col("hub"))).select(F.col("node").alias("a"), F.col("hub").alias("b")))
+        edge = scored.where((F.col("d") > reach + 1e-12) & (F.col("d") <= 2 * reach + 1e-9)).groupBy("component").agg(F.min("d").alias("edge"))
+        kept = scored.join(F.broadcast(edge), "component", "left")
+        done = (F.col("node") == F.col("hub")) | (F.col("d") <= reach + 1e-12) & (F.col("edge").isNull() | (F.col("d") < F.col("edge") - reach - 1e-9))
+        rest = kept.where(~done).select("component", "node", "hashes")
+        light = sets.join(F.broadcast(heavy.select("component")), "component", "left_anti")
+        sets = materialize(light.unionByName(rest), "similar-rest")
+    return sets, found
+
+
+def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0.8, shingle: int = 5, row: str | None = None) -> DataFrame:
+    """doc_id, component_id (smallest doc_id reachable over pairs at the similarity or above), kept - a row for each row of docs.
+
+    kept is true for one row of each component: one with the smallest doc_id.  row: a column of distinct longs, which is then returned too.
+    """
     spark = docs.sparkSession
-    found = materialize(candidates(docs, text, shingle, similarity), "similar-candidates")
-    rough = connected_components(rough_links(found, similarity))
+    if not row:
+        docs, key = numbered(docs.select("doc_id", text))
+    else:
+        key = row
+    found = materialize(signatures(docs, text, shingle, key), "similar-signatures")
+    prints = found.groupBy("node").agg(F.first("fingerprint").alias("fingerprint"), F.min("row").alias("row"), F.count("*").alias("of"))
+    prints = materialize(prints, "similar-distinct")
+    rough = connected_components(materialize(links(prints, SEGMENTS, WIDTH, DISTANCE, LANES), "similar-rough-links"))
     rough = rough.union(rough.select("component", "component").distinct())
-    small_batches(spark)
+    members = materialize(prints.select("node", "row").join(rough, "node").select("row", "component", "node"), "similar-members")
+    sets = materialize(shingle_sets(docs, members, text, shingle, key), "similar-sets")
+    sets, near = thinned(sets, similarity)
 
     def verify(batches):
         now, held = None, []
 
         def settle():
             if len(held) > 1:
-                doc = np.array([r[0] for r in held], np.int64)
-                for x, near in exact_links(np.array([r[1] for r in held], np.int64), [np.frombuffer(r[2], U64) for r in held], np.array([r[3] for r in held], np.int64), similarity):
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(near), doc[x])), pa.array(doc[near])], ["a", "b"])
+                node = np.array([r[0] for r in held], np.int64)
+                for x, others in exact_links([np.frombuffer(r[1], U64) for r in held], similarity):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(others), node[x])), pa.array(node[others])], ["a", "b"])
 
         for batch in batches:
-            for component, *row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for component, *rest in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if component != now:
                     yield from settle()
                     now, held = component, []
-                held.append(row)
+                held.append(rest)
         yield from settle()
 
-    members = found.join(rough, "node").select("component", "doc_id", "n", "hashes", "prefix")
-    members = members.repartition(partitions(spark) * 4, "component").sortWithinPartitions("component")
-    reach = connected_components(members.mapInArrow(verify, "a long, b long"))
-    out = docs.select("doc_id").join(reach, F.col("doc_id") == F.col("node"), "left")
-    return out.select("doc_id", F.coalesce("component", "doc_id").alias("component_id"))
+    meet = sets.repartition(partitions(spark) * 4, "component").sortWithinPartitions("component")
+    edges = meet.mapInArrow(verify, "a long, b long")
+    for one in near:
+        edges = edges.unionByName(one)
+    reach = connected_components(edges)
+    # the row that stays: the smallest doc_id of the component, and of equal ids the smallest row
+    linked = prints.select("node", "of").join(reach, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    linked = materialize(linked, "similar-components")
+    placed = materialize(spread_join(found.select("row", "doc_id", "node"), linked, "node", "of", found.count()).select("row", "doc_id", "component"), "similar-placed")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
+    groups = materialize(placed.groupBy("component").agg(first.alias("first"), F.count("*").alias("size")), "similar-groups")
+    out = spread_join(placed, groups.select("component", F.col("first.doc_id").alias("component_id"), F.col("first.row").alias("keep"), "size"), "component", "size", found.count())
+    return out.select("doc_id", *[F.col("row").alias(name) for name in [row] if name], "component_id", (F.col("row") == F.col("keep")).alias("kept"))

@@ -13,7 +13,7 @@ import xxhash
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from stencilspark.llm import bpe, components, decontamination, exact_dedup, html_extraction, language, quality, queries, simhash, substring_dedup, token_counts, token_output
+from stencilspark.llm import bpe, components, decontamination, exact_dedup, html_extraction, language, quality, queries, simhash, similar, substring_dedup, token_counts, token_output
 from stencilspark.llm.common import read
 
 LONG = " ".join(f"w{k % 977}" for k in range(30_000))
@@ -149,7 +149,7 @@ def test_multi_index_is_complete(spark):
     centres = [rng.getrandbits(64) for _ in range(30)]
     prints = {rng.choice(centres) ^ sum(1 << b for b in rng.sample(range(64), rng.randint(0, 3))) for _ in range(600)}
     prints = dict(zip(prints, range(len(prints)), strict=True))
-    df = spark.createDataFrame([(p.to_bytes(8, "big"), k) for p, k in prints.items()], "fingerprint binary, rep long")
+    df = spark.createDataFrame([(p.to_bytes(8, "big"), k) for p, k in prints.items()], "fingerprint binary, node long")
     links = simhash.links(df, 2, 32, 2)
     got = {r.node: r.component for r in components.connected_components(links).collect()}
     pairs = [(a, b) for (p, a), (q, b) in combinations(prints.items(), 2) if bin(p ^ q).count("1") <= 2]
@@ -165,6 +165,25 @@ def test_multi_index_is_complete(spark):
     assert [got.get(k, k) for k in range(len(prints))] == parent
 
 
+def test_links_are_a_forest_in_each_task(spark):
+    """A thousand fingerprints near each other: no task gives more links than it has nodes."""
+    rng = random.Random(4)
+    prints = {sum(1 << b for b in rng.sample(range(256), 8)) for _ in range(1000)}
+    df = spark.createDataFrame([(p.to_bytes(32, "big"), k) for k, p in enumerate(prints)], "fingerprint binary, node long")
+    found = simhash.links(df, 16, 16, 66, 4)
+    per_task = [r["count"] for r in found.groupBy(F.spark_partition_id()).count().collect()]
+    assert max(per_task) < 1000
+    assert components.connected_components(found).count() == 999
+
+
+def test_simhash_null_ids(spark):
+    """Null doc_ids link others, and ids beyond 2**53 stay what they are."""
+    texts = ["a b c d e f g h"] * 2 + [None, "", "x y z u v w"]
+    ids = [None, 2**60 + 1, 2**60 + 3, None, None]
+    got = simhash.near_duplicates(spark.createDataFrame(list(zip(ids, texts, strict=True)), "doc_id long, text string").repartition(1))
+    assert by_rows(got, "doc_id", "component_id") == sorted([(None, 2**60 + 1), (2**60 + 1, 2**60 + 1), (2**60 + 3, 2**60 + 3), (None, 2**60 + 3), (None, None)], key=str)
+
+
 def test_large_bucket_is_linked_without_all_pairs():
     rng = np.random.default_rng(1)
     fp = np.zeros((3000, 1), np.uint64)
@@ -246,6 +265,61 @@ def test_similar_documents_near_the_threshold(spark, edge):
     assert by_rows(got, "doc_id", "component_id") == sorted(brute_similar([r[:2] for r in rows]), key=str)
 
 
+def changed_pairs(rng, n, length, lowest, highest):
+    """Pairs of texts whose exact similarity is in the range, by changed words."""
+    vocabulary = [f"v{k}" for k in range(5000)]
+    docs = []
+    while len(docs) < 2 * n:
+        words = rng.choices(vocabulary, k=length)
+        other = list(words)
+        for j in rng.sample(range(length), rng.randint(1, length // 20)):
+            other[j] = "changed"
+        pair = [(len(docs), " ".join(words)), (len(docs) + 1, " ".join(other))]
+        a, b = shingle_sets(pair).values()
+        if lowest <= len(a & b) / len(a | b) < highest:
+            docs += pair
+    return docs
+
+
+@pytest.mark.parametrize(("lowest", "highest"), [(0.8, 0.82), (0.82, 0.85), (0.85, 0.9), (0.9, 1.0)])
+def test_recall_of_similar_documents(spark, lowest, highest):
+    """Candidates come by fingerprints: their recall is measured in steps from the threshold on."""
+    docs = [d for length in (60, 200) for d in changed_pairs(random.Random(11), 150, length, lowest, highest)]
+    docs = [(k, t) for k, (_, t) in enumerate(docs)]
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert all(v // 2 == k // 2 for k, v in got.items())
+    assert sum(got[k] == got[k + 1] for k in range(0, len(docs), 2)) >= 0.98 * len(docs) / 2
+
+
+def test_heavy_components_are_thinned_by_hubs(spark, monkeypatch):
+    """One group of near copies with some at its rim and a chain: the same components however few shingles may meet."""
+    rng = random.Random(8)
+    vocabulary = [f"v{k}" for k in range(3000)]
+    base = rng.choices(vocabulary, k=150)
+    docs = []
+    for k in range(150):
+        words = list(base)
+        for j in rng.sample(range(150), rng.randint(0, 4)):
+            words[j] = f"other{rng.randrange(50)}"
+        docs.append((k, " ".join(words)))
+    for k in range(150, 220):
+        base[k - 150] = "moved"
+        docs.append((k, " ".join(base)))
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
+    expected = sorted(brute_similar(docs), key=str)
+    monkeypatch.setattr(similar, "HEAVY", 500)
+    assert by_rows(simhash.similar_documents(df), "doc_id", "component_id") == expected
+
+
+def test_similar_documents_by_row(spark):
+    """Null and repeated ids, equal rows, extra columns with clashing names: one row of each component is kept."""
+    text = " ".join(f"w{k}" for k in range(30))
+    rows = [(1, text), (1, text.upper()), (None, text + " "), (2, "alone here is a text of its own"), (1, "another text of the same id, and its own words"), (None, None), (7, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS node", "2 AS n", "3 AS component", "4 AS row", "5 AS kept")
+    got = simhash.similar_documents(df)
+    assert got.count() == 7 and sorted(r.component_id for r in got.where("kept").collect()) == [1, 1, 2, 7]
+
+
 # tokens
 
 

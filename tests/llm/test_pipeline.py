@@ -2,6 +2,7 @@
 
 import corpus_pipeline
 from pyspark.sql import functions as F
+from stencilspark.llm import quality
 from stencilspark.llm.common import read
 
 SF = "/root/testdata/sf0.01"
@@ -37,3 +38,36 @@ def test_pipeline_on_an_empty_table(spark):
     for _, stage in corpus_pipeline.STAGES:
         docs = stage(spark, docs, SF)
         assert docs.count() == 0
+
+
+def odd(spark):
+    """Repeated and null ids, equal rows, null and empty texts, an extra column."""
+    rows = [(1, "alpha beta"), (2, "ALPHA beta"), (1, "another text that nobody else has"), (1, "another text that nobody else has"), (None, None), (3, ""), (None, "a text without an id"), (4, " ".join(f"w{k}" for k in range(20000)))]
+    return spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "'en' AS lang", "1 AS row", "'x' AS component")
+
+
+def test_stages_decide_by_row(spark):
+    docs = odd(spark)
+    kept = lambda stage: sorted(((r.doc_id, r.text) for r in stage(spark, docs, SF).collect()), key=str)
+    long = (4, " ".join(f"w{k}" for k in range(20000)))
+    exact = kept(corpus_pipeline.without_exact_copies)
+    assert exact == sorted([(2, "ALPHA beta"), (1, "another text that nobody else has"), (3, ""), (None, "a text without an id"), long], key=str)
+    near = kept(corpus_pipeline.without_near_copies)
+    assert near == sorted([(1, "alpha beta"), (1, "another text that nobody else has"), (3, ""), (None, "a text without an id"), long], key=str)
+    assert len(kept(corpus_pipeline.without_benchmark)) == docs.count()
+    assert corpus_pipeline.encoded(spark, docs, SF).count() == docs.count()
+    assert corpus_pipeline.good_quality(spark, docs, SF).columns == docs.columns
+
+
+def test_benchmark_stage_leaves_other_rows_of_an_id(spark):
+    item = read(spark, SF, "benchmark").first().text
+    docs = spark.createDataFrame([(1, f"before it {item} after it"), (1, "a clean text of the same id"), (None, item)], "doc_id long, text string")
+    assert [r.text for r in corpus_pipeline.without_benchmark(spark, docs, SF).collect()] == ["a clean text of the same id"]
+
+
+def test_quality_stage_keeps_what_the_scores_say(spark):
+    docs = read(spark, SF, "documents")
+    labels = read(spark, SF, "labels").where(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(3)) != 1)
+    scores = quality.score(docs, quality.train(docs, labels))
+    good = {r.doc_id for r in scores.where("score >= 0.5").collect()}
+    assert {r.doc_id for r in corpus_pipeline.good_quality(spark, docs, SF).collect()} == good
