@@ -3,25 +3,28 @@
 A text is cut into chunks at the spaces before visible characters (there a pre-token always starts), chunks are
 looked up in a table of those already encoded, and all new chunks of a batch are encoded together: their symbols
 lie in one flat array, each round finds the lowest-rank pair of every word by binary search over the sorted pair
-keys and merges it in all words at once.
+keys and merges it in all words at once.  A word of many hundred bytes would need as many rounds: it gets a queue of its own.
 
 Defined cases: null text is empty and has no ids; the added token's string in a text becomes its id; texts without
-spaces are split by the pattern as a whole; ids may repeat.
+spaces are split by the pattern as a whole; doc_ids may repeat or be null; an empty table gives an empty result; only doc_id and the
+text column are read, so other columns may have any names.
 """
 
 from __future__ import annotations
 
 import hashlib
+import heapq
 import json
 
 import numpy as np
-import pyarrow as pa
 from stencilspark import _tokenizer_assets
+import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ranges, small_batches
+from .common import TEXT_BYTES, lean, ranges, small_batches
 
 VOCABULARY = "byte_bpe_50k.json"
 NEVER = np.iinfo(np.int64).max
@@ -63,9 +66,61 @@ class Vocabulary:
         order = np.argsort(keys, kind="stable")
         self.keys, self.rank = keys[order], order.astype(np.int64)
         self.merged = np.array([vocab[a + b] for a, b in merges], np.int64)
-
-    def merge_words(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """The ids of all words, one word after the other, and the number of ids of each."""
+        self.ranks: dict[int, tuple[int, int]] | None = None
+
+    def merge_long(self, word: bytes) -> list[int]:
+        """The ids of one word by a queue of its pairs: for words so long that rounds over all their symbols would be too many."""
+        if self.ranks is None:
+            self.ranks = dict(zip(self.keys.tolist(), zip(self.rank.tolist(), self.merged[self.rank].tolist(), strict=True), strict=True))
+        ranks = self.ranks
+        sym = self.byte_id[np.frombuffer(word, np.uint8)].tolist()
+        n = len(sym)
+        before, after = list(range(-1, n - 1)), [*range(1, n), -1]
+        queue = []
+        for k in range(n - 1):
+            found = ranks.get(sym[k] << 20 | sym[k + 1])
+            if found:
+                queue.append((found[0], k, sym[k], sym[k + 1]))
+        heapq.heapify(queue)
+        while queue:
+            _, k, a, b = heapq.heappop(queue)
+            j = after[k]
+            if sym[k] != a or j < 0 or sym[j] != b:
+                continue  # one of them has been merged since
+            sym[k] = ranks[a << 20 | b][1]
+            sym[j] = -1
+            after[k] = after[j]
+            if after[j] >= 0:
+                before[after[j]] = k
+            for x in (before[k], k):
+                y = after[x] if x >= 0 else -1
+                if y >= 0:
+                    found = ranks.get(sym[x] << 20 | sym[y])
+                    if found:
+                        heapq.heappush(queue, (found[0], x, sym[x], sym[y]))
+        return [x for x in sym if x >= 0]
+
+    def merge_words(self, words: list[bytes], longest: int = 400) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all words, one word after the other, and the number of ids of each; words over `longest` bytes one by one."""
+        long = [k for k, w in enumerate(words) if len(w) > longest]
+        if not long:
+            return self.merge_rounds(words)
+        ids, counts = self.merge_rounds([w for w in words if len(w) <= longest])
+        apart = {k: self.merge_long(words[k]) for k in long}
+        total = np.zeros(len(words), np.int64)
+        short = np.ones(len(words), bool)
+        short[long] = False
+        total[short] = counts
+        total[long] = [len(apart[k]) for k in long]
+        start = np.cumsum(total) - total
+        out = np.zeros(int(total.sum()), np.uint32)
+        out[ranges(start[short], counts)] = ids
+        for k in long:
+            out[start[k] : start[k] + total[k]] = apart[k]
+        return out, total
+
+    def merge_rounds(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """As merge_words, in rounds over all words together."""
         sym = self.byte_id[np.frombuffer(b"".join(words), np.uint8)]
         word = np.repeat(np.arange(len(words)), np.fromiter(map(len, words), np.int64, len(words)))
         done_sym, done_word = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
@@ -115,47 +170,29 @@ class Vocabulary:
         return [raw[a : max(a, b - 1)] for a, b in zip(ends[:-1], ends[1:], strict=True)]
 
 
-class ChunkRows(dict):
-    """Row of each chunk; an unknown one gets the next row and waits to be encoded.  Chunks that don't start as one have row 0."""
-
-    def __init__(self):
-        self.waiting: list[str] = []
-        self.next = 1
-        self.held = 0
-
-    def __missing__(self, chunk: str) -> int:
-        if chunk[:1] == " " and (len(chunk) == 1 or chunk[1].isspace()):
-            self[chunk] = 0
-            return 0
-        self.waiting.append(chunk)
-        self[chunk] = k = self.next
-        self.next += 1
-        self.held += len(chunk) + 150
-        return k
-
-
 class ChunkTable:
-    """Chunks already encoded.  encode_words(list[str]) gives (all ids, ids of each)."""
+    """Chunks already encoded.  encode_words(list[str]) gives (all ids, ids of each).
 
-    def __init__(self, encode_words, added: dict[str, int], most: int = 150 << 20):
+    A text is cut before each space, which is right if no white space follows one and no added token is in the text; other texts are
+    cut with care.  Row 0 of the table stands for a cut that needs care.
+    """
+
+    def __init__(self, encode_words, added: dict[str, int], most: int = 100 << 20):
         self.encode_words, self.added, self.most = encode_words, added, most
         self.split_added = regex.compile("(" + "|".join(regex.escape(x) for x in sorted(added, key=len, reverse=True)) + ")") if added else None
         self.clear()
 
     def clear(self) -> None:
-        self.row = ChunkRows()
+        self.after_space: dict[str, int] = {}  # chunks of a space and this
+        self.other: dict[str, int] = {}  # all others: what texts begin with, and what was cut with care
+        self.waiting: list[str] = []
+        self.next, self.held = 1, 0
         self.start = np.zeros(1, np.int64)
         self.count = np.zeros(1, np.int64)
         self.flat = np.empty(0, np.uint32)
 
-    def quick(self, text: str) -> list[str]:
-        """Cut before each space; right if no white space follows one and no added token is there."""
-        if "\0" in text or self.split_added and any(x in text for x in self.added):
-            return [" "]  # row 0: to be cut with care
-        return text.replace(" ", "\0 ").split("\0")
-
     def careful(self, text: str) -> list[str]:
-        """Chunks as quick() gives them, but added tokens stand alone and white space stays with what is before it."""
+        """Chunks as cut before spaces, but added tokens stand alone and white space stays with what is before it."""
         out: list[str] = []
         for part in self.split_added.split(text) if self.split_added else [text]:
             if part in self.added:
@@ -170,8 +207,22 @@ class ChunkTable:
                     out.append(x)
         return out
 
+    def rows(self, known: dict[str, int], words: list[str], lead: str) -> np.ndarray:
+        """Rows of distinct words; unknown ones get the next rows and wait to be encoded."""
+        new = [w for w in words if w not in known]
+        if lead:
+            bad = [w for w in new if not w or w[0].isspace()]
+            if bad:
+                known.update(dict.fromkeys(bad, 0))
+                new = [w for w in new if w and not w[0].isspace()]
+        known.update(zip(new, range(self.next, self.next + len(new)), strict=True))
+        self.next += len(new)
+        self.waiting += [lead + w for w in new] if lead else new
+        self.held += sum(map(len, new)) + 150 * len(new)
+        return np.fromiter(map(known.__getitem__, words), np.int64, len(words))
+
     def learn(self) -> None:
-        new, self.row.waiting = self.row.waiting, []
+        new, self.waiting = self.waiting, []
         if new:
             ids, counts = self.encode_words(new)
             begin = len(self.flat) + np.cumsum(counts) - counts
@@ -179,29 +230,43 @@ class ChunkTable:
             self.count = np.r_[self.count, counts]
             self.flat = np.concatenate([self.flat, ids]).astype(np.uint32)
 
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
+    def encode(self, texts: list[str] | pa.Array) -> list[np.ndarray]:
         """The ids of each text."""
-        if self.row.held + 4 * len(self.flat) > self.most:
+        if not len(texts):
+            return []
+        if self.held + 4 * len(self.flat) > self.most:
             self.clear()
-        each = [np.fromiter(map(self.row.__getitem__, c), np.int64, len(c)) for c in map(self.quick, texts)]
-        for k, rows in enumerate(each):
-            if not rows.all():
-                chunks = self.careful(texts[k])
-                for c in chunks:  # a text may start with white space
-                    if self.row.get(c, 0) == 0:
-                        self.row.waiting.append(c)
-                        self.row[c] = self.row.next
-                        self.row.next += 1
-                each[k] = np.fromiter(map(self.row.__getitem__, chunks), np.int64, len(chunks))
-                for c in chunks:
-                    if c[:1] == " " and (len(c) == 1 or c[1].isspace()):
-                        self.row[c] = 0
+        column = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.large_string())
+        cut = pc.split_pattern(column, " ")
+        edges = cut.offsets.to_numpy().astype(np.int64)
+        words = cut.flatten().dictionary_encode()
+        code, first = words.indices.to_numpy(), edges[:-1]
+        beginning = np.zeros(len(code), bool)
+        beginning[first] = True
+        listed = words.dictionary.to_pylist()
+        spaced = np.zeros(len(listed), bool)
+        spaced[code[~beginning]] = True
+        row = np.zeros(len(listed), np.int64)
+        row[spaced] = self.rows(self.after_space, [w for w, x in zip(listed, spaced.tolist(), strict=True) if x], " ")
+        rows = row[code]
+        starts = [listed[k] for k in code[first].tolist()]
+        number = {w: k for k, w in enumerate(dict.fromkeys(starts))}
+        rows[first] = self.rows(self.other, list(number), "")[[number[w] for w in starts]]
+        odd = np.zeros(len(texts), bool)
+        odd[np.repeat(np.arange(len(texts)), np.diff(edges))[(rows == 0) & ~beginning]] = True
+        for x in self.added:
+            odd |= pc.match_substring(column, x).to_numpy(zero_copy_only=False)
+        if odd.any():
+            each = np.split(rows, edges[1:-1])
+            for k in np.flatnonzero(odd).tolist():
+                each[k] = np.array([self.rows(self.other, [c], "")[0] for c in self.careful(column[k].as_py())], np.int64)
+            rows = np.concatenate(each)
+            edges = np.cumsum([0, *map(len, each)])
         self.learn()
-        rows = np.concatenate(each) if each else np.empty(0, np.int64)
         counts = self.count[rows]
         ids = self.flat[ranges(self.start[rows], counts)]
-        ends = np.cumsum(np.r_[0, counts])[np.cumsum([len(x) for x in each])] if each else []
-        return [ids[a:b] for a, b in zip(np.r_[0, ends[:-1]].astype(np.int64), ends, strict=True)] if each else []
+        ends = np.cumsum(np.r_[0, counts])[edges].tolist()
+        return [ids[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
 
 
 class Encoder:
@@ -267,16 +332,22 @@ def vocabulary_content(path: str | None = None) -> str:
         return f.read()
 
 
-def batches_of_strings(batches, most: int = 4 << 20):
+def batches_of_strings(batches, most: int = TEXT_BYTES):
     """(rows' columns, texts) of some MB each; the last column has the texts, null being empty."""
+    for batch, column in batches_of_columns(batches, most):
+        yield batch, column.to_pylist()
+
+
+def batches_of_columns(batches, most: int = TEXT_BYTES):
+    """As batches_of_strings, with the texts as an Arrow array."""
     for batch in batches:
-        texts = [t or "" for t in batch.column(batch.num_columns - 1).to_pylist()]
-        begin = held = 0
-        for k, t in enumerate(texts):
-            held += len(t)
-            if held >= most or k == len(texts) - 1:
-                yield batch.slice(begin, k + 1 - begin), texts[begin : k + 1]
-                begin, held = k + 1, 0
+        texts = pc.fill_null(batch.column(batch.num_columns - 1).cast(pa.large_string()), "")
+        ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+        begin = 0
+        while begin < len(texts):
+            stop = max(begin + 1, int(np.searchsorted(ends, (ends[begin - 1] if begin else 0) + most, "right")))
+            yield batch.slice(begin, stop - begin), texts.slice(begin, stop - begin)
+            begin = stop
 
 
 def bpe_encode(docs: DataFrame, text: str = "text", path: str | None = None) -> DataFrame:
@@ -287,13 +358,13 @@ def bpe_encode(docs: DataFrame, text: str = "text", path: str | None = None) ->
 
     def run(batches):
         encoder = Encoder(content.value)
-        for batch, texts in batches_of_strings(batches):
+        for batch, texts in batches_of_columns(batches):
             ids = encoder.encode(texts)
             flat = np.concatenate(ids) if ids else np.empty(0, np.uint32)
             offsets = np.r_[0, np.cumsum([len(x) for x in ids])].astype(np.int32)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.astype(np.int32)))], ["doc_id", "ids"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, ids array<int>")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, ids array<int>")
 
 
 def bpe_decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
@@ -308,7 +379,7 @@ def bpe_decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
             texts = vocabulary.decode_many([np.array(x or [], np.int64) for x in batch.column(1).to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(lean(run), "doc_id long, text string")
 
 
 def bpe_round_trip(docs: DataFrame, text: str = "text", path: str | None = None) -> DataFrame:
@@ -319,10 +390,10 @@ def bpe_round_trip(docs: DataFrame, text: str = "text", path: str | None = None)
 
     def run(batches):
         encoder = Encoder(content.value)
-        for batch, texts in batches_of_strings(batches):
+        for batch, texts in batches_of_columns(batches):
             ids = encoder.encode(texts)
             listed = [hashlib.sha256(x).hexdigest() for x in encoder.vocabulary.decimals(ids)]
             decoded = [hashlib.sha256(x.encode()).hexdigest() for x in encoder.vocabulary.decode_many(ids)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(x) for x in ids], pa.int64()), pa.array(listed, pa.string()), pa.array(decoded, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

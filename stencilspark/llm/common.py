@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterable, Iterator
@@ -65,13 +66,33 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-#: Rows of an Arrow batch: the same for all operators, so that lazy frames run alike whatever was built after them.
-BATCH_ROWS = 1000
+#: Most rows and bytes of an Arrow batch: the same for all operators, so that lazy frames run alike whatever was built after them.
+BATCH_ROWS, BATCH_BYTES = 1000, 8 << 20
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Arrow batches of few rows in this session, so that long texts don't add up to large batches."""
+    """Small Arrow batches in this session, so that long texts don't add up."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+
+
+#: Bytes of text that an operator works on at a time.
+TEXT_BYTES = 2 << 20
+
+
+def lean(run):
+    """run, a function over record batches, giving memory back to the system at the end of each task: workers live on between stages."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+            if trim:
+                trim(0)
+
+    wrapped.__name__ = run.__name__
+    return wrapped
 
 
 def rebatched(batches: Iterable[pa.RecordBatch], rows: int = 100_000) -> Iterator[pa.RecordBatch]:
@@ -87,7 +108,7 @@ def rebatched(batches: Iterable[pa.RecordBatch], rows: int = 100_000) -> Iterato
         yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
 
-def text_batches(batches: Iterable[pa.RecordBatch], most: int = 16 << 20, column: int = 1) -> Iterator[tuple[list, list[bytes]]]:
+def text_batches(batches: Iterable[pa.RecordBatch], most: int = TEXT_BYTES, column: int = 1) -> Iterator[tuple[list, list[bytes]]]:
     """(ids, texts in UTF-8) of some MB each; null texts count as empty.  The first column has the ids."""
     ids: list = []
     texts: list[bytes] = []

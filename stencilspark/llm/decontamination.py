@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import U64, materialize, mix, small_batches, text_batches, window_hashes
+from .common import U64, lean, materialize, mix, small_batches, text_batches, window_hashes
 
 _TOKEN = re.compile(r"\d+(?:[.,]\d+)*|[^\W\d_]+(?:['’][^\W\d_]+)*")
 #: Words that are units when a number is before them.
@@ -102,7 +102,7 @@ def item_windows(items: DataFrame, size: int, least_plain: int, text: str = "tex
 
     def run(batches):
         known = Tokens()
-        for ids, texts in text_batches(batches, 4 << 20):
+        for ids, texts in text_batches(batches):
             value, kind, counts = canonical(known, texts)
             start = np.cumsum(counts) - counts
             ends = np.cumsum(np.r_[0, kind == PLAIN])
@@ -118,7 +118,7 @@ def item_windows(items: DataFrame, size: int, least_plain: int, text: str = "tex
                     ["item_id", "item_at", "item_tokens", "size", "hash", "mode", "item_slots"],
                 )
 
-    return items.select("item_id", F.col(text).alias("text")).mapInArrow(run, f"item_id long, item_at long, item_tokens long, size int, hash long, mode byte, item_slots {SLOTS}")
+    return items.select("item_id", F.col(text).alias("text")).mapInArrow(lean(run), f"item_id long, item_at long, item_tokens long, size int, hash long, mode byte, item_slots {SLOTS}")
 
 
 def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], size: int, least_plain: int, text: str = "text") -> DataFrame:
@@ -127,7 +127,7 @@ def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], size
 
     def run(batches):
         known, bits = Tokens(), held.value
-        for ids, texts in text_batches(batches, 4 << 20):
+        for ids, texts in text_batches(batches):
             value, kind, counts = canonical(known, texts)
             start = np.cumsum(counts) - counts
             for length in sizes:
@@ -142,7 +142,7 @@ def document_windows(docs: DataFrame, bitmap: np.ndarray, sizes: list[int], size
                         ["doc_id", "doc_at", "size", "hash", "doc_slots"],
                     )
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, f"doc_id long, doc_at long, size int, hash long, doc_slots {SLOTS}")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), f"doc_id long, doc_at long, size int, hash long, doc_slots {SLOTS}")
 
 
 def bitmap_of(items: DataFrame) -> np.ndarray:

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import batches_of_strings
-from .common import small_batches
+from .common import lean, small_batches
 
 _PIECE = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(>|\Z)|<(?=/?[a-zA-Z])[^>]*(?:>|\Z)|[^<]+|<", re.S)
 _SIGN = re.compile(r"""(?:^|\s)(class|id|role|hidden|style|aria-hidden)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
@@ -285,4 +285,4 @@ def extract(pages: DataFrame, html: str = "html") -> DataFrame:
                 kept.append(sum(keep))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.string()), pa.array([len(x) for x in out], pa.int64()), pa.array(kept, pa.int64())], ["page_id", "url", "text", "n_chars", "n_blocks"])
 
-    return pages.select("page_id", "url", F.col(html).alias("html")).mapInArrow(run, "page_id long, url string, text string, n_chars long, n_blocks long")
+    return pages.select("page_id", "url", F.col(html).alias("html")).mapInArrow(lean(run), "page_id long, url string, text string, n_chars long, n_blocks long")

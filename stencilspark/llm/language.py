@@ -7,7 +7,8 @@ whose prototype has the largest cosine.
 
 Letters are lower-cased; a run of other characters counts as one gap.  Defined cases: null text and texts without a
 letter give `und` and score 0; an empty table gives an empty result; of equal cosines the first language in
-alphabetical order wins.
+alphabetical order wins; repeated rows get equal results each and count as several examples; long texts and large alphabets count whole;
+only doc_id, the text and (in training) the language are read, so other columns may have any names.
 """
 
 from __future__ import annotations
@@ -18,9 +19,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import batches_of_strings
-from .common import U64, mix, small_batches
+from .common import U64, lean, mix, small_batches
 
 GAP = 32
+#: n-grams that are counted and bundled at a time.
+BLOCK = 8192
 UNKNOWN = "und"
 
 
@@ -61,17 +64,20 @@ class Profiles:
 
     def rows(self, grams: np.ndarray) -> np.ndarray:
         """Vectors of sorted grams."""
-        if len(self.known) > self.most:
-            self.known, self.vectors = self.known[:0], self.vectors[:0]
         new = np.setdiff1d(grams, self.known, assume_unique=True)
+        if len(new) > self.most // 4:  # a large alphabet: not worth keeping
+            return self.gram_vectors(grams)
+        if len(self.known) + len(new) > self.most:
+            self.known, self.vectors = self.known[:0], self.vectors[:0]
+            new = grams
         if len(new):
             known = np.r_[self.known, new]
             order = np.argsort(known)
             self.known, self.vectors = known[order], np.concatenate([self.vectors, self.gram_vectors(new)])[order]
         return self.vectors[np.searchsorted(self.known, grams)]
 
-    def counts(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(sorted grams, (texts, grams) counts, whether each text has a letter)."""
+    def counts(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(sorted grams, text and gram's place of each occurrence in the order of grams, whether each text has a letter)."""
         points = [np.frombuffer(t.lower().encode("utf-32-le", "replace"), np.uint32) for t in texts]
         lengths = np.array([len(x) + self.n for x in points], np.int64)
         gap = np.full(self.n, GAP, np.uint32)
@@ -84,7 +90,7 @@ class Profiles:
         letters = np.zeros(len(texts), bool)
         letters[doc[chars != GAP]] = True
         if len(chars) < self.n:
-            return np.empty(0, np.int64), np.zeros((len(texts), 0), np.float32), letters
+            return np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int64), letters
         whole = doc[self.n - 1 :] == doc[: len(doc) - self.n + 1]
         gram = np.zeros(len(chars) - self.n + 1, np.int64)
         for k in range(self.n):
@@ -99,19 +105,27 @@ class Profiles:
             column = place[gram]
         else:
             found, column = np.unique(gram, return_inverse=True)
-        table = np.bincount(doc * len(found) + column, minlength=len(texts) * len(found)).reshape(len(texts), -1).astype(np.float32)
         code = np.zeros(len(found), np.int64)
         for k in range(self.n):
             code = code << 21 | alphabet[found // size ** (self.n - 1 - k) % size]
         order = np.argsort(code)
-        return code[order], table[:, order], letters
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        column = place[column]
+        if len(found) > BLOCK:
+            by = np.argsort(column, kind="stable")
+            doc, column = doc[by], column[by]
+        return code[order], doc, column, letters
 
     def bundle(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """(vectors of the texts, whether each has a letter)."""
-        grams, table, letters = self.counts(texts)
+        grams, doc, column, letters = self.counts(texts)
         out = np.zeros((len(texts), self.dim), np.float32)
-        for a in range(0, len(grams), 8192):  # as many n-grams at a time as fit in memory, whatever the alphabet
-            out += table[:, a : a + 8192] @ self.rows(grams[a : a + 8192])
+        for a in range(0, len(grams), BLOCK):  # as many n-grams at a time as fit in memory, whatever the alphabet
+            some = grams[a : a + BLOCK]
+            x, z = (0, len(column)) if len(grams) <= BLOCK else np.searchsorted(column, (a, a + len(some)))
+            table = np.bincount(doc[x:z] * len(some) + column[x:z] - a, minlength=len(texts) * len(some)).reshape(len(texts), -1)
+            out += table.astype(np.float32) @ self.rows(some)
         return out, letters
 
 
@@ -151,7 +165,7 @@ def train(examples: DataFrame, text: str = "text", lang: str = "lang", n: int =
             yield pa.RecordBatch.from_arrays([pa.array(list(sums)), pa.array([np.asarray(v, np.float64).tobytes() for v in sums.values()], pa.binary())], ["lang", "sums"])
 
     totals: dict[str, np.ndarray] = {}
-    for r in picked.select(F.col(lang).alias("lang"), F.col(text).alias("text")).mapInArrow(run, "lang string, sums binary").collect():
+    for r in picked.select(F.col(lang).alias("lang"), F.col(text).alias("text")).mapInArrow(lean(run), "lang string, sums binary").collect():
         totals[r["lang"]] = totals.get(r["lang"], 0) + np.frombuffer(bytes(r["sums"]), np.float64)
     names = sorted(totals)
     return names, _unit(np.array([totals[k] for k in names])).astype(np.float32)
@@ -180,4 +194,4 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], text: str = "t
             score = np.where(letters, np.clip(top, 0, 1), 0).astype(np.float64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(lang, pa.string()), pa.array(score), pa.array(np.where(letters, top - second, 0).astype(np.float64))], ["doc_id", "lang_pred", "score", "margin"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, lang_pred string, score double, margin double")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, lang_pred string, score double, margin double")

@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, materialize, mix, small_batches, text_batches
+from .common import U64, lean, materialize, mix, small_batches, text_batches
 
 _RUNS = ((re.compile(rb"[A-Z]+"), b"A"), (re.compile(rb"[a-z\x80-\xff]+"), b"a"), (re.compile(rb"[0-9]+"), b"0"))
 
@@ -114,7 +114,7 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", label: str = "
             yield pa.RecordBatch.from_arrays([ids, marks, pa.array(at, pa.binary()), pa.array(times, pa.binary())], ["doc_id", "label", "columns", "counts"])
 
     # written first, so that all tasks run at once; the driver then reads a row at a time
-    found = materialize(rows.select("doc_id", "label", "text").mapInArrow(columns, "doc_id long, label int, columns binary, counts binary"), "quality-examples").toLocalIterator()
+    found = materialize(rows.select("doc_id", "label", "text").mapInArrow(lean(columns), "doc_id long, label int, columns binary, counts binary"), "quality-examples").toLocalIterator()
     examples = sorted((r["doc_id"], r["label"], bytes(r["columns"]), bytes(r["counts"])) for r in found)
     model = Leader(bits)
     rng = np.random.default_rng(1)
@@ -146,10 +146,10 @@ def score(docs: DataFrame, weights: np.ndarray, text: str = "text", scale: float
 
     def run(batches):
         scorer = Scorer(held.value, scale)
-        for ids, texts in text_batches(batches, 4 << 20):
+        for ids, texts in text_batches(batches):
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(scorer.of(texts))], ["doc_id", "score"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, score double")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, score double")
 
 
 def accepted(docs: DataFrame, weights: np.ndarray, text: str = "text", least: float = 0.5, scale: float = 20.0) -> DataFrame:
@@ -163,9 +163,9 @@ def accepted(docs: DataFrame, weights: np.ndarray, text: str = "text", least: fl
         scorer = Scorer(held.value, scale)
         for batch in batches:
             good = []
-            for _, texts in text_batches([batch], 4 << 20, at):
+            for _, texts in text_batches([batch], column=at):
                 good.append(scorer.of(texts) >= least)
             if good:
                 yield batch.filter(pa.array(np.concatenate(good)))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)

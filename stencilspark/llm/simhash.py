@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, materialize, mix, packed_rows, partitions, rebatched, runs, small_batches, spread_join, text_batches
+from .common import U64, lean, materialize, mix, packed_rows, partitions, rebatched, runs, small_batches, spread_join, text_batches
 from .components import connected_components, forest
 
 
@@ -75,13 +75,13 @@ def fingerprints(docs: DataFrame, text: str = "text", shingle: int = 3) -> DataF
     small_batches(docs.sparkSession)
 
     def run(batches):
-        for ids, texts in text_batches(batches, 4 << 20):
+        for ids, texts in text_batches(batches):
             each = [shingle_hashes(t.lower(), shingle) for t in texts]
             packed = packed_fingerprints(np.concatenate(each), np.array([len(x) for x in each], np.int64))
             node = np.ascontiguousarray(packed).view(">u8")[:, 0].astype(U64).view(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([x.tobytes() for x in packed], pa.binary()), pa.array(node)], ["doc_id", "fingerprint", "node"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, fingerprint binary, node long")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, fingerprint binary, node long")
 
 
 def distances(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -180,9 +180,9 @@ def links(prints: DataFrame, segments: int, width: int, most: int, lanes: int =
         yield from link_batches(a, b)
 
     small_batches(spark)
-    routed = prints.select("fingerprint", "node").mapInArrow(route, "part int, n int, payload binary")
+    routed = prints.select("fingerprint", "node").mapInArrow(lean(route), "part int, n int, payload binary")
     spread = min(2 * segments << k, partitions(spark) * 4)
-    return routed.repartition(spread, "part").sortWithinPartitions("part").mapInArrow(match, "a long, b long")
+    return routed.repartition(spread, "part").sortWithinPartitions("part").mapInArrow(lean(match), "a long, b long")
 
 
 def link_batches(a: np.ndarray, b: np.ndarray):

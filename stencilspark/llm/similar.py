@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_KEYS, U64, materialize, numbered, partitions, ranges, small_batches, spread_join, text_batches
+from .common import BROADCAST_KEYS, U64, lean, materialize, numbered, partitions, ranges, small_batches, spread_join, text_batches
 from .components import connected_components
 from .simhash import links, packed_fingerprints, shingle_hashes
 
@@ -51,7 +51,7 @@ def signatures(docs: DataFrame, text: str, shingle: int, row: str) -> DataFrame:
     def run(batches):
         for batch in batches:
             at = 0
-            for _, texts in text_batches([batch], 4 << 20, 2):
+            for _, texts in text_batches([batch], column=2):
                 some = batch.slice(at, len(texts))
                 at += len(texts)
                 each = [shingle_set(t, shingle) for t in texts]
@@ -60,7 +60,7 @@ def signatures(docs: DataFrame, text: str, shingle: int, row: str) -> DataFrame:
                 node = np.array([xxhash.xxh64_intdigest(x.tobytes(), 3) for x in each], U64).view(np.int64)
                 yield pa.RecordBatch.from_arrays([some.column(0), some.column(1), pa.array(node), pa.array(counts), pa.array([x.tobytes() for x in packed], pa.binary())], ["row", "doc_id", "node", "n", "fingerprint"])
 
-    return docs.select(F.col(row).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "row long, doc_id long, node long, n long, fingerprint binary")
+    return docs.select(F.col(row).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(lean(run), "row long, doc_id long, node long, n long, fingerprint binary")
 
 
 def exact_links(sets: list[np.ndarray], similarity: float) -> list[tuple[int, np.ndarray]]:
@@ -126,7 +126,7 @@ def shingle_sets(docs: DataFrame, members: DataFrame, text: str, shingle: int, r
     def run(batches):
         for batch in batches:
             at = 0
-            for _, texts in text_batches([batch], 4 << 20, 2):
+            for _, texts in text_batches([batch], column=2):
                 some = batch.slice(at, len(texts))
                 at += len(texts)
                 yield pa.RecordBatch.from_arrays([some.column(0), some.column(1), pa.array([shingle_set(t, shingle).tobytes() for t in texts], pa.binary())], ["component", "node", "hashes"])
@@ -134,7 +134,7 @@ def shingle_sets(docs: DataFrame, members: DataFrame, text: str, shingle: int, r
     if members.count() <= BROADCAST_KEYS:
         members = F.broadcast(members)  # 24 bytes each; beyond, rows are dealt by their number, which no two share
     base = docs.select(F.col(row).alias("row"), F.col(text).alias("text"))
-    return base.join(members.select("row", "component", "node"), "row").select("component", "node", "text").mapInArrow(run, SETS)
+    return base.join(members.select("row", "component", "node"), "row").select("component", "node", "text").mapInArrow(lean(run), SETS)
 
 
 def _distance_to_hub(batches):
@@ -164,7 +164,7 @@ def thinned(sets: DataFrame, similarity: float) -> tuple[DataFrame, list[DataFra
         hubs = materialize(sets.join(F.broadcast(heavy.select("component", F.col("hub").alias("node"))), ["component", "node"]).select("component", F.col("node").alias("hub"), F.col("hashes").alias("hub_hashes")).dropDuplicates(["component"]), "similar-hubs")
         held = hubs.agg(F.sum(F.octet_length("hub_hashes"))).first()[0] or 0
         small = F.broadcast(hubs) if held <= 64 << 20 else hubs
-        scored = sets.join(small, "component").select("component", "node", "hashes", "hub", "hub_hashes").mapInArrow(_distance_to_hub, SETS + ", hub long, d double")
+        scored = sets.join(small, "component").select("component", "node", "hashes", "hub", "hub_hashes").mapInArrow(lean(_distance_to_hub), SETS + ", hub long, d double")
         scored = materialize(scored, "similar-scored")
         found.append(scored.where((F.col("d") <= reach + 1e-12) & (F.col("node") != F.col("hub"))).select(F.col("node").alias("a"), F.col("hub").alias("b")))
         edge = scored.where((F.col("d") > reach + 1e-12) & (F.col("d") <= 2 * reach + 1e-9)).groupBy("component").agg(F.min("d").alias("edge"))
@@ -213,7 +213,7 @@ def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0
         yield from settle()
 
     meet = sets.repartition(partitions(spark) * 4, "component").sortWithinPartitions("component")
-    edges = meet.mapInArrow(verify, "a long, b long")
+    edges = meet.mapInArrow(lean(verify), "a long, b long")
     for one in near:
         edges = edges.unionByName(one)
     reach = connected_components(edges)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U64, WordHashes, materialize, mix, partitions, ranges, small_batches, text_batches, window_hashes
+from .common import U64, WordHashes, lean, materialize, mix, partitions, ranges, small_batches, text_batches, window_hashes
 
 FIRST_BITS, SECOND_BITS = 10, 8
 #: Bytes of spans up to which they are broadcast to the documents; beyond, they are joined by shuffle.
@@ -58,14 +58,14 @@ def prefix_counts(docs: DataFrame, size: int) -> np.ndarray:
 
     def count(batches):
         hashes, total = WordHashes(), np.zeros(1 << FIRST_BITS + SECOND_BITS, np.int64)
-        for _, texts in text_batches(batches, 4 << 20):
+        for _, texts in text_batches(batches):
             w = Words(hashes, texts, size)
             total += np.bincount(codes(w.h)[0][w.at], minlength=len(total))
         code = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(code), pa.array(total[code])], ["code", "n"])
 
     out = np.zeros(1 << FIRST_BITS + SECOND_BITS, np.int64)
-    for r in docs.mapInArrow(count, "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).collect():
+    for r in docs.mapInArrow(lean(count), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).collect():
         out[r["code"]] = r["n"]
     return out
 
@@ -134,7 +134,7 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
     def suffixes(batches):
         hashes = WordHashes()
         first, ways = plan.value
-        for ids, texts in text_batches(batches, 6 << 20):
+        for ids, texts in text_batches(batches):
             w = Words(hashes, texts, size)
             if not len(w.at):
                 continue
@@ -193,9 +193,9 @@ def repeated_positions(docs: DataFrame, size: int, target: int) -> DataFrame:
             marks.append(_repeats(held))
         yield from _bundled(marks)
 
-    routed = docs.mapInArrow(suffixes, "part int, hashes binary, docs binary, per binary, positions binary")
+    routed = docs.mapInArrow(lean(suffixes), "part int, hashes binary, docs binary, per binary, positions binary")
     spread = max(min(groups, 100_000), 1)
-    return routed.repartition(max(spread, partitions(spark)), "part").sortWithinPartitions("part").mapInArrow(subtrees, MARKS)
+    return routed.repartition(max(spread, partitions(spark)), "part").sortWithinPartitions("part").mapInArrow(lean(subtrees), MARKS)
 
 
 #: Marks that a task holds, over several groups, before they leave it in bundles.
@@ -254,7 +254,7 @@ def repeated_spans(marks: DataFrame, size: int) -> DataFrame:
                     out.append(np.stack([start[a:b], stop[a:b]], 1).astype("<u4").tobytes())
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.binary())], ["doc_id", "spans"])
 
-    return marks.groupBy("bundle").agg(F.collect_list(F.struct("docs", "positions")).alias("rows")).mapInArrow(join, "doc_id long, spans binary")
+    return marks.groupBy("bundle").agg(F.collect_list(F.struct("docs", "positions")).alias("rows")).mapInArrow(lean(join), "doc_id long, spans binary")
 
 
 def substring_dedup(docs: DataFrame, text: str = "text", size: int = 13, target: int = 1_500_000, with_text: bool = False) -> DataFrame:
@@ -296,4 +296,4 @@ def substring_dedup(docs: DataFrame, text: str = "text", size: int = 13, target:
             yield pa.RecordBatch.from_arrays(columns + [pa.array(kept, pa.string())] * with_text, [x.split()[0] for x in ("doc_id x", "n_words x", "n_removed x", "kept_sha256 x", "spans x") + ("kept x",) * with_text])
 
     marked = base.join(spans.withColumnRenamed("doc_id", "span_id"), F.coalesce("doc_id", F.lit(NO_ID)) == F.col("span_id"), "left")
-    return marked.select("doc_id", "spans", "text").mapInArrow(remove, schema)
+    return marked.select("doc_id", "spans", "text").mapInArrow(lean(remove), schema)

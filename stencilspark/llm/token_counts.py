@@ -6,7 +6,9 @@ once; so a word's piece count is found in one pass, without building pieces.  A
 piece may start with the space, later ones never do, as words hold none.
 
 Many words advance together, a byte at a time, in flat arrays.  Counts of words seen before are kept in a table of
-bounded size.  Defined cases: null and empty texts have no words and count 0; long words are words like any other.
+bounded size; a very long word is walked alone.  Defined cases: null and empty texts have no words and count 0; long words
+are words like any other; doc_ids may repeat or be null; an empty table gives an empty result; only doc_id and the text column are
+read, so other columns may have any names.
 """
 
 from __future__ import annotations
@@ -19,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bpe import Vocabulary, vocabulary_content
-from .common import small_batches, text_batches
+from .common import lean, small_batches, text_batches
 
 
 class LongestMatch:
@@ -59,6 +61,7 @@ class LongestMatch:
         to = np.array([v for u in range(n) for v in child[u].values()], np.int64)
         order = np.argsort(keys)
         self.keys, self.to = keys[order], to[order]
+        self.child: dict[int, int] | None = None
         self.link, self.popped, self.rest = (np.array(x, np.int64) for x in (link, popped, rest))
 
     def step(self, node: np.ndarray, byte: np.ndarray) -> np.ndarray:
@@ -67,8 +70,33 @@ class LongestMatch:
         at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
         return np.where(self.keys[at] == key, self.to[at], -1)
 
-    def counts(self, words: list[bytes]) -> np.ndarray:
-        """Pieces of each word."""
+    def count_long(self, word: bytes) -> int:
+        """Pieces of one word, byte by byte: for words so long that stepping all words together would be too many small steps."""
+        if self.child is None:
+            self.child = dict(zip(self.keys.tolist(), self.to.tolist(), strict=True))
+            self.links = list(zip(self.link.tolist(), self.popped.tolist(), strict=True))
+        child, links = self.child, self.links
+        node = total = 0
+        for b in word:
+            while (new := child.get(node << 8 | b)) is None:
+                node, some = links[node]
+                total += some
+            node = new
+        return total + int(self.rest[node])
+
+    def counts(self, words: list[bytes], longest: int = 400) -> np.ndarray:
+        """Pieces of each word; words over `longest` bytes one by one."""
+        long = [k for k, w in enumerate(words) if len(w) > longest]
+        if not long:
+            return self.counts_together(words)
+        out = np.zeros(len(words), np.int64)
+        out[long] = [self.count_long(words[k]) for k in long]
+        short = [k for k, w in enumerate(words) if len(w) <= longest]
+        out[short] = self.counts_together([words[k] for k in short])
+        return out
+
+    def counts_together(self, words: list[bytes]) -> np.ndarray:
+        """As counts, a byte of all words at a time."""
         lengths = np.fromiter(map(len, words), np.int64, len(words))
         order = np.argsort(-lengths, kind="stable")  # words still running are always the first ones
         data = np.frombuffer(b"".join([words[k] for k in order]), np.uint8).astype(np.int64)
@@ -114,7 +142,7 @@ def token_counts(docs: DataFrame, text: str = "text", path: str | None = None, m
 
     def run(batches):
         known, counts = _Known(), np.empty(0, np.int64)
-        for ids, texts in text_batches(batches, 4 << 20):
+        for ids, texts in text_batches(batches):
             if known.held > most:
                 known, counts = _Known(), np.empty(0, np.int64)
             each = []
@@ -129,4 +157,4 @@ def token_counts(docs: DataFrame, text: str = "text", path: str | None = None, m
             edges = np.cumsum(np.r_[0, sizes])
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(sizes), pa.array(np.diff(sums[edges]))], ["doc_id", "n_words", "n_tokens"])
 
-    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(run, "doc_id long, n_words long, n_tokens long")
+    return docs.select("doc_id", F.col(text).alias("text")).mapInArrow(lean(run), "doc_id long, n_words long, n_tokens long")

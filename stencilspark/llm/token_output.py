@@ -10,7 +10,8 @@ each); symbols (width bytes each).  Shards are rows of a Parquet table, so that
 makes the writing safe against lost executors and any file system that Spark knows will do.
 
 Defined cases: null text is empty and is just the end id; equal doc_ids keep an arbitrary order among each other;
-null doc_ids come first; an empty table gives no shards.
+null doc_ids come first and stay null; a long text makes its shard longer; an empty table gives no shards; only doc_id and the text
+column are read, so other columns may have any names.
 """
 
 from __future__ import annotations
@@ -27,42 +28,60 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import ChunkTable, batches_of_strings, vocabulary_content
-from .common import partitions, ranges, shared_dir, small_batches
+from .bpe import ChunkTable, batches_of_columns, vocabulary_content
+from .common import lean, partitions, ranges, shared_dir, small_batches
 
 FIRST_RULE = 1 << 20  # symbols below are token ids
 EVERY = 1024
 MAGIC = b"RPG1"
-SHARD = "part int, shard int, start long, n_tokens long, n_docs int, first_id long, doc_ids binary, payload binary"
+SHARD = "part int, shard int, start long, n_tokens long, n_docs int, n_null int, doc_ids binary, payload binary"
+
+
+SLOT_BITS = 20
+_ODD = np.uint64(0x9E3779B97F4A7C15)
+
+
+def _slots(pair: np.ndarray) -> np.ndarray:
+    """A number below 2**SLOT_BITS for each pair."""
+    return (pair.view(np.uint64) * _ODD >> np.uint64(64 - SLOT_BITS)).astype(np.int32)
 
 
 def compress(ids: np.ndarray, rounds: int = 8, least: int = 12, most: int = 8192) -> tuple[np.ndarray, np.ndarray]:
-    """(symbols, rules): in each round the pairs that occur `least` times or more, the `most` frequent ones, are replaced."""
+    """(symbols, rules): in each round the pairs that occur `least` times or more, the `most` frequent ones, are replaced.
+
+    Pairs are found by a table of slots: only slots met `least` times are sorted, and of frequent pairs that share a slot the more
+    frequent one goes first, the other in a later round.
+    """
     sym = ids.astype(np.int64)
     rules = np.empty((0, 2), np.int64)
     for _ in range(rounds):
         if len(sym) < 2:
             break
         pair = sym[:-1] << 32 | sym[1:]
-        ordered = np.sort(pair)
-        cut = np.flatnonzero(np.r_[True, ordered[1:] != ordered[:-1]])
+        slot = _slots(pair)
+        ordered = np.sort(pair[np.bincount(slot, minlength=1 << SLOT_BITS)[slot] >= least])
+        cut = np.flatnonzero(np.r_[True, ordered[1:] != ordered[:-1]]) if len(ordered) else np.empty(0, np.int64)
         counts = np.diff(np.r_[cut, len(ordered)])
         often = np.flatnonzero(counts >= least)
         if not len(often):
             break
-        if len(often) > most:
-            often = np.sort(often[np.argsort(-counts[often], kind="stable")[:most]])
+        often = often[np.argsort(-counts[often], kind="stable")[:most]]
         chosen = ordered[cut[often]]
-        at = np.searchsorted(chosen, pair)
-        at[at == len(chosen)] = 0
-        where = np.flatnonzero(chosen[at] == pair)
+        table = np.full(1 << SLOT_BITS, -1, np.int32)
+        table[_slots(chosen)[::-1]] = np.arange(len(chosen) - 1, -1, -1, dtype=np.int32)
+        at = table[slot]
+        where = np.flatnonzero(at >= 0)
+        where = where[chosen[at[where]] == pair[where]]
         # of occurrences that overlap, every second one from the left
         new_run = np.r_[True, np.diff(where) != 1]
         where = where[(where - where[new_run][np.cumsum(new_run) - 1]) % 2 == 0]
-        used, name = np.unique(at[where], return_inverse=True)
+        is_used = np.zeros(len(chosen), bool)
+        is_used[at[where]] = True
+        used = np.flatnonzero(is_used)
+        name = np.cumsum(is_used) - 1
         base = FIRST_RULE + len(rules)
         rules = np.concatenate([rules, np.stack([chosen[used] >> 32, chosen[used] & 0xFFFFFFFF], 1)])
-        sym[where] = base + name
+        sym[where] = base + name[at[where]]
         keep = np.ones(len(sym), bool)
         keep[where + 1] = False
         before, sym = len(sym), sym[keep]
@@ -166,25 +185,15 @@ class LibraryEncoder:
         self.joins = not any(" " in x for x in self.added)
         self.table = ChunkTable(self.encode_chunks, self.added)
 
-    def encode_chunks(self, chunks: list[str], most: int = 1 << 16) -> tuple[np.ndarray, np.ndarray]:
+    def encode_chunks(self, chunks: list[str], most: int = 1 << 12) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all chunks, one after the other, and the number of ids of each.
 
         Neighbouring chunks that begin with a space and a visible character go to the library as one text: no pre-token
         crosses their starts, and ids stand for known numbers of bytes, so the text's ids are cut at the chunks' bytes.
         """
-        texts: list[str] = []
-        run: list[str] = []
-        held = 0
-        for c in chunks:
-            if self.joins and run and held < most and c[:1] == " " and len(c) > 1 and not c[1].isspace():
-                run.append(c)
-                held += len(c)
-            else:
-                if run:
-                    texts.append("".join(run))
-                run, held = [c], len(c)
-        if run:
-            texts.append("".join(run))
+        alone = [not self.joins or c[:1] != " " or len(c) == 1 or c[1].isspace() for c in chunks]
+        cut = np.flatnonzero(np.array(alone) | (np.arange(len(chunks)) % most == 0)).tolist()
+        texts = ["".join(chunks[a:b]) for a, b in zip(cut, [*cut[1:], len(chunks)], strict=True)]
         ids = [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
         flat = np.concatenate([np.empty(0, np.uint32), *ids])
         edges = np.cumsum(np.r_[0, self.byte_count[flat]])
@@ -215,14 +224,14 @@ def write_shards(docs: DataFrame, path: str, text: str = "text", vocabulary: str
         def row():
             counts = np.array([len(x) for x in held], np.int64)
             flat = np.concatenate(held)
-            known = np.array([i if i is not None else np.iinfo(np.int64).min for i in ids], "<i8")
+            known = np.array([0 if i is None else i for i in ids], "<i8")
             payload = pack(flat, np.cumsum(counts) - counts)
-            columns = [part, shard, start, len(flat), len(ids), int(known[0]), known.tobytes(), payload]
-            kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary()]
+            columns = [part, shard, start, len(flat), len(ids), sum(i is None for i in ids), known.tobytes(), payload]
+            kinds = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
             return pa.RecordBatch.from_arrays([pa.array([c], k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in SHARD.split(", ")])
 
         end = np.array([end_id], np.uint32)
-        for batch, texts in batches_of_strings(batches):
+        for batch, texts in batches_of_columns(batches):
             for i, x in zip(batch.column(0).to_pylist(), encoder.encode(texts), strict=True):
                 held.append(np.r_[x, end].astype(np.uint32))
                 ids.append(i)
@@ -235,7 +244,13 @@ def write_shards(docs: DataFrame, path: str, text: str = "text", vocabulary: str
             yield row()
 
     dealt = docs.select("doc_id", F.col(text).alias("text")).repartitionByRange(files or partitions(spark), "doc_id").sortWithinPartitions("doc_id")
-    dealt.mapInArrow(run, SHARD).write.option("compression", "zstd").parquet(path)
+    dealt.mapInArrow(lean(run), SHARD).write.option("compression", "zstd").parquet(path)
+
+
+def _ids(known: bytes, n_null: int) -> pa.Array:
+    """doc_ids of a shard; null ones come first in the order of doc_ids."""
+    doc = np.frombuffer(known, "<i8")
+    return pa.array(doc, mask=np.arange(len(doc)) < n_null)
 
 
 def read_shards(spark, path: str) -> DataFrame:
@@ -243,6 +258,7 @@ def read_shards(spark, path: str) -> DataFrame:
 
     start needs the ids of all parts before: one row a part goes to the driver (their number is that of the files written).
     """
+    small_batches(spark)
     shards = spark.read.parquet(path)
     totals = sorted((r["part"], r["n"]) for r in shards.groupBy("part").agg(F.sum("n_tokens").alias("n")).collect())
     before, so_far = {}, 0
@@ -252,31 +268,28 @@ def read_shards(spark, path: str) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for part, start, known, payload in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+            for part, start, n_null, known, payload in zip(*(batch.column(k).to_pylist() for k in range(5)), strict=True):
                 s = Shard(payload)
-                ids = s.decode()
-                raw = memoryview(ids.astype("<u4").tobytes())
+                raw = memoryview(s.decode().astype("<u4", copy=False)).cast("B")
                 edges = np.r_[s.before, s.n_ids].astype(np.int64)
                 crc = [zlib.crc32(raw[4 * a : 4 * b]) for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)]
-                doc = np.frombuffer(known, "<i8")
-                doc = pa.array(doc, mask=doc == np.iinfo(np.int64).min)
-                yield pa.RecordBatch.from_arrays([doc, pa.array(edges[:-1] + (start + before[part])), pa.array(np.diff(edges)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
+                yield pa.RecordBatch.from_arrays([_ids(known, n_null), pa.array(edges[:-1] + (start + before[part])), pa.array(np.diff(edges)), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "4")
-    return shards.select("part", "start", "doc_ids", "payload").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return shards.select("part", "start", "n_null", "doc_ids", "payload").mapInArrow(lean(run), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def read_ids(spark, path: str) -> DataFrame:
     """doc_id, ids (array of int) of every document in the shards."""
+    small_batches(spark)
 
     def run(batches):
         for batch in batches:
-            for known, payload in zip(*(batch.column(k).to_pylist() for k in range(2)), strict=True):
+            for n_null, known, payload in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 s = Shard(payload)
                 edges = np.r_[s.before, s.n_ids].astype(np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(known, "<i8")), pa.ListArray.from_arrays(pa.array(edges), pa.array(s.decode().astype(np.int32)))], ["doc_id", "ids"])
+                yield pa.RecordBatch.from_arrays([_ids(known, n_null), pa.ListArray.from_arrays(pa.array(edges), pa.array(s.decode().astype(np.int32)))], ["doc_id", "ids"])
 
-    return spark.read.parquet(path).select("doc_ids", "payload").mapInArrow(run, "doc_id long, ids array<int>")
+    return spark.read.parquet(path).select("n_null", "doc_ids", "payload").mapInArrow(lean(run), "doc_id long, ids array<int>")
 
 
 def token_output(docs: DataFrame, text: str = "text", path: str | None = None, **options) -> DataFrame:

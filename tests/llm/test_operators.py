@@ -13,7 +13,7 @@ import xxhash
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from stencilspark.llm import bpe, components, decontamination, exact_dedup, html_extraction, language, quality, queries, simhash, similar, substring_dedup, token_counts, token_output
+from stencilspark.llm import bpe, common, components, decontamination, exact_dedup, html_extraction, language, quality, queries, simhash, similar, substring_dedup, token_counts, token_output
 from stencilspark.llm.common import read
 
 LONG = " ".join(f"w{k % 977}" for k in range(30_000))
@@ -366,6 +366,51 @@ def test_token_output(spark, empty, real):
     assert token_output.token_output(empty).count() == 0
 
 
+def test_bpe_very_long_words():
+    """A word of a megabyte goes through the queue, and queue and rounds agree."""
+    rng = random.Random(2)
+    encoder, tok = bpe.Encoder(bpe.vocabulary_content()), library()
+    word = "".join(rng.choices("etaoinshrdlu", k=1_000_000))
+    assert encoder.encode([f"a {word} b"])[0].tolist() == tok.encode(f"a {word} b", add_special_tokens=False).ids
+    for text in ("".join(rng.choices("etaoin", k=700)), "a" * 501, "".join(rng.choices("日本語中文字", k=900))):
+        pieces = [x.encode() for x in encoder.pattern.findall(text)]
+        a, b = encoder.vocabulary.merge_words(pieces, 10), encoder.vocabulary.merge_rounds(pieces)
+        assert a[0].tolist() == b[0].tolist() and a[1].tolist() == b[1].tolist()
+
+
+def test_token_output_odd_rows(spark, edge):
+    """Null, smallest and repeated ids, repeated rows, clashing column names; ids read back."""
+    tok = library()
+    rows = [(None, "no id"), (None, None), (-(2**63), "smallest id"), (5, "five"), (5, "five"), (5, "five again")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS part", "2 AS shard", "'x' AS payload", "3 AS start")
+    path = f"{common.shared_dir(spark)}/odd-shards"
+    got = token_output.token_output(df, path=path, shard_tokens=8).collect()
+    ids = {t: [*tok.encode(t or "", add_special_tokens=False).ids, 0] for _, t in rows}
+    assert sorted((str(r.doc_id), r.n_tokens, r.ids_crc32) for r in got) == sorted((str(d), len(ids[t]), zlib.crc32(np.array(ids[t], "<u4").tobytes())) for d, t in rows)
+    spans = sorted((r.start, r.n_tokens) for r in got)
+    assert all(a + n == b for (a, n), (b, _) in zip(spans, spans[1:], strict=False)) and spans[0][0] == 0
+    assert sorted((str(r.doc_id), r.ids) for r in token_output.read_ids(spark, path).collect()) == sorted((str(d), ids[t]) for d, t in rows)
+    assert token_output.token_output(edge).count() == len(edge_rows())
+
+
+def test_token_counts_of_long_words():
+    vocabulary = bpe.Vocabulary(bpe.vocabulary_content())
+    automaton = token_counts.LongestMatch([p for k, p in enumerate(vocabulary.bytes_of) if k not in set(vocabulary.added.values())])
+    rng = random.Random(3)
+    words = [" ".join(["", "".join(rng.choices("etaoinshrdlu日é", k=n))]).encode() for n in (1, 30, 399, 401, 3000)]
+    assert automaton.counts(words).tolist() == automaton.counts_together(words).tolist()
+    assert automaton.count_long(b"x" * 1_000_000) > 0
+
+
+def test_language_of_a_large_alphabet():
+    """Texts of 4,000 letters out of 20,000 are bundled in blocks; blocks give what one table gives."""
+    rng = np.random.default_rng(4)
+    texts = ["".join(map(chr, rng.integers(0x4E00, 0x4E00 + 20_000, 4000))) for _ in range(8)]
+    whole, letters = language.Profiles(2, 128).bundle(texts)
+    one = np.concatenate([language.Profiles(2, 128).bundle([t])[0] for t in texts])
+    assert letters.all() and np.allclose(whole, one, atol=1e-3)
+
+
 def test_grammar_round_trip():
     rng = np.random.default_rng(2)
     for ids in ([], [1], [3] * 200, [1, 2] * 99, [0, 50256] * 5, rng.integers(0, 6, 20_000), np.tile(rng.integers(0, 50_000, 70), 300)):
