@@ -1,12 +1,16 @@
 """Main-text extraction by minimum-cut labelling.
 
-A page's tags are read once into text blocks.  A classifier of tag, class and text signs gives each block a cost
-for either label; these become the capacities to the source (content) and the sink (boilerplate).  Edges between blocks
+A page's tags are read once into text blocks.  A classifier of tag, class and text signs gives each block the log-odds of content against
+boilerplate; these become the capacities to the source (content) and the sink (boilerplate).  Edges between blocks
 next to each other, and between blocks of the same parent element, make it cost something to label neighbours
-differently.  The maximum flow's residual graph separates content from boilerplate.
+differently; they are of the size of the text's log-odds, so that a short or linked line of an article stays with it and a lone line
+among links goes with them.  Between two regions (elements that say article, menu, advert and the like) edges are weak, as signs of
+regions are stronger than closeness.  The maximum flow's residual graph separates content from boilerplate.
 
 Defined cases: null html is empty and gives an empty text; broken and cut-off markup is read as far as it goes (a tag that
-never ends is dropped); repeated page_ids are pages like any other; an empty table gives an empty result.
+never ends is dropped); repeated page_ids are pages like any other, as are null ones; long pages count whole, in time that grows with their
+length; blocks between which the cut is tied are boilerplate; an empty table gives an empty result; only page_id, url and the html
+are read, so other columns may have any names.
 """
 
 from __future__ import annotations
@@ -38,27 +42,29 @@ BAD_WORDS = frozenset("ad ads adv advert adverts advertisement advertising banne
 GOOD_WORDS = frozenset("article articles content main story post entry body text page".split())
 _CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul li".split())
 _SAME = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
-HARD = 60.0
+#: Log-odds of regions: hidden or not text, marked as boilerplate, marked as article, outside the article that a page marks.
+HARD, MARKED, ARTICLE, OUTSIDE = 60.0, 9.0, 1.6, -5.0
 
 
 class Element:
-    __slots__ = ("cost", "depth", "name", "parent", "raw")
+    __slots__ = ("cost", "depth", "name", "parent", "raw", "region")
 
     def __init__(self, name: str, parent: Element | None, cost: float, raw: bool):
         self.name, self.parent, self.cost, self.raw = name, parent, cost, raw
         self.depth = parent.depth + 1 if parent else 0
+        self.region = parent.region if parent and cost == parent.cost else self
 
 
 def element_cost(name: str, signs: str, within: float) -> float:
-    """Evidence for content (above 0) or boilerplate that an element passes on to what it holds.
+    """Log-odds of content that an element passes on to what it holds.
 
     The innermost article or main element starts anew; anything that says boilerplate inside it counts again.
     """
     out = within
     if name in BOILERPLATE:
-        out = -HARD if name != "header" or within <= 0 else min(within, 6.0)
+        out = min(within, -MARKED) if name != "header" or within <= 0 else within
     elif name in CONTENT:
-        out = 12.0 if within > -HARD else within
+        out = ARTICLE if within > -MARKED else within
     if signs:
         words: set[str] = set()
         hidden = False
@@ -67,10 +73,12 @@ def element_cost(name: str, signs: str, within: float) -> float:
             hidden |= key == "hidden" or (key == "aria-hidden" and value == "true") or (key == "style" and "display:none" in value.replace(" ", ""))
             if key in ("class", "id", "role"):
                 words.update(_WORDS.findall(value))
-        if hidden or words & BAD_WORDS and name not in ("body", "html", "article", "main"):
+        if hidden:
             out = -HARD
-        elif words & GOOD_WORDS and out > -HARD:
-            out += 3.0
+        elif words & BAD_WORDS and name not in ("body", "html", "article", "main"):
+            out = min(out, -MARKED)
+        elif words & GOOD_WORDS and -MARKED < out < ARTICLE:
+            out = min(ARTICLE, out + 0.8)
     return out
 
 
@@ -98,8 +106,23 @@ class Blocks:
     def _read(self, page: str) -> None:
         root = Element("", None, 0.0, False)
         stack, links, verbatim = [root], 0, ""
+        at: dict[str, list[int]] = {}  # places of open elements in the stack, by name
+        solid = [0]  # places of those that are not inline
         block = root
         pos, size = 0, len(page)
+
+        def close(k: int) -> None:
+            nonlocal links
+            while len(stack) > k:
+                e = stack.pop()
+                at[e.name].pop()
+                if solid[-1] == len(stack):
+                    solid.pop()
+                links -= e.name == "a"
+
+        def last(names) -> int:
+            return max((at[x][-1] for x in names if at.get(x)), default=0)
+
         while pos < size:
             if verbatim:
                 end = re.compile(rf"</{verbatim}(?=[\s/>]|\Z)", re.I).search(page, pos)
@@ -123,62 +146,55 @@ class Blocks:
             if not inline:
                 self._flush(block)
             if m.group(1):
-                if name == "p" and not any(e.name == "p" for e in stack):
+                k = last((name,))
+                if name == "p" and not k:
                     continue
-                for k in range(len(stack) - 1, 0, -1):
-                    if stack[k].name == name:
-                        if any(not e.name or e.name not in INLINE for e in stack[k + 1 :]) and inline:
-                            break  # an inline end tag doesn't close blocks
-                        for e in stack[k:]:
-                            links -= e.name == "a"
-                        del stack[k:]
-                        break
+                if k and not (inline and solid[-1] > k):  # an inline end tag doesn't close blocks
+                    close(k)
             elif name not in VOID:
-                if name in _CLOSES_P:
-                    for k in range(len(stack) - 1, 0, -1):
-                        if stack[k].name == "p":
-                            for e in stack[k:]:
-                                links -= e.name == "a"
-                            del stack[k:]
-                            break
-                        if stack[k].name not in INLINE:
-                            break
+                if name in _CLOSES_P and stack[solid[-1]].name == "p":
+                    close(solid[-1])
                 if name in _SAME:
-                    for k in range(len(stack) - 1, 0, -1):
-                        if stack[k].name in _SAME[name]:
-                            for e in stack[k:]:
-                                links -= e.name == "a"
-                            del stack[k:]
-                            break
-                        if stack[k].name in ("ul", "ol", "table", "dl", "div", "select"):
-                            break
+                    k = last(_SAME[name])
+                    if k > last(("ul", "ol", "table", "dl", "div", "select")):
+                        close(k)
                 if not m.group(3).endswith("/") or name not in ("svg", "math"):
                     up = stack[-1]
                     e = Element(name, up, element_cost(name, m.group(3), up.cost), up.raw or name in RAW)
                     self.has_article |= name in CONTENT
                     if name == "body":
                         e.raw = False
+                    if not inline:
+                        solid.append(len(stack))
+                    at.setdefault(name, []).append(len(stack))
                     stack.append(e)
                     links += name == "a"
                     if name in VERBATIM:
                         verbatim = name
             if not inline:
-                block = next((e for e in reversed(stack) if e.name not in INLINE), root)
+                block = stack[solid[-1]]
         self._flush(block)
 
 
+def text_odds(text: str, name: str, linked: int, link_weight: float) -> float:
+    """Log-odds of a block by its text alone: long, unlinked, punctuated text and headings are more likely content."""
+    words = text.count(" ") + 1
+    out = min(2.5, 0.9 * math.log1p(words) - 2.4)
+    out -= link_weight * linked / max(1, len(text))
+    return out + 1.0 * (name[:1] == "h" and name[1:].isdigit()) + 0.7 * (text[-1] in ".!?…\"”")
+
+
 def costs(b: Blocks) -> tuple[list[float], list[float]]:
     """(capacity from the source, capacity to the sink) of each block: what it costs to call it boilerplate, or content."""
     source, sink = [], []
     for text, e, linked in zip(b.text, b.element, b.linked, strict=True):
-        words = text.count(" ") + 1
         own = e.cost
-        if own > -HARD and b.has_article and own <= 0:
-            own = -14.0  # outside the article of a page that marks one
-        if own > -HARD:
-            own += min(2.0, math.log1p(words) / 2) - 0.3
-            own -= 4.0 * (linked / max(1, len(text))) * (words < 40)
-            own += 1.0 * (e.name[:1] == "h" and e.name[1:].isdigit()) + 0.7 * (text[-1] in ".!?…\"”")
+        if own > -MARKED:
+            if b.has_article and own < ARTICLE:
+                own = OUTSIDE  # what a page has outside the article that it marks
+                own += min(0.0, text_odds(text, e.name, linked, 4.0))
+            else:
+                own += text_odds(text, e.name, linked, 1.5 if b.has_article else 4.0) + (0.0 if b.has_article else 2.0)
         source.append(max(own, 0.0))
         sink.append(max(-own, 0.0))
     return source, sink
@@ -250,22 +266,32 @@ class Flow:
                         self.cap[e ^ 1] += pushed
 
 
-def labels(b: Blocks, near: float = 0.5, same_parent: float = 0.8) -> list[bool]:
-    """True for content.  near: capacity between blocks in a row; same_parent: between blocks in a row under one parent."""
+def labels(b: Blocks, near: float = 1.2, same_parent: float = 1.0, across: float = 0.05) -> list[bool]:
+    """True for content.
+
+    near: capacity between blocks in a row, the less the more levels the tree has between them; same_parent: between blocks in a row
+    under one parent; across: share of it that is left between two regions.
+    """
     source, sink = costs(b)
     flow = Flow(source, sink)
     last: dict[int, int] = {}
     for k, e in enumerate(b.element):
         if k:
-            hops = abs(e.depth - b.element[k - 1].depth)
-            flow.join(k - 1, k, near / (1 + hops))
+            before = b.element[k - 1]
+            flow.join(k - 1, k, near / (1 + abs(e.depth - before.depth)) * (1.0 if e.region is before.region else across))
         parent = id(e.parent)
         if parent in last:
-            flow.join(last[parent], k, same_parent)
+            flow.join(last[parent], k, same_parent * (1.0 if e.region is b.element[last[parent]].region else across))
         last[parent] = k
     return flow.run()
 
 
+def decided_by_cut(b: Blocks) -> int:
+    """Blocks whose label differs from what their own log-odds say."""
+    source, sink = costs(b)
+    return sum((a > z) != keep for a, z, keep in zip(source, sink, labels(b), strict=True))
+
+
 def main_text(page: str) -> str:
     b = Blocks(page)
     return " ".join(t for t, keep in zip(b.text, labels(b), strict=True) if keep)

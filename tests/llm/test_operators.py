@@ -514,6 +514,28 @@ def test_html(spark, empty):
     assert html_extraction.extract(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def test_the_cut_decides_weak_blocks(spark):
+    """Linked or one-word lines of an article stay with it, a long line among links goes with them; their own log-odds say otherwise."""
+    article = "<article><p>A first paragraph of the article, with words enough.</p><p><a href='/a'>Linked</a></p><p>A second paragraph of the article, with words enough.</p><p>Mnemonics</p></article>"
+    b = html_extraction.Blocks(f"<nav><a href='/x'>x</a></nav>{article}<footer>end</footer>")
+    source, sink = html_extraction.costs(b)
+    assert [a > z for a, z in zip(source, sink, strict=True)] == [False, True, False, True, False, False]
+    assert html_extraction.labels(b) == [False, True, True, True, True, False] and html_extraction.decided_by_cut(b) == 2
+    assert html_extraction.labels(b, 0, 0) == [a > z for a, z in zip(source, sink, strict=True)]  # without edges the signs decide
+    links = "".join(f"<li><a href='/{k}'>go to {k}</a></li>" for k in range(6))
+    b = html_extraction.Blocks(f"<div><ul>{links}<li>a line of some words among links</li>{links}</ul></div>")
+    source, sink = html_extraction.costs(b)
+    assert source[6] > sink[6] and not any(html_extraction.labels(b))
+
+
+def test_html_odd_rows(spark):
+    """Clashing column names, null ids; nested and stray markup in time that grows with its length."""
+    rows = [(None, "u", "<article><p>one two three.</p></article>"), (1, None, "<div>" * 50_000 + "</b>" * 50_000 + "deep"), (1, "u", "<b>" * 30_000 + "<p>x" * 30_000)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").selectExpr("*", "1 AS text", "2 AS n_chars", "3 AS n_blocks")
+    got = {(r.page_id, r.url): r.text for r in html_extraction.extract(df).collect()}
+    assert got[None, "u"] == "one two three." and got[1, None] == "deep" and len(got) == 3
+
+
 def test_html_pages(spark, sf):
     import re
     from html import unescape
