@@ -15,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
+from itertools import repeat
 
 import numpy as np
 from stencilspark import _tokenizer_assets
@@ -171,7 +172,9 @@ class Vocabulary:
 
 
 class ChunkTable:
-    """Chunks already encoded.  encode_words(list[str]) gives (all ids, ids of each).
+    """Chunks already encoded.  encode_words(chunks, plain) gives (all ids, ids of each); plain ones are a space and something visible.
+
+    When the table has grown to `most` bytes it forgets what only one batch has held.
 
     A text is cut before each space, which is right if no white space follows one and no added token is in the text; other texts are
     cut with care.  Row 0 of the table stands for a cut that needs care.
@@ -186,11 +189,29 @@ class ChunkTable:
         self.after_space: dict[str, int] = {}  # chunks of a space and this
         self.other: dict[str, int] = {}  # all others: what texts begin with, and what was cut with care
         self.waiting: list[str] = []
+        self.plain: list[np.ndarray] = []
         self.next, self.held = 1, 0
         self.start = np.zeros(1, np.int64)
         self.count = np.zeros(1, np.int64)
+        self.met = np.zeros(1, np.int32)  # in how many batches
         self.flat = np.empty(0, np.uint32)
 
+    def forget(self) -> None:
+        """Keep the chunks that several batches have held, if they leave half of the room."""
+        good = np.flatnonzero(self.met > 1)
+        number = np.full(self.next, -1)
+        number[good] = np.arange(1, len(good) + 1)
+        start, count, flat = self.start[good], self.count[good], self.flat
+        known = [{w: n for w, k in d.items() if (n := int(number[k])) > 0} for d in (self.after_space, self.other)]
+        self.clear()
+        held = sum(map(len, known[0])) + sum(map(len, known[1])) + 150 * len(good) + 4 * int(count.sum())
+        if held <= self.most // 2:
+            self.after_space, self.other = known
+            self.next, self.held = len(good) + 1, held - 4 * int(count.sum())
+            self.start, self.count = np.r_[0, np.cumsum(count) - count], np.r_[0, count]
+            self.met = np.ones(self.next, np.int32)
+            self.flat = flat[ranges(start, count)]
+
     def careful(self, text: str) -> list[str]:
         """Chunks as cut before spaces, but added tokens stand alone and white space stays with what is before it."""
         out: list[str] = []
@@ -209,22 +230,43 @@ class ChunkTable:
 
     def rows(self, known: dict[str, int], words: list[str], lead: str) -> np.ndarray:
         """Rows of distinct words; unknown ones get the next rows and wait to be encoded."""
-        new = [w for w in words if w not in known]
-        if lead:
-            bad = [w for w in new if not w or w[0].isspace()]
-            if bad:
-                known.update(dict.fromkeys(bad, 0))
-                new = [w for w in new if w and not w[0].isspace()]
-        known.update(zip(new, range(self.next, self.next + len(new)), strict=True))
-        self.next += len(new)
-        self.waiting += [lead + w for w in new] if lead else new
-        self.held += sum(map(len, new)) + 150 * len(new)
-        return np.fromiter(map(known.__getitem__, words), np.int64, len(words))
+        out = np.fromiter(map(known.get, words, repeat(-1)), np.int64, len(words))
+        unknown = np.flatnonzero(out < 0)
+        if len(unknown):
+            new = [words[k] for k in unknown.tolist()]
+            if lead:
+                bad = np.array([not w or w[0].isspace() for w in new])
+                if bad.any():
+                    known.update(dict.fromkeys((words[k] for k in unknown[bad].tolist()), 0))
+                    out[unknown[bad]] = 0
+                    unknown = unknown[~bad]
+                    new = [words[k] for k in unknown.tolist()]
+            numbers = np.arange(self.next, self.next + len(new))
+            out[unknown] = numbers
+            known.update(zip(new, numbers.tolist(), strict=True))
+            self.next += len(new)
+            self.waiting += [lead + w for w in new] if lead else new
+            self.plain.append(np.full(len(new), bool(lead)))
+            self.held += sum(map(len, new)) + 150 * len(new)
+        return out
+
+    def careful_rows(self, text: str) -> np.ndarray:
+        """Rows of a text that is cut with care."""
+        chunks = self.careful(text)
+        spaced = [c[:1] == " " and len(c) > 1 and not c[1].isspace() for c in chunks]
+        out = np.zeros(len(chunks), np.int64)
+        for kind, known, lead in ((True, self.after_space, " "), (False, self.other, "")):
+            mine = [k for k, x in enumerate(spaced) if x == kind]
+            distinct = list(dict.fromkeys(chunks[k] for k in mine))
+            row = dict(zip(distinct, self.rows(known, [c[1:] for c in distinct] if lead else distinct, lead).tolist(), strict=True))
+            out[mine] = [row[chunks[k]] for k in mine]
+        return out
 
     def learn(self) -> None:
-        new, self.waiting = self.waiting, []
+        new, plain, self.waiting, self.plain = self.waiting, self.plain, [], []
         if new:
-            ids, counts = self.encode_words(new)
+            ids, counts = self.encode_words(new, np.concatenate(plain))
+            self.met = np.r_[self.met, np.zeros(len(new), np.int32)]
             begin = len(self.flat) + np.cumsum(counts) - counts
             self.start = np.r_[self.start, begin]
             self.count = np.r_[self.count, counts]
@@ -235,7 +277,7 @@ class ChunkTable:
         if not len(texts):
             return []
         if self.held + 4 * len(self.flat) > self.most:
-            self.clear()
+            self.forget()
         column = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.large_string())
         cut = pc.split_pattern(column, " ")
         edges = cut.offsets.to_numpy().astype(np.int64)
@@ -243,7 +285,7 @@ class ChunkTable:
         code, first = words.indices.to_numpy(), edges[:-1]
         beginning = np.zeros(len(code), bool)
         beginning[first] = True
-        listed = words.dictionary.to_pylist()
+        listed = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(words.dictionary)], pa.int32()), words.dictionary.cast(pa.string())), " ")[0].as_py().split(" ")  # no word has a space
         spaced = np.zeros(len(listed), bool)
         spaced[code[~beginning]] = True
         row = np.zeros(len(listed), np.int64)
@@ -259,10 +301,11 @@ class ChunkTable:
         if odd.any():
             each = np.split(rows, edges[1:-1])
             for k in np.flatnonzero(odd).tolist():
-                each[k] = np.array([self.rows(self.other, [c], "")[0] for c in self.careful(column[k].as_py())], np.int64)
+                each[k] = self.careful_rows(column[k].as_py())
             rows = np.concatenate(each)
             edges = np.cumsum([0, *map(len, each)])
         self.learn()
+        self.met[row[row > 0]] += 1
         counts = self.count[rows]
         ids = self.flat[ranges(self.start[rows], counts)]
         ends = np.cumsum(np.r_[0, counts])[edges].tolist()
@@ -277,11 +320,11 @@ class Encoder:
         self.pattern = regex.compile(pattern)
         self.table = ChunkTable(self.encode_chunks, self.vocabulary.added)
 
-    def encode_chunks(self, chunks: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    def encode_chunks(self, chunks: list[str], is_plain: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all chunks, one after the other, and the number of ids of each."""
         added = self.vocabulary.added
         # chunks that begin with a space and a visible character can be cut in one go: no pre-token crosses their starts
-        plain = [k for k, c in enumerate(chunks) if c[:1] == " " and c not in added and not c[1:2].isspace() and len(c) > 1]
+        plain = np.flatnonzero(is_plain).tolist()
         pieces = self.pattern.findall("".join([chunks[k] for k in plain]))
         edges = np.cumsum([0, *map(len, pieces)])
         ends = np.searchsorted(edges, np.cumsum([len(chunks[k]) for k in plain]))
@@ -338,9 +381,9 @@ def batches_of_strings(batches, most: int = TEXT_BYTES):
         yield batch, column.to_pylist()
 
 
-def batches_of_columns(batches, most: int = TEXT_BYTES):
-    """As batches_of_strings, with the texts as an Arrow array."""
-    for batch in batches:
+def batches_of_columns(batches, most: int = TEXT_BYTES, joined: int = 1):
+    """As batches_of_strings, with the texts as an Arrow array.  joined: rows of so many batches are taken together first."""
+    for batch in batches if joined == 1 else _together(batches, joined):
         texts = pc.fill_null(batch.column(batch.num_columns - 1).cast(pa.large_string()), "")
         ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
         begin = 0
@@ -350,6 +393,21 @@ def batches_of_columns(batches, most: int = TEXT_BYTES):
             begin = stop
 
 
+def _together(batches, joined: int):
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        held.append(batch)
+        if len(held) == joined:
+            yield pa.concat_batches(held)
+            held = []
+    if held:
+        yield pa.concat_batches(held)
+
+
+#: Bytes of text that are looked up in a chunk table at a time, and Arrow batches put together for it.
+LOOKED_UP, JOINED = 6 << 20, 3
+
+
 def bpe_encode(docs: DataFrame, text: str = "text", path: str | None = None) -> DataFrame:
     """doc_id, ids (array of int) for each row."""
     spark = docs.sparkSession
@@ -358,7 +416,7 @@ def bpe_encode(docs: DataFrame, text: str = "text", path: str | None = None) ->
 
     def run(batches):
         encoder = Encoder(content.value)
-        for batch, texts in batches_of_columns(batches):
+        for batch, texts in batches_of_columns(batches, LOOKED_UP, JOINED):
             ids = encoder.encode(texts)
             flat = np.concatenate(ids) if ids else np.empty(0, np.uint32)
             offsets = np.r_[0, np.cumsum([len(x) for x in ids])].astype(np.int32)
@@ -390,7 +448,7 @@ def bpe_round_trip(docs: DataFrame, text: str = "text", path: str | None = None)
 
     def run(batches):
         encoder = Encoder(content.value)
-        for batch, texts in batches_of_columns(batches):
+        for batch, texts in batches_of_columns(batches, LOOKED_UP, JOINED):
             ids = encoder.encode(texts)
             listed = [hashlib.sha256(x).hexdigest() for x in encoder.vocabulary.decimals(ids)]
             decoded = [hashlib.sha256(x.encode()).hexdigest() for x in encoder.vocabulary.decode_many(ids)]

@@ -28,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import ChunkTable, batches_of_columns, vocabulary_content
+from .bpe import JOINED, LOOKED_UP, ChunkTable, batches_of_columns, vocabulary_content
 from .common import lean, partitions, ranges, shared_dir, small_batches
 
 FIRST_RULE = 1 << 20  # symbols below are token ids
@@ -185,14 +185,13 @@ class LibraryEncoder:
         self.joins = not any(" " in x for x in self.added)
         self.table = ChunkTable(self.encode_chunks, self.added)
 
-    def encode_chunks(self, chunks: list[str], most: int = 1 << 12) -> tuple[np.ndarray, np.ndarray]:
+    def encode_chunks(self, chunks: list[str], plain: np.ndarray, most: int = 1 << 12) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all chunks, one after the other, and the number of ids of each.
 
         Neighbouring chunks that begin with a space and a visible character go to the library as one text: no pre-token
         crosses their starts, and ids stand for known numbers of bytes, so the text's ids are cut at the chunks' bytes.
         """
-        alone = [not self.joins or c[:1] != " " or len(c) == 1 or c[1].isspace() for c in chunks]
-        cut = np.flatnonzero(np.array(alone) | (np.arange(len(chunks)) % most == 0)).tolist()
+        cut = np.flatnonzero(~plain | (not self.joins) | (np.arange(len(chunks)) % most == 0)).tolist()
         texts = ["".join(chunks[a:b]) for a, b in zip(cut, [*cut[1:], len(chunks)], strict=True)]
         ids = [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
         flat = np.concatenate([np.empty(0, np.uint32), *ids])
@@ -222,7 +221,7 @@ def write_shards(docs: DataFrame, path: str, text: str = "text", vocabulary: str
         held, ids, tokens = [], [], 0
 
         def row():
-            counts = np.array([len(x) for x in held], np.int64)
+            counts = np.array([len(x) + 1 for x in held[::2]], np.int64)
             flat = np.concatenate(held)
             known = np.array([0 if i is None else i for i in ids], "<i8")
             payload = pack(flat, np.cumsum(counts) - counts)
@@ -231,11 +230,11 @@ def write_shards(docs: DataFrame, path: str, text: str = "text", vocabulary: str
             return pa.RecordBatch.from_arrays([pa.array([c], k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in SHARD.split(", ")])
 
         end = np.array([end_id], np.uint32)
-        for batch, texts in batches_of_columns(batches):
+        for batch, texts in batches_of_columns(batches, LOOKED_UP, JOINED):
             for i, x in zip(batch.column(0).to_pylist(), encoder.encode(texts), strict=True):
-                held.append(np.r_[x, end].astype(np.uint32))
+                held += (x, end)
                 ids.append(i)
-                tokens += len(held[-1])
+                tokens += len(x) + 1
                 if tokens >= shard_tokens:
                     yield row()
                     shard, start = shard + 1, start + tokens

@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import uuid
 import zlib
 from collections import defaultdict
 from itertools import combinations
@@ -383,7 +384,7 @@ def test_token_output_odd_rows(spark, edge):
     tok = library()
     rows = [(None, "no id"), (None, None), (-(2**63), "smallest id"), (5, "five"), (5, "five"), (5, "five again")]
     df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 AS part", "2 AS shard", "'x' AS payload", "3 AS start")
-    path = f"{common.shared_dir(spark)}/odd-shards"
+    path = f"{common.shared_dir(spark)}/odd-shards-{uuid.uuid4().hex}"
     got = token_output.token_output(df, path=path, shard_tokens=8).collect()
     ids = {t: [*tok.encode(t or "", add_special_tokens=False).ids, 0] for _, t in rows}
     assert sorted((str(r.doc_id), r.n_tokens, r.ids_crc32) for r in got) == sorted((str(d), len(ids[t]), zlib.crc32(np.array(ids[t], "<u4").tobytes())) for d, t in rows)
