@@ -33,7 +33,7 @@ from .simhash import links, packed_fingerprints, shingle_hashes
 #: Fingerprint of LANES * 64 bits in SEGMENTS of WIDTH; at similarity 0.8 a bit differs with 0.152, so 39 of 256 (deviation 5.7).
 LANES, SEGMENTS, WIDTH, DISTANCE = 4, 16, 16, 66
 #: Shingles of a component that may meet in one task; hubs that a heavier one is compared with at most.
-HEAVY, ROUNDS = 1 << 20, 8
+HEAVY, ROUNDS = 1 << 17, 8
 #: The one shingle of a text without words.
 _NOTHING = np.array([xxhash.xxh64_intdigest(b"", 42)], U64)
 
