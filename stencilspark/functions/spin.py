@@ -111,6 +111,33 @@ def direction(psi: np.ndarray, u: np.ndarray, mu: int, sign: int) -> np.ndarray:
     return np.matmul(rebuild_matrix(mu, sign), half)
 
 
+def _single(matrix: np.ndarray) -> tuple[list[int], np.ndarray]:
+    """(column, value) of the one entry in each row of a 2x2 matrix."""
+    at = [int(np.flatnonzero(r)[0]) for r in matrix]
+    return at, np.array([r[k] for r, k in zip(matrix, at, strict=True)])[:, None, None]
+
+
+_UP = {(mu, s): _single(-s * OFF[mu]) for mu in range(4) for s in (1, -1)}
+_DOWN = {(mu, s): _single(-s * OFF[mu].conj().T) for mu in range(4) for s in (1, -1)}
+
+
+def add_direction(out: np.ndarray, psi: np.ndarray, u: np.ndarray, mu: int, sign: int) -> None:
+    """Adds projector and link of one direction to out (4, 3, n), for psi (4, 3, n) and u (3, 3, n); sign -1 takes the adjoint link.
+
+    Sites lie along the last axis, so every step is one long vector operation; all but the link product are additions and phases.
+    """
+    at, phase = _UP[mu, sign]
+    half = psi[:2] + phase * psi[2:][at]
+    if sign < 0:
+        u = u.conj().swapaxes(0, 1)
+    turned = u[None, :, 0] * half[:, None, 0]
+    turned += u[None, :, 1] * half[:, None, 1]
+    turned += u[None, :, 2] * half[:, None, 2]
+    out[:2] += turned
+    at, phase = _DOWN[mu, sign]
+    out[2:] += phase * turned[at]
+
+
 def as_complex(values: np.ndarray, *shape: int) -> np.ndarray:
     return np.ascontiguousarray(values, np.float64).view(np.complex128).reshape(-1, *shape)
 

@@ -14,7 +14,9 @@ other parity (the same one for two hops).  doubled=True leaves out the factors o
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -169,29 +171,25 @@ def hop_sites(geometry: Geometry, target: np.ndarray, field, links) -> np.ndarra
     return out
 
 
-def _tagged(psi: DataFrame, links: DataFrame, spec: LatticeSpec, tile: tiling.Tile, radius: int) -> DataFrame:
-    """One stream of spinor and link rows with their tiles and times, in the order of the walk: one exchange, one sort."""
-    p = tiling.time_copies(tiling.assign(lattice.with_coordinates(psi, spec), spec, tile, radius), spec, radius)
-    u = tiling.time_copies(tiling.assign_links(lattice.with_coordinates(links, spec), spec, tile, radius), spec, radius)
-    rows = p.select("tile", "tt", F.lit(-1).alias("mu"), "site", F.col("psi").alias("v")).unionByName(u.select("tile", "tt", "mu", "site", F.col("u").alias("v")))
-    n = int(psi.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return rows.repartition(n, "tile").sortWithinPartitions("tile", "tt")
+def _deal(rows: DataFrame, groups: int) -> DataFrame:
+    """Groups dealt evenly over the partitions by their number, in the order of the walk: one exchange, one sort."""
+    n = min(groups, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return rows.repartitionById(n, F.pmod("tile", F.lit(n)).cast("int")).sortWithinPartitions("tile", "tt")
 
 
-def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, Slice]]:
-    """(tile, tt, slice) in order; a slice may come over several batches."""
-    held, now = [], None
+def _tagged(psi: DataFrame, links: DataFrame, spec: LatticeSpec, tile: tiling.Tile, radius: int, length: int) -> DataFrame:
+    """One stream of spinor and link rows with their groups (tiles and segments of time) and times."""
+    p = tiling.time_copies(tiling.assign(lattice.with_coordinates(psi, spec), spec, tile, radius), spec, radius, length)
+    u = tiling.time_copies(tiling.assign_links(lattice.with_coordinates(links, spec), spec, tile, radius), spec, radius, length)
+    tiles = math.prod(tiling.counts(spec, tile))
+    group = (F.col("tile") + tiles * F.col("segment")).alias("tile")
+    rows = p.select(group, "tt", F.lit(-1).alias("mu"), "site", F.col("psi").alias("v")).unionByName(u.select(group, "tt", "mu", "site", F.col("u").alias("v")))
+    return _deal(rows, tiles * tiling.segments(spec.nt, length))
 
-    def build():
-        mu, site, lengths = (np.concatenate(x) for x in list(zip(*held, strict=True))[:3])
-        values = np.concatenate([h[3] for h in held])
-        start = np.cumsum(lengths) - lengths
-        spinor = mu < 0
-        take = lambda rows, width: values[start[rows][:, None] + np.arange(width)]
-        link = np.flatnonzero(~spinor)
-        width = int(lengths[link[0]]) if len(link) else 18
-        return Slice().fill(site[spinor], spin.as_complex(take(np.flatnonzero(spinor), 24), 4, 3), 4 * site[link] + mu[link], links_of(take(link, width), width))
 
+def _rows_by_slice(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, tuple]]:
+    """(group, tt, (mu, site, lengths, values)) in order; a slice may come over several batches."""
+    held, now = [], None
     for b in batches:
         if not b.num_rows:
             continue
@@ -202,58 +200,162 @@ def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, Slice
         for a, z in zip(cut, np.r_[cut[1:], len(tile)], strict=True):
             key = (int(tile[a]), int(tt[a]))
             if now is not None and key != now:
-                yield *now, build()
+                yield *now, tuple(map(np.concatenate, zip(*held, strict=True)))
                 held = []
             now = key
             held.append((mu[a:z], site[a:z], lengths[a:z], values[edges[a] : edges[z]]))
     if now is not None:
-        yield *now, build()
+        yield *now, tuple(map(np.concatenate, zip(*held, strict=True)))
 
 
-def default_tile(spec: LatticeSpec, hops: int, budget_bytes: int | None) -> tiling.Tile:
-    """Whole planes if the slices fit the budget, else equal sides from the capacity rule; at least two."""
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, Slice]]:
+    """As _rows_by_slice, with sorted sites and links."""
+    for which, tt, (mu, site, lengths, values) in _rows_by_slice(batches):
+        start = np.cumsum(lengths) - lengths
+        take = lambda rows, width: values[start[rows][:, None] + np.arange(width)]  # noqa: B023, E731
+        link, spinor = np.flatnonzero(mu >= 0), np.flatnonzero(mu < 0)
+        width = int(lengths[link[0]]) if len(link) else 18
+        yield which, tt, Slice().fill(site[spinor], spin.as_complex(take(spinor, 24), 4, 3), 4 * site[link] + mu[link], links_of(take(link, width), width))
+
+
+class Box:
+    """A tile with its halo as a dense box: places of sites and of their neighbours, worked out once for all slices.
+
+    A direction that the halo covers as a whole is held as a whole, with its wrap.
+    """
+
+    def __init__(self, spec: LatticeSpec, tile: tiling.Tile, which: int, radius: int):
+        self.spec = spec
+        n = tiling.counts(spec, tile)
+        at = (which % n[0], which // n[0] % n[1], which // (n[0] * n[1]) % n[2])
+        self.origin, self.shape, inside = [], [], []
+        for k in range(3):
+            extent, start = spec.extents[k], at[k] * tile[k]
+            length = min(tile[k], extent - start)
+            whole = length + 2 * radius >= extent
+            self.origin.append(0 if whole else start - radius)
+            self.shape.append(extent if whole else length + 2 * radius)
+            c = (self.origin[k] + np.arange(self.shape[k])) % extent
+            inside.append((c >= start) & (c < start + length))
+        sx, sy, sz = self.shape
+        self.size = sx * sy * sz
+        box = np.arange(self.size)
+        place = (box % sx, box // sx % sy, box // (sx * sy))
+        coordinate = [(self.origin[k] + place[k]) % spec.extents[k] for k in range(3)]
+        self.base = coordinate[0] + spec.nx * (coordinate[1] + spec.ny * coordinate[2])  # the site's number in slice 0
+        self.plane = spec.nx * spec.ny * spec.nz
+        parity = sum(coordinate) % 2
+        core = inside[0][place[0]] & inside[1][place[1]] & inside[2][place[2]]
+        strides = (1, sx, sx * sy)
+        self.near = {}
+        for k in range(3):
+            for sign in (1, -1):
+                self.near[k, sign] = box + ((place[k] + sign) % self.shape[k] - place[k]) * strides[k]
+        self.core = [np.flatnonzero(core & (parity == q)) for q in (0, 1)]
+        around = [self.near[k, s][self.core[1 - q]] for q in (0, 1) for k in spec.directions if k < 3 for s in (1, -1)]
+        half = len(around) // 2
+        #: Sites of each spatial parity whose values the core's next hop needs.
+        self.grown = [np.unique(np.concatenate([self.core[q], *around[q * half : (q + 1) * half]])) for q in (0, 1)]
+
+    def places(self, site: np.ndarray) -> np.ndarray:
+        spec = self.spec
+        x, y, z = ((c - o) % n for c, o, n in zip((site % spec.nx, site // spec.nx % spec.ny, site // (spec.nx * spec.ny) % spec.nz), self.origin, spec.extents, strict=False))
+        return x + self.shape[0] * (y + self.shape[1] * z)
+
+    def fill(self, mu: np.ndarray, site: np.ndarray, lengths: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(psi (4, 3, size), u (4, 3, 3, size)) of a slice's rows."""
+        psi, u = np.zeros((4, 3, self.size), complex), np.zeros((4, 3, 3, self.size), complex)
+        place, start = self.places(site), np.cumsum(lengths) - lengths
+        rows = np.flatnonzero(mu < 0)
+        if len(rows):
+            psi[:, :, place[rows]] = values[start[rows][:, None] + np.arange(24)].view(complex).T.reshape(4, 3, -1)
+        for m in range(4):
+            rows = np.flatnonzero(mu == m)
+            if len(rows):
+                width = int(lengths[rows[0]])
+                v = values[start[rows][:, None] + np.arange(width)].view(complex).T.reshape(width // 6, 3, -1)
+                u[m, : width // 6, :, place[rows]] = v.transpose(2, 0, 1)
+                if width == 12:
+                    (a0, a1, a2), (b0, b1, b2) = v
+                    u[m, 2, :, place[rows]] = np.stack([a1 * b2 - a2 * b1, a2 * b0 - a0 * b2, a0 * b1 - a1 * b0], 1).conj()
+        return psi, u
+
+    def hop(self, target: np.ndarray, behind, here, ahead) -> np.ndarray:
+        """2 D psi (4, 3, target) from the (psi, u) of three slices."""
+        out = np.zeros((4, 3, len(target)), complex)
+        for k in self.spec.directions:
+            if k < 3:
+                forward, back = self.near[k, 1][target], self.near[k, -1][target]
+                spin.add_direction(out, here[0][:, :, forward], here[1][k][:, :, target], k, 1)
+                spin.add_direction(out, here[0][:, :, back], here[1][k][:, :, back], k, -1)
+            else:
+                spin.add_direction(out, ahead[0][:, :, target], here[1][3][:, :, target], 3, 1)
+                spin.add_direction(out, behind[0][:, :, target], behind[1][3][:, :, target], 3, -1)
+        return out
+
+    def batch(self, target: np.ndarray, t: int, out: np.ndarray) -> pa.RecordBatch:
+        return field_batch(self.base[target] + t * self.plane, out.transpose(2, 0, 1))
+
+
+class Blocking(NamedTuple):
+    """Sides of a tile in space, and slices of a segment of time."""
+
+    tile: tiling.Tile
+    length: int
+
+
+def default_blocking(spec: LatticeSpec, hops: int, budget_bytes: int | None = None, tasks: int = 1) -> Blocking:
+    """Whole planes if the slices fit the budget, else equal sides from the capacity rule, at least two.
+
+    Time is cut into as many segments as it takes to give every task a group, each at least twice as long as its extra slices on one end;
+    where that isn't enough, the longest side of the tile is halved.
+    """
     from ..plans import costmodel
 
     n_s, n_g = (3, 2) if hops == 1 else (7, 10)
     budget = budget_bytes or 256 << 20
-    if costmodel.tile_fits(spec.extents[:3], n_s, n_g, 192, 144, budget):
-        return spec.extents[:3]
-    side = max(2, costmodel.tile_side(budget, n_s, n_g, 192, 144))
-    return tuple(min(n, side) for n in spec.extents[:3])
-
-
-def tiled(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, tile: tiling.Tile | None = None, budget_bytes: int | None = None, doubled: bool = True) -> DataFrame:
+    side = spec.extents[:3]
+    if not costmodel.tile_fits(side, n_s, n_g, 192, 144, budget):
+        whole = max(2, costmodel.tile_side(2 * budget, n_s, n_g, 192, 144))  # slices hold one parity
+        side = tuple(min(n, whole) for n in spec.extents[:3])
+    tiles = lambda: math.prod(tiling.counts(spec, side))
+    least = min(spec.nt, 4 * hops)
+    length = max(least, -(-spec.nt // -(-tasks // tiles())))
+    while tiles() * tiling.segments(spec.nt, length) < tasks and max(side) > 4 * hops:
+        k = max(range(3), key=lambda d: (side[d], d))
+        side = tuple(-(-n // 2) if d == k else n for d, n in enumerate(side))
+    return Blocking(side, length)
+
+
+def _blocking(psi: DataFrame, spec: LatticeSpec, hops: int, tile, budget_bytes, length) -> Blocking:
+    if tile is not None:
+        return Blocking(tile, length or spec.nt)
+    found = default_blocking(spec, hops, budget_bytes, int(psi.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return Blocking(found.tile, length or found.length)
+
+
+def tiled(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, tile: tiling.Tile | None = None, budget_bytes: int | None = None, doubled: bool = True, length: int | None = None) -> DataFrame:
     """Tiled single hop onto parity `target`: a ring of three slices walks along t; core sites are emitted, ghosts are not."""
-    tile = tile or default_tile(spec, 1, budget_bytes)
-    geometry = Geometry(spec)
+    tile, length = _blocking(psi, spec, 1, tile, budget_bytes, length)
+    tiles = math.prod(tiling.counts(spec, tile))
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ring: dict[int, Slice] = {}
-        core: dict[int, np.ndarray] = {}
-        at = None
-        for which, tt, new in _slices(batches):
+        ring: dict[int, tuple] = {}
+        box, at = None, None
+        for which, tt, rows in _rows_by_slice(batches):
             if which != at:
-                ring, core, at = {}, {}, which
-            ring[tt] = new
+                ring, at, box = {}, which, Box(spec, tile, which % tiles, 1)
+                first = which // tiles * length
+            ring[tt] = box.fill(*rows)
             t = tt - 1 if spec.nt > 1 else tt
-            if 0 <= t < spec.nt:
-                mid = ring[t]
-                sites = np.unique(mid.key >> 2) if len(mid.key) else np.empty(0, np.int64)
-                mine = _core(geometry, sites, which, tile, target)
-                near = lambda step: ring[t + step]  # noqa: B023, E731
-                out = hop_sites(geometry, mine, lambda s, k: near(k).spinors(s), lambda s, mu, k: near(k).links(s, mu))  # noqa: B023
-                yield field_batch(mine, out)
+            if first <= t < min(spec.nt, first + length):
+                mine = box.core[(target - t) % 2]
+                yield box.batch(mine, t, box.hop(mine, ring.get(t - 1), ring[t], ring.get(t + 1)))
             ring.pop(tt - 2, None)
             if len(ring) > 3:
                 raise AssertionError("more than three slices held")
 
-    return _halved(_tagged(psi, links, spec, tile, 1).mapInArrow(walk, FIELD), doubled)
-
-
-def _core(geometry: Geometry, sites: np.ndarray, which: int, tile: tiling.Tile, parity: int) -> np.ndarray:
-    """Sites of the tile itself with the parity, among those that own links in the slice."""
-    sites = sites[geometry.tile(sites, tile) == which]
-    return sites[sum(geometry.at(sites, k) for k in range(4)) % 2 == parity]
+    return _halved(_tagged(psi, links, spec, tile, 1, length).mapInArrow(walk, FIELD), doubled)
 
 
 def streamed(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, doubled: bool = True) -> DataFrame:
@@ -261,48 +363,46 @@ def streamed(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, d
     return tiled(psi, links, spec, target, spec.extents[:3], doubled=doubled)
 
 
-def fused_tiled(psi: DataFrame, links: DataFrame, spec: LatticeSpec, source: int, tile: tiling.Tile | None = None, budget_bytes: int | None = None, emit: str = "dd", kappa: float = 0.125, doubled: bool = True) -> DataFrame:
+def fused_tiled(psi: DataFrame, links: DataFrame, spec: LatticeSpec, source: int, tile: tiling.Tile | None = None, budget_bytes: int | None = None, emit: str = "dd", kappa: float = 0.125, doubled: bool = True, length: int | None = None) -> DataFrame:
     """Two hops from parity `source` back to it, in one shuffle: psi with a halo of two, the intermediate in a ring of four slices.
 
     emit "dd": 4 D D psi (D D psi unless doubled); "mtilde": psi - kappa**2 D D psi, with psi taken from the ring.
     """
     if spec.nt == 1:
         raise ValueError("the fused pipeline streams along t")
-    tile = tile or default_tile(spec, 2, budget_bytes)
-    geometry = Geometry(spec)
+    tile, length = _blocking(psi, spec, 2, tile, budget_bytes, length)
+    tiles = math.prod(tiling.counts(spec, tile))
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        ring: dict[int, Slice] = {}
-        middle: dict[int, Slice] = {}
-        at = None
-        for which, tt, new in _slices(batches):
+        ring: dict[int, tuple] = {}
+        middle: dict[int, tuple] = {}
+        box, at = None, None
+        for which, tt, rows in _rows_by_slice(batches):
             if which != at:
-                ring, middle, at = {}, {}, which
-            ring[tt] = new
+                ring, middle, at, box = {}, {}, which, Box(spec, tile, which % tiles, 2)
+                first = which // tiles * length
+                last = min(spec.nt, first + length)
+            ring[tt] = box.fill(*rows)
             t = tt - 1
-            if -1 <= t <= spec.nt:  # the intermediate slice whose neighbours are all there
-                owners = np.unique(ring[t].key >> 2)
-                core = _core(geometry, owners, which, tile, source)
-                grown = np.concatenate([geometry.move(core, mu, step) for mu in spec.directions if mu < 3 for step in (1, -1)] or [core[:0]])
-                same = _core(geometry, owners, which, tile, 1 - source)  # reached from the core's time neighbours
-                need = np.unique(np.r_[grown, same])
-                near = lambda step: ring[t + step]  # noqa: B023, E731
-                made = hop_sites(geometry, need, lambda s, k: near(k).spinors(s), lambda s, mu, k: near(k).links(s, mu))  # noqa: B023
-                middle[t] = Slice().fill(need, made, ring[t].key, ring[t].u)
+            if first - 1 <= t <= last:  # the intermediate slice whose neighbours are all there
+                q = (1 - source - t) % 2
+                need = box.grown[q] if first <= t < last else box.core[q]  # beyond the ends only the core's time neighbours count
+                made = np.zeros((4, 3, box.size), complex)
+                made[:, :, need] = box.hop(need, ring[t - 1], ring[t], ring[t + 1])
+                middle[t] = (made, ring[t][1])
             done = tt - 2
-            if 0 <= done < spec.nt:
-                mine = _core(geometry, np.unique(middle[done].key >> 2), which, tile, source)
-                near2 = lambda step: middle[done + step]  # noqa: B023, E731
-                out = hop_sites(geometry, mine, lambda s, k: near2(k).spinors(s), lambda s, mu, k: near2(k).links(s, mu))  # noqa: B023
+            if first <= done < last:
+                mine = box.core[(source - done) % 2]
+                out = box.hop(mine, middle[done - 1], middle[done], middle[done + 1])
                 if emit == "mtilde":
-                    out = ring[done].spinors(mine) - kappa * kappa / 4 * out
-                yield field_batch(mine, out)
+                    out = ring[done][0][:, :, mine] - kappa * kappa / 4 * out
+                yield box.batch(mine, done, out)
                 middle.pop(done - 1, None)
             ring.pop(tt - 2, None)
             if len(middle) > 4 or len(ring) > 3:
                 raise AssertionError("ring overflow")
 
-    out = _tagged(psi, links, spec, tile, 2).mapInArrow(walk, FIELD)
+    out = _tagged(psi, links, spec, tile, 2, length).mapInArrow(walk, FIELD)
     return out if emit == "mtilde" else _halved(out, doubled, 2)
 
 
@@ -310,9 +410,9 @@ def fused_streamed(psi: DataFrame, links: DataFrame, spec: LatticeSpec, source:
     return fused_tiled(psi, links, spec, source, spec.extents[:3], doubled=doubled)
 
 
-def two_stage(psi: DataFrame, links: DataFrame, spec: LatticeSpec, source: int, tile: tiling.Tile | None = None, doubled: bool = True) -> DataFrame:
+def two_stage(psi: DataFrame, links: DataFrame, spec: LatticeSpec, source: int, tile: tiling.Tile | None = None, doubled: bool = True, length: int | None = None) -> DataFrame:
     """The unfused pair: two tiled hops with the intermediate shuffled in between."""
-    return tiled(tiled(psi, links, spec, 1 - source, tile, doubled=doubled), links, spec, source, tile, doubled=doubled)
+    return tiled(tiled(psi, links, spec, 1 - source, tile, doubled=doubled, length=length), links, spec, source, tile, doubled=doubled, length=length)
 
 
 def chunked(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, grid: tuple[int, int, int, int], doubled: bool = True) -> DataFrame:
@@ -346,8 +446,7 @@ def chunked(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, gr
             sites = sites[(chunk(sites) == which) & (sum(geometry.at(sites, k) for k in range(4)) % 2 == target)]
             yield field_batch(sites, hop_sites(geometry, sites, lambda x, k: s.spinors(x), lambda x, mu, k: s.links(x, mu)))  # noqa: B023
 
-    n = int(psi.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return _halved(rows.repartition(n, "tile").sortWithinPartitions("tile").mapInArrow(run, FIELD), doubled)
+    return _halved(_deal(rows, math.prod(grid)).mapInArrow(run, FIELD), doubled)
 
 
 def xline(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, doubled: bool = True) -> DataFrame:
@@ -403,13 +502,25 @@ def xline(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, doub
     return _halved(out.select("site", F.array(*[f"k{k}" for k in range(24)]).alias("psi")), doubled)
 
 
-def choose_plan(spec: LatticeSpec, budget_bytes: int, hops: int) -> str:
-    """Small sets gain nothing from tiles; two hops are fused if their redundant traffic is less than a second shuffle."""
+def choose_plan(spec: LatticeSpec, budget_bytes: int, hops: int, tasks: int = 1) -> str:
+    """Small sets gain nothing from streaming; two hops are fused if the halo of two costs less traffic than shuffling twice."""
     from ..plans import costmodel
 
-    if costmodel.tile_fits(spec.extents[:3], 3, 2, 192, 144, budget_bytes) and spec.volume * (192 + 4 * 144) <= budget_bytes:
+    if costmodel.tile_fits(spec.extents[:3], 3, 2, 192, 144, budget_bytes) and spec.volume * (192 + 4 * 144) <= budget_bytes // max(1, tasks):
         return "chunked"
     if hops == 1:
         return "tiled"
-    side = costmodel.tile_side(budget_bytes, 7, 10, 192, 144)
-    return "fused" if side > 2 and costmodel.ghost_factor(side, 2) < 2 else "two_stage"
+    one, two = default_blocking(spec, 1, budget_bytes, tasks), default_blocking(spec, 2, budget_bytes, tasks)
+    return "fused" if halo_factor(spec, two, 2) <= 2 * halo_factor(spec, one, 1) else "two_stage"
+
+
+def halo_factor(spec: LatticeSpec, blocking: Blocking, radius: int) -> float:
+    """Rows moved for each row of a field: the sites within `radius` steps of a block over those in it."""
+    tile, length = blocking
+    core = math.prod(tile)
+    whole = [d >= n for d, n in zip(tile, spec.extents, strict=False)]
+    near = core + sum(2 * radius * core // d for d, w in zip(tile, whole, strict=True) if not w)
+    if radius == 2:
+        open_sides = [d for d, w in zip(tile, whole, strict=True) if not w]
+        near += sum(4 * core // (a * b) for k, a in enumerate(open_sides) for b in open_sides[k + 1 :])
+    return near / core * (1 if length >= spec.nt else (length + 2 * radius) / length)

@@ -58,12 +58,26 @@ def assign_links(links: DataFrame, spec: LatticeSpec, tile: Tile, radius: int) -
     return links.withColumn("tile", F.explode(F.expr(f"CASE mu WHEN 0 THEN {ends[0]} WHEN 1 THEN {ends[1]} WHEN 2 THEN {ends[2]} ELSE {ends[3]} END")))
 
 
-def time_copies(df: DataFrame, spec: LatticeSpec, radius: int) -> DataFrame:
-    """Column tt: t, and copies beyond both ends, so that the ring never looks back."""
-    copies = [F.col("t")]
-    if spec.nt > 1:
-        copies += [F.when(F.col("t") == t, t + shift * spec.nt) for shift in (-1, 1) for t in range(spec.nt) if -radius <= t + shift * spec.nt < spec.nt + radius and not 0 <= t + shift * spec.nt < spec.nt]
-    return df.withColumn("tt", F.explode(F.filter(F.array(*copies), lambda v: v.isNotNull())))
+def segments(nt: int, length: int) -> int:
+    return -(-nt // length)
+
+
+def time_copies(df: DataFrame, spec: LatticeSpec, radius: int, length: int | None = None) -> DataFrame:
+    """Columns segment and tt: t is cut into segments of `length` slices; each gets `radius` slices beyond both of its ends, so that the ring never looks back.
+
+    tt counts on beyond the ends of the lattice; a slice may be there for several segments, or twice for one that wraps.
+    """
+    if spec.nt == 1:
+        return df.withColumns({"segment": F.lit(0), "tt": F.col("t")})
+    length = length or spec.nt
+    n = segments(spec.nt, length)
+    places = []
+    for k in range(n):
+        first, last = k * length - radius, min(spec.nt, (k + 1) * length) + radius
+        for shift in (-1, 0, 1):
+            tt = F.col("t") + shift * spec.nt
+            places.append(F.when((tt >= first) & (tt < last), F.struct(F.lit(k).alias("segment"), tt.alias("tt"))))
+    return df.select(*df.columns, F.inline(F.filter(F.array(*places), lambda v: v.isNotNull())))
 
 
 def single_schedule(nt: int) -> list[tuple[int, int, int, int]]:
