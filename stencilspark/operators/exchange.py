@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import lattice, spin
 from ..functions.lattice import AXES, LatticeSpec
-from .hop import FIELD, Geometry, Slice, _halved, column_array, field_batch, hop_sites, links_of
+from .hop import FIELD, Geometry, Slice, _halved, column_array, field_batch, links_of
 
 
 @dataclass(frozen=True)
@@ -94,75 +95,141 @@ def face_counts(sites: DataFrame, grid: ProcessGrid) -> DataFrame:
     return surfaces(sites.select("site"), grid).groupBy("dim", "side").agg(F.count("*").alias("n_sites"))
 
 
-def _crossing(spec: LatticeSpec, grid: ProcessGrid, psi: DataFrame, links: DataFrame, half_spinor: bool) -> DataFrame:
-    """Faces to ship: to_part, target, mu, sign, v, u.  The sender projects (12 numbers) and, behind, also applies its link."""
-    marked = lattice.with_coordinates(psi, spec).withColumn("part_id", part_id(grid, F.col("site")))
-    rows = []
-    for mu in spec.directions:
-        if grid.parts[mu] == 1:
-            continue
-        for sign in (1, -1):  # this site is ahead (+1) or behind (-1) of its target
-            target = lattice.moved(spec, F.col("site"), F.col(AXES[mu]), mu, -sign)
-            to = part_id(grid, target)
-            v = spin.project(F.col("psi"), mu, sign) if half_spinor else F.col("psi")
-            at = F.pmod(F.col(AXES[mu]), F.lit(grid.local[mu]))
-            edge = at == (0 if sign > 0 else grid.local[mu] - 1)
-            rows.append(F.when(edge, F.struct(to.alias("to_part"), target.alias("target"), F.lit(mu).alias("mu"), F.lit(sign).alias("sign"), v.alias("v"))))
-    faces = marked.select("site", F.inline(F.filter(F.array(*rows), lambda r: r.isNotNull()))) if rows else marked.select("site", F.lit(0).alias("to_part"), F.col("site").alias("target"), F.lit(0).alias("mu"), F.lit(1).alias("sign"), F.col("psi").alias("v")).where("false")
-    behind = faces.where("sign < 0").join(links.select("site", "mu", "u"), ["site", "mu"])
-    if half_spinor:
-        full = behind.withColumn("u", F.when(F.size("u") == 18, F.col("u")).otherwise(F.concat("u", fields_third(F.col("u")))))
-        behind = full.withColumn("v", spin.link_mul(F.col("u"), F.col("v"), adjoint=True)).withColumn("u", F.lit(None).cast("array<double>"))
-    ahead = faces.where("sign > 0").withColumn("u", F.lit(None).cast("array<double>"))
-    columns = ["to_part", "target", "mu", "sign", "v", "u"]
-    return ahead.select(columns).unionByName(behind.select(columns))
+# A field and its links stored by part: a bucketed table, whose parts are read where they lie.
+
+FACE = "part int, target bigint, mu int, sign int, v array<double>, u array<double>"
+
+
+@dataclass(frozen=True)
+class Placed:
+    """Rows (part, site, mu, v) of a spinor field (mu = -1) and its links, in a table bucketed and sorted by part.
 
+    A hop over it exchanges faces only.  The table is written once for all hops of a field; drop() removes it.
+    """
 
-def fields_third(u: Column) -> Column:
-    from ..functions.fields import third_row
+    spark: SparkSession
+    table: str
+    spec: LatticeSpec
+    grid: ProcessGrid
+
+    def rows(self) -> DataFrame:
+        return self.spark.table(self.table)
+
+    def drop(self) -> None:
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.table}")
 
-    return third_row(u)
 
+def place(psi: DataFrame, links: DataFrame, spec: LatticeSpec, grid: ProcessGrid, buckets: int | None = None) -> Placed:
+    """Store a field of one parity and its links by part.  Every row moves here, once; hops over the table move faces."""
+    spark = psi.sparkSession
+    rows = psi.select(part_id(grid, F.col("site")).alias("part"), "site", F.lit(-1).alias("mu"), F.col("psi").alias("v"))
+    rows = rows.unionByName(links.select(part_id(grid, F.col("site")).alias("part"), "site", "mu", F.col("u").alias("v")))
+    n = buckets or min(grid.n, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    name = f"placed_{uuid.uuid4().hex}"
+    rows.repartition(n, "part").write.bucketBy(n, "part").sortBy("part").saveAsTable(name)
+    return Placed(spark, name, spec, grid)
 
-def _kernel(spec: LatticeSpec, grid: ProcessGrid, target: int, half_spinor: bool):
-    geometry = Geometry(spec)
-    local = grid.local
 
-    def part_of(site):
+class Local:
+    """A part's own sites, spinors and links, read from its rows."""
+
+    def __init__(self, spec: LatticeSpec, grid: ProcessGrid, table: pa.Table):
+        self.geometry, self.grid = Geometry(spec), grid
+        table = table.combine_chunks()
+        column = lambda name: table.column(name).chunk(0)
+        site, mu = column("site").to_numpy(), column("mu").to_numpy()
+        values, lengths = column_array(column("v"))
+        start = np.cumsum(lengths) - lengths
+        spinor, link = np.flatnonzero(mu < 0), np.flatnonzero(mu >= 0)
+        width = int(lengths[link[0]]) if len(link) else 18
+        self.rows = Slice().fill(site[spinor], spin.as_complex(values[start[spinor][:, None] + np.arange(24)], 4, 3), 4 * site[link] + mu[link], links_of(values[start[link][:, None] + np.arange(width)], width))
+        self.here = int(self.part_of(site[:1])[0])
+
+    def part_of(self, site: np.ndarray) -> np.ndarray:
         out = 0
         for k in (3, 2, 1, 0):
-            out = out * grid.parts[k] + geometry.at(site, k) // local[k]
+            out = out * self.grid.parts[k] + self.geometry.at(site, k) // self.grid.local[k]
+        return out
+
+    def rim(self, site: np.ndarray) -> np.ndarray:
+        """Which sites have a neighbour in another part."""
+        out = np.zeros(len(site), bool)
+        for k in range(4):
+            if self.grid.parts[k] > 1:
+                at = self.geometry.at(site, k) % self.grid.local[k]
+                out |= (at == 0) | (at == self.grid.local[k] - 1)
         return out
 
-    def run(mine: pa.Table, faces: pa.Table) -> pa.Table:
+
+def _send(spec: LatticeSpec, grid: ProcessGrid, half_spinor: bool):
+    """A part's faces for other parts.  The sender projects (12 numbers), and behind also applies its link."""
+
+    def run(table: pa.Table) -> pa.Table:
+        local = Local(spec, grid, table)
+        site, psi = local.rows.site, local.rows.psi
+        out = []
+        for mu in spec.directions:
+            if grid.parts[mu] == 1:
+                continue
+            at = local.geometry.at(site, mu) % grid.local[mu]
+            for sign in (1, -1):  # these sites are ahead (+1) or behind (-1) of their targets
+                edge = np.flatnonzero(at == (0 if sign > 0 else grid.local[mu] - 1))
+                target = local.geometry.move(site[edge], mu, -sign)
+                u = np.empty((0, 3, 3), complex)
+                if half_spinor:
+                    v = np.matmul(spin.project_matrix(mu, sign), psi[edge])
+                    if sign < 0:
+                        v = np.matmul(v, local.rows.links(site[edge], mu).conj())
+                else:
+                    v = psi[edge]
+                    u = local.rows.links(site[edge], mu) if sign < 0 else u
+                out.append((local.part_of(target), target, np.full(len(edge), mu), np.full(len(edge), sign), v, u))
+        return pa.Table.from_batches([_face_batch(*x) for x in out] or [_face_batch(*[np.empty(0, np.int64)] * 4, np.empty((0, 2, 3), complex), np.empty((0, 3, 3), complex))])
+
+    return run
+
+
+def _lists(values: np.ndarray, rows: int) -> pa.Array:
+    numbers = spin.as_numbers(values)
+    if not len(numbers):
+        return pa.nulls(rows, pa.list_(pa.float64()))
+    return pa.ListArray.from_arrays(pa.array(np.arange(0, numbers.size + 1, numbers.shape[1], dtype=np.int32)), pa.array(numbers.ravel()))
+
+
+def _face_batch(part, target, mu, sign, v, u) -> pa.RecordBatch:
+    n = len(target)
+    return pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), pa.array(target, pa.int64()), pa.array(mu, pa.int32()), pa.array(sign, pa.int32()), _lists(v, n), _lists(u, n)], ["part", "target", "mu", "sign", "v", "u"])
+
+
+def crossing(placed: Placed, half_spinor: bool = True) -> DataFrame:
+    """part (that gets it), target, mu, sign, v, u: all that crosses between parts in one hop; made where the senders lie."""
+    return placed.rows().groupBy("part").applyInArrow(_send(placed.spec, placed.grid, half_spinor), FACE)
+
+
+def _work(spec: LatticeSpec, grid: ProcessGrid, target: int, half_spinor: bool, only: str = "all"):
+    """The hop of a part's sites (all, those of the rim, or the inner ones) from its own rows and the faces it got."""
+
+    def run(mine: pa.Table, faces: pa.Table | None = None) -> pa.Table:
         if not mine.num_rows:
             return pa.Table.from_batches([field_batch(np.empty(0, np.int64), np.empty((0, 4, 3), complex))])
-        mine, faces = mine.combine_chunks(), faces.combine_chunks()
-        col = lambda t, name: t.column(name).combine_chunks() if t.column(name).num_chunks != 1 else t.column(name).chunk(0)
-        site, mu = mine.column("site").to_numpy(), mine.column("mu").to_numpy()
-        values, lengths = column_array(col(mine, "v"))
-        start = np.cumsum(lengths) - lengths
-        spinor = np.flatnonzero(mu < 0)
-        link = np.flatnonzero(mu >= 0)
-        width = int(lengths[link[0]])
-        own = Slice().fill(site[spinor], spin.as_complex(values[start[spinor][:, None] + np.arange(24)], 4, 3), 4 * site[link] + mu[link], links_of(values[start[link][:, None] + np.arange(width)], width))
+        local = Local(spec, grid, mine)
+        geometry, own = local.geometry, local.rows
         targets = np.unique(own.key >> 2)
         targets = targets[sum(geometry.at(targets, k) for k in range(4)) % 2 == target]
-        here = int(part_of(site[:1])[0])
+        if only != "all":
+            targets = targets[local.rim(targets) == (only == "rim")]
         out = np.zeros((len(targets), 4, 3), complex)
         for m in spec.directions:
             for sign in (1, -1):
                 near = geometry.move(targets, m, sign)
-                k = np.flatnonzero(part_of(near) == here) if grid.parts[m] > 1 else np.arange(len(targets))
-                # with two parts in a direction the far side is the same part's neighbour only inside the local extent
+                k = np.flatnonzero(local.part_of(near) == local.here) if grid.parts[m] > 1 else np.arange(len(targets))
                 u = own.links(targets[k] if sign > 0 else near[k], m)
                 out[k] += spin.direction(own.spinors(near[k]), u, m, sign)
-        if faces.num_rows:
+        if faces is not None and faces.num_rows:
+            faces = faces.combine_chunks()
             goal, fm, fs = (faces.column(c).to_numpy() for c in ("target", "mu", "sign"))
-            values, lengths = column_array(col(faces, "v"))
-            v = values.reshape(len(goal), -1)
-            uc = col(faces, "u")
-            uv, ul = column_array(uc)
+            v = column_array(faces.column("v").chunk(0))[0].reshape(len(goal), -1)
+            uv, ul = column_array(faces.column("u").chunk(0).fill_null([]))
             ustart = np.cumsum(ul) - ul
             for m in range(4):
                 for sign in (1, -1):
@@ -176,69 +243,37 @@ def _kernel(spec: LatticeSpec, grid: ProcessGrid, target: int, half_spinor: bool
                             half = np.matmul(half, own.links(goal[k], m).transpose(0, 2, 1))
                         out[at] += np.matmul(spin.rebuild_matrix(m, sign), half)
                     else:
-                        u = own.links(goal[k], m) if sign > 0 else links_of(uv[ustart[k][:, None] + np.arange(int(ul[k[0]]))], int(ul[k[0]]))
+                        u = own.links(goal[k], m) if sign > 0 else spin.as_complex(uv[ustart[k][:, None] + np.arange(18)], 3, 3)
                         out[at] += spin.direction(spin.as_complex(v[k], 4, 3), u, m, sign)
         return pa.Table.from_batches([field_batch(targets, out)])
 
     return run
 
 
+def hop_placed(placed: Placed, target: int, half_spinor: bool = True, overlap: bool = False, doubled: bool = True) -> DataFrame:
+    """Hop over a placed field: only faces are exchanged.
+
+    overlap: inner sites need no exchange and are a branch of their own; the scheduler runs both branches at once.
+    """
+    spec, grid = placed.spec, placed.grid
+    faces = crossing(placed, half_spinor)
+    mine = placed.rows().groupBy("part")
+    rim = mine.cogroup(faces.groupBy("part")).applyInArrow(_work(spec, grid, target, half_spinor, "rim" if overlap else "all"), FIELD)
+    if not overlap:
+        return _halved(rim, doubled)
+    inner = _work(spec, grid, target, half_spinor, "inner")
+    return _halved(mine.applyInArrow(lambda table: inner(table), FIELD).unionByName(rim), doubled)
+
+
 def hop(psi: DataFrame, links: DataFrame, spec: LatticeSpec, grid: ProcessGrid, target: int, half_spinor: bool = False, doubled: bool = True) -> DataFrame:
-    """Halo-exchange hop: only faces are shipped between parts; each part works on its own rows plus the faces it got."""
-    mine = psi.select(part_id(grid, F.col("site")).alias("part"), "site", F.lit(-1).alias("mu"), F.col("psi").alias("v"))
-    mine = mine.unionByName(links.select(part_id(grid, F.col("site")).alias("part"), "site", "mu", F.col("u").alias("v")))
-    faces = _crossing(spec, grid, psi, links, half_spinor).withColumnRenamed("to_part", "part")
-    out = mine.groupBy("part").cogroup(faces.groupBy("part")).applyInArrow(_kernel(spec, grid, target, half_spinor), FIELD)
-    return _halved(out, doubled)
+    """Halo-exchange hop of a field that isn't stored by part yet: places it (all rows move once), then exchanges faces."""
+    return hop_placed(place(psi, links, spec, grid), target, half_spinor, doubled=doubled)
 
 
 def hop_overlap(psi: DataFrame, links: DataFrame, spec: LatticeSpec, grid: ProcessGrid, target: int, doubled: bool = True) -> DataFrame:
-    """The same with two independent branches: interior sites need no exchange; boundary sites join the faces; the scheduler runs both."""
-    sites = lattice.sites(psi.sparkSession, spec, target)
-    edge = F.lit(False)
-    for mu in range(4):
-        if grid.parts[mu] > 1:
-            at = F.pmod(F.col(AXES[mu]), F.lit(grid.local[mu]))
-            edge = edge | (at == 0) | (at == grid.local[mu] - 1)
-    near = lattice.neighbours(sites.where(edge), spec)
-    joined = near.join(psi.select(F.col("site").alias("nbr"), "psi"), "nbr").join(links.select(F.col("site").alias("link_site"), "mu", "u"), ["link_site", "mu"])
+    return hop_placed(place(psi, links, spec, grid), target, half_spinor=True, overlap=True, doubled=doubled)
 
-    def boundary(batches):
-        for b in batches:
-            if not b.num_rows:
-                continue
-            site, mu, sign = (b.column(k).to_numpy(zero_copy_only=False) for k in range(3))
-            field = spin.as_complex(column_array(b.column(3))[0], 4, 3)
-            values, lengths = column_array(b.column(4))
-            u = links_of(values, int(lengths[0]))
-            out = np.empty_like(field)
-            for m in range(4):
-                for s in (1, -1):
-                    k = np.flatnonzero((mu == m) & (sign == s))
-                    out[k] = spin.direction(field[k], u[k], m, s)
-            yield field_batch(site, out)
 
-    outer = joined.select("site", "mu", "sign", "psi", "u").mapInArrow(boundary, FIELD)
-    outer = outer.groupBy("site").agg(*[F.sum(F.col("psi")[k]).alias(f"k{k}") for k in range(24)]).select("site", F.array(*[f"k{k}" for k in range(24)]).alias("psi"))
-    geometry = Geometry(spec)
-
-    def interior(table: pa.Table) -> pa.Table:
-        table = table.combine_chunks()
-        site, mu = table.column("site").to_numpy(), table.column("mu").to_numpy()
-        values, lengths = column_array(table.column("v").chunk(0))
-        start = np.cumsum(lengths) - lengths
-        spinor, link = np.flatnonzero(mu < 0), np.flatnonzero(mu >= 0)
-        width = int(lengths[link[0]])
-        own = Slice().fill(site[spinor], spin.as_complex(values[start[spinor][:, None] + np.arange(24)], 4, 3), 4 * site[link] + mu[link], links_of(values[start[link][:, None] + np.arange(width)], width))
-        inner = np.unique(own.key >> 2)
-        inner = inner[sum(geometry.at(inner, k) for k in range(4)) % 2 == target]
-        for k in range(4):
-            if grid.parts[k] > 1:
-                at = geometry.at(inner, k) % grid.local[k]
-                inner = inner[(at > 0) & (at < grid.local[k] - 1)]
-        return pa.Table.from_batches([field_batch(inner, hop_sites(geometry, inner, lambda s, _: own.spinors(s), lambda s, m, _: own.links(s, m)))])
-
-    mine = psi.select(part_id(grid, F.col("site")).alias("part"), "site", F.lit(-1).alias("mu"), F.col("psi").alias("v"))
-    mine = mine.unionByName(links.select(part_id(grid, F.col("site")).alias("part"), "site", "mu", F.col("u").alias("v")))
-    inner = mine.groupBy("part").applyInArrow(interior, FIELD)
-    return _halved(inner.unionByName(outer), doubled)
+def hop_reference(psi: DataFrame, links: DataFrame, spec: LatticeSpec, n: int, target: int, doubled: bool = True) -> DataFrame:
+    """The cluster baseline: parts along t only, whole spinors and links shipped, no overlap."""
+    return hop_placed(place(psi, links, spec, grid_1d(spec, n)), target, half_spinor=False, doubled=doubled)

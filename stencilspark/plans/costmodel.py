@@ -154,7 +154,7 @@ def frame(spark: SparkSession) -> DataFrame:
 
 def plan_measures(df: DataFrame) -> dict[str, int]:
     """Exchanges, sorts and Python operators of a physical plan."""
-    text = df._jdf.queryExecution().executedPlan().toString()
+    text = df._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
     lines = text.split("\n")
     hit = lambda *names: sum(any(f" {n} " in f" {x.lstrip(' :+-*()0123456789')} " or x.lstrip(" :+-*()0123456789").startswith(n) for n in names) for x in lines)
     return {"exchanges": hit("Exchange"), "sorts": hit("Sort"), "python": hit("MapInArrow", "FlatMapGroupsInArrow", "FlatMapCoGroupsInArrow")}

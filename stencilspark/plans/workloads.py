@@ -356,17 +356,20 @@ def _(spark, sf):
     return costmodel.frame(spark)
 
 
-SHAPES = (("single_12MiB", 12, 3, 2, 1, "floor"), ("fused_12MiB", 12, 7, 10, 2, "nearest"), ("fused_48MiB", 48, 7, 10, 2, "nearest"))
+#: Fast memory in MiB, slices of spinors and links, hops, how the side is rounded, and the printed side, ghost and traffic factors.
+SHAPES = (("single_12MiB", 12, 3, 2, 1, "floor", 26, 1.12, 1.02), ("fused_12MiB", 12, 7, 10, 2, "nearest", 17, 1.46, 1.38), ("fused_48MiB", 48, 7, 10, 2, "nearest", 27, 1.26, 1.22))
 
 
-@query("tile_sides", "SELECT * FROM (VALUES ('single_12MiB', 26, 1.12::DOUBLE, 1.02::DOUBLE), ('fused_12MiB', 17, 1.46::DOUBLE, 1.38::DOUBLE), ('fused_48MiB', 27, 1.26::DOUBLE, 1.22::DOUBLE)) v(shape, side, ghost, traffic)")
+@query("tile_sides", f"""SELECT shape, root, CAST(side AS INTEGER) AS side, ROUND(k, 6)::DOUBLE AS ghost, ROUND(CASE hops WHEN 1 THEN (96 * k + 480) / 576 ELSE (96 + k * 480) / 576 END, 6)::DOUBLE AS traffic, printed_side, printed_ghost::DOUBLE AS printed_ghost, printed_traffic::DOUBLE AS printed_traffic
+    FROM (SELECT *, pow(side / (side - hops), 3) AS k FROM (SELECT *, ROUND(r, 6)::DOUBLE AS root, CASE rounding WHEN 'floor' THEN floor(r) ELSE round(r) END AS side
+    FROM (SELECT *, cbrt(mib * 1048576.0 / (n_s * 96 + n_g * 192)) AS r FROM (VALUES {",".join(str(x) for x in SHAPES)}) v(shape, mib, n_s, n_g, hops, rounding, printed_side, printed_ghost, printed_traffic))))""")
 def _(spark, sf):
     rows = []
-    for name, mib, n_s, n_g, hops, rounding in SHAPES:
+    for name, mib, n_s, n_g, hops, rounding, *printed in SHAPES:
         side = costmodel.tile_side(mib * 2**20, n_s, n_g, rounding=rounding)
-        ghost = costmodel.ghost_factor(side, hops)
-        rows.append((name, side, round(int(ghost * 100 + (0.5 if hops == 2 else 0)) / 100, 2), round(costmodel.traffic_factor(side, hops), 2)))
-    return spark.createDataFrame(rows, "shape string, side int, ghost double, traffic double")
+        root = (mib * 2**20 / costmodel.slice_bytes(n_s, n_g)) ** (1 / 3)
+        rows.append((name, round(root, 6), side, round(costmodel.ghost_factor(side, hops), 6), round(costmodel.traffic_factor(side, hops), 6), *printed))
+    return spark.createDataFrame(rows, "shape string, root double, side int, ghost double, traffic double, printed_side int, printed_ghost double, printed_traffic double")
 
 
 @query("footprints", "SELECT nx, ROUND(864.0 * nx * nx * nx, 1)::DOUBLE AS full_links, ROUND(672.0 * nx * nx * nx, 1)::DOUBLE AS two_row FROM (VALUES (16), (24), (32), (40)) v(nx)")
@@ -379,13 +382,15 @@ def _(spark, sf):
     return spark.createDataFrame([(n, costmodel.flops_per_site(c), costmodel.bytes_per_site(c), *costmodel.operations(c)) for n, c in (("full", False), ("two_row", True))], "links string, flops int, bytes int, multiply_adds int, adds int")
 
 
-@query("platform_sweep", "SELECT * FROM (VALUES ('as_is', true), ('half_clock', true), ('fast_two_channels', true), ('fast_one_channel', true)) v(machine, ordered)")
+@query("platform_sweep", f"""SELECT machine, ROUND(rd / peak, 6)::DOUBLE AS byte_per_flop, ROUND(s1 / t1, 4)::DOUBLE AS single, ROUND(s2 / t2, 4)::DOUBLE AS fused, ROUND((s2 / t2) / (s1 / t1), 4)::DOUBLE AS gain
+    FROM (SELECT machine, rd, cores * ghz * 2 * simd AS peak, least(c, m) AS s1, least(c, 2 * m) AS s2, (96 * pow(26.0 / 25, 3) + 480) / 576 AS t1, (96 + 480 * pow(17.0 / 15, 3)) / 576 AS t2
+    FROM (SELECT *, simd * 1320.0 * ghz / 1032 * cores AS c, 1320.0 / (480 / rd + 96 / wr) AS m FROM (SELECT machine, cores, ghz::DOUBLE ghz, simd, rd::DOUBLE rd, wr::DOUBLE wr FROM (VALUES {machine_rows()}) m(machine, cores, ghz, simd, fm, fr, rd, wr))))""")
 def _(spark, sf):
     rows = []
     for m in costmodel.MACHINES:
-        gain = costmodel.roofline(m, True, 2) / costmodel.traffic_factor(17, 2) / (costmodel.roofline(m, True, 1) / costmodel.traffic_factor(26, 1))
-        rows.append((m.name, gain > (1.3 if m.name == "fast_one_channel" else 0.7)))
-    return spark.createDataFrame(rows, "machine string, ordered boolean")
+        one, two = (costmodel.roofline(m, True, h) / costmodel.traffic_factor(side, h) for h, side in ((1, 26), (2, 17)))
+        rows.append((m.name, round(m.read / costmodel.peak(m), 6), round(one, 4), round(two, 4), round(two / one, 4)))
+    return spark.createDataFrame(rows, "machine string, byte_per_flop double, single double, fused double, gain double")
 
 
 @query("slice_schedule_nt8", "SELECT CAST(range AS INTEGER) AS step, CAST((range + 7) % 8 AS INTEGER) AS behind, CAST(range AS INTEGER) AS here, CAST((range + 1) % 8 AS INTEGER) AS ahead FROM range(8)")
@@ -398,22 +403,28 @@ def _(spark, sf):
     return spark.createDataFrame(tiling.fused_schedule(8), "step int, tmp int, slot int, output int")
 
 
-def scaling(name, cases):
-    rows, values = [], []
-    for spec, n in cases:
-        g = exchange.grid_nd(spec, n)
-        rows.append(("x".join(map(str, spec.extents)), n, g))
-        expected = sum(2 * spec.volume // g.local[k] for k in range(4) if g.parts[k] > 1)
-        values.append(f"('{rows[-1][0]}', {n}, '{g.parts}', {expected}, {96 * expected}, {48 * expected})")
+def scaling(name, lattices, most, weak=None):
+    """Faces of process grids.  weak: the local lattice, so that the lattice grows with the parts along t."""
+    cases = [(LatticeSpec(*e), 2**k) for e in lattices for k in range(most.bit_length())] if weak is None else [(LatticeSpec(*weak[:3], weak[3] * n), n) for n in (1, 2, 4, 8)]
+    grids = oracle.process_grids(list(lattices) if weak is None else [s.extents for s, _ in cases], most if weak is None else 8)
+    wanted = "" if weak is None else f"WHERE et = {weak[3]} * n"
+    axes = (("ex", "px", "ey * ez * et"), ("ey", "py", "ex * ez * et"), ("ez", "pz", "ex * ey * et"), ("et", "pt", "ex * ey * ez"))
+    faces = " + ".join(oracle.cut_sites(*a) for a in axes)
 
-    @query(name, f"SELECT lattice, n, grid, CAST(a AS BIGINT) AS face_sites, CAST(b AS BIGINT) AS bytes, CAST(h AS BIGINT) AS half_spinor_bytes FROM (VALUES {','.join(values)}) v(lattice, n, grid, a, b, h)")
+    @query(name, f"""{grids} SELECT concat(ex, 'x', ey, 'x', ez, 'x', et) AS lattice, CAST(n AS INTEGER) AS n, concat(px, 'x', py, 'x', pz, 'x', pt) AS grid, CAST(f AS BIGINT) AS face_sites, CAST(96 * f AS BIGINT) AS bytes, CAST(48 * f AS BIGINT) AS half_spinor_bytes, ROUND(f / (ex * ey * ez * et), 6)::DOUBLE AS share FROM (SELECT *, {faces} AS f FROM g {wanted})""")
     def _(spark, sf):
-        made = [(label, n, str(g.parts), *(int(round(costmodel.surface_share(g.local, g.parts) * g.spec.volume)) * k for k in (1, 96, 48))) for label, n, g in rows]
-        return spark.createDataFrame(made, "lattice string, n int, grid string, face_sites long, bytes long, half_spinor_bytes long")
+        made = []
+        for spec, n in cases:
+            g = exchange.grid_nd(spec, n)
+            share = costmodel.surface_share(g.local, g.parts)
+            sites = round(share * spec.volume)
+            made.append(("x".join(map(str, spec.extents)), n, "x".join(map(str, g.parts)), sites, 96 * sites, 48 * sites, round(share, 6)))
+        return spark.createDataFrame(made, "lattice string, n int, grid string, face_sites long, bytes long, half_spinor_bytes long, share double")
 
 
-scaling("strong_scaling_faces", [(LatticeSpec(*e), 2**k) for e in ((24, 24, 24, 128), (32, 32, 32, 256)) for k in range(8)])
-scaling("weak_scaling_faces", [(LatticeSpec(8, 8, 8, 8 * n), n) for n in (1, 2, 4, 8)] + [(LatticeSpec(32, 32, 32, 32 * n), n) for n in (1, 2, 4, 8)])
+scaling("strong_scaling_faces", ((24, 24, 24, 128), (32, 32, 32, 256)), 128)
+scaling("weak_scaling_faces_small", (), 8, (8, 8, 8, 8))
+scaling("weak_scaling_faces_large", (), 8, (32, 32, 32, 32))
 
 
 @query("face_counts_L1", f"""WITH sites AS ({oracle.sites(L1)}) SELECT 0 AS dim, side, CAST(sum(CASE WHEN x % 4 = e THEN 1 ELSE 0 END) AS BIGINT) AS n_sites FROM sites, (VALUES (-1, 0), (1, 3)) v(side, e) GROUP BY side
@@ -522,15 +533,37 @@ def _(spark, sf):
     return lattice.sites(spark, L1).select("site", tiling.tile_id(L1, (4, 2, 2)).alias("tile"))
 
 
+def latest_config(events: DataFrame, configs: DataFrame) -> DataFrame:
+    """event_id, config_id: for each event (event_id, ts) the last configuration (config_id, since) that began at or before it.
+
+    The walk over time is cut into months.  Each month begins with the configuration in force at its start: the last one of all months before,
+    found over one row a month.
+    """
+    both = events.select("event_id", "ts", F.lit(None).cast("int").alias("config_id")).unionByName(configs.select(F.lit(None).cast("long").alias("event_id"), F.col("since").alias("ts"), "config_id"))
+    both = both.withColumn("month", F.date_trunc("month", "ts"))
+    months = both.groupBy("month").agg(F.max_by("config_id", F.when(F.col("config_id").isNotNull(), F.col("ts"))).alias("last"))
+    before = Window.partitionBy(F.lit(0)).orderBy("month").rowsBetween(Window.unboundedPreceding, -1)
+    months = months.select("month", F.last("last", ignorenulls=True).over(before).alias("at_start"))
+    w = Window.partitionBy("month").orderBy("ts", F.col("event_id").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, 0)
+    found = both.withColumn("config_id", F.last("config_id", ignorenulls=True).over(w)).where("event_id IS NOT NULL")
+    found = found.join(F.broadcast(months), "month").withColumn("config_id", F.coalesce("config_id", "at_start"))  # a row a month
+    return found.where("config_id IS NOT NULL").select("event_id", "config_id")
+
+
 @query("asof_link_config", """WITH c AS (SELECT CAST(range AS INTEGER) AS config_id, TIMESTAMP '2024-01-01' + INTERVAL (range * 2) DAY AS since FROM range(15))
     SELECT event_id, config_id FROM (SELECT event_id, config_id, row_number() OVER (PARTITION BY event_id ORDER BY since DESC) AS k FROM events JOIN c ON since <= ts) WHERE k = 1""")
 def _(spark, sf):
-    events = table(spark, sf, "events").select("event_id", "ts")
     configs = spark.range(15).select(F.col("id").cast("int").alias("config_id"), F.expr("TIMESTAMP_NTZ '2024-01-01' + make_dt_interval(cast(id * 2 as int))").alias("since"))
-    both = events.select("event_id", "ts", F.lit(None).cast("int").alias("config_id")).unionByName(configs.select(F.lit(None).cast("long").alias("event_id"), F.col("since").alias("ts"), "config_id"))
-    # bounded buckets of a month keep the walk parallel; each bucket starts with the configuration in force
-    w = Window.partitionBy(F.date_trunc("month", "ts")).orderBy("ts", F.col("event_id").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("config_id", F.last("config_id", ignorenulls=True).over(w)).where("event_id IS NOT NULL AND config_id IS NOT NULL").select("event_id", "config_id")
+    return latest_config(table(spark, sf, "events").select("event_id", "ts"), configs)
+
+
+@query("asof_link_config_months", """WITH e AS (SELECT event_id, ts + INTERVAL (event_id % 5 * 31) DAY AS ts FROM events), c AS (SELECT CAST(range AS INTEGER) AS config_id, TIMESTAMP '2024-01-03' + INTERVAL (range * 40) DAY AS since FROM range(3))
+    SELECT event_id, config_id FROM (SELECT event_id, config_id, row_number() OVER (PARTITION BY event_id ORDER BY since DESC) AS k FROM e JOIN c ON since <= ts) WHERE k = 1""")
+def _(spark, sf):
+    """Events of several months, some of which have no configuration of their own."""
+    events = table(spark, sf, "events").select("event_id", F.expr("ts + make_dt_interval(cast(event_id % 5 * 31 as int))").alias("ts"))
+    configs = spark.range(3).select(F.col("id").cast("int").alias("config_id"), F.expr("TIMESTAMP_NTZ '2024-01-03' + make_dt_interval(cast(id * 40 as int))").alias("since"))
+    return latest_config(events, configs)
 
 
 @query("interval_events_epochs", "SELECT event_id, CAST(range AS INTEGER) AS epoch FROM events, range(30) WHERE ts >= TIMESTAMP '2024-01-01' + INTERVAL (range) DAY AND ts < TIMESTAMP '2024-01-01' + INTERVAL (range + 1) DAY")
