@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, spread_join
+from .common import discard, materialize, spread_join
 
 LINKS = "a long, b long"
 
@@ -70,6 +70,7 @@ def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
         # done when all links are stars around nodes that are no star's point
         loose = new.select("b").distinct().join(new.select(F.col("a").alias("b")), "b", "left_semi").limit(1).count()
         many = new.groupBy("a").count().where("count > 1").limit(1).count()
+        discard(links, lowest)
         links = new
         if not loose and not many:
             return links.select(F.col("a").alias("node"), F.col("b").alias("component"))

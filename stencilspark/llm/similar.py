@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import BROADCAST_KEYS, U64, lean, materialize, numbered, partitions, ranges, small_batches, spread_join, text_batches
+from .common import BROADCAST_KEYS, U64, discard, lean, materialize, numbered, partitions, ranges, small_batches, spread_join, text_batches
 from .components import connected_components
 from .simhash import links, packed_fingerprints, shingle_hashes
 
@@ -172,7 +172,8 @@ def thinned(sets: DataFrame, similarity: float) -> tuple[DataFrame, list[DataFra
         done = (F.col("node") == F.col("hub")) | (F.col("d") <= reach + 1e-12) & (F.col("edge").isNull() | (F.col("d") < F.col("edge") - reach - 1e-9))
         rest = kept.where(~done).select("component", "node", "hashes")
         light = sets.join(F.broadcast(heavy.select("component")), "component", "left_anti")
-        sets = materialize(light.unionByName(rest), "similar-rest")
+        before, sets = sets, materialize(light.unionByName(rest), "similar-rest")
+        discard(before, hubs, heavy)
     return sets, found
 
 
