@@ -56,16 +56,23 @@ def streamed_rows(events: DataFrame, spec: LatticeSpec) -> DataFrame:
 PERMUTATIONS = ((0, 1, 2), (1, 2, 0), (2, 0, 1), (0, 2, 1), (1, 0, 2), (2, 1, 0))
 
 
-def exact_links(spark: SparkSession, sf_dir: str, spec: LatticeSpec, config: int = 0) -> DataFrame:
-    """(site, mu, r, c, re, im): phases i**k times a permutation, of determinant 1; keyed to parts."""
+def exact_links(spark: SparkSession, sf_dir: str, spec: LatticeSpec, config: int = 0, configs: int | None = None) -> DataFrame:
+    """(site, mu, r, c, re, im): phases i**k times a permutation, of determinant 1; keyed to parts.
+
+    configs: that many link sets at once, with a column config_id in front.
+    """
     part = table(spark, sf_dir, "part").select("p_partkey", "p_size")
     n = part.count()
     links = lattice.sites(spark, spec).select("site", F.explode(F.array(*map(F.lit, spec.directions))).alias("mu"))
-    keyed = links.withColumn("p_partkey", F.pmod(4 * F.col("site") + F.col("mu") + config, F.lit(n))).join(part, "p_partkey")
+    shift, more = F.lit(config), []
+    if configs is not None:
+        links = links.withColumn("config_id", F.explode(F.sequence(F.lit(0), F.lit(configs - 1))))
+        shift, more = F.col("config_id"), ["config_id"]
+    keyed = links.withColumn("p_partkey", F.pmod(4 * F.col("site") + F.col("mu") + shift, F.lit(n))).join(part, "p_partkey")
     p = F.pmod(F.col("p_size") + F.col("site"), F.lit(6))
     a = F.pmod(F.col("p_partkey") + F.col("mu") + F.col("site"), F.lit(4))
     b = F.pmod(F.col("p_size") + F.floor(F.col("site") / 2), F.lit(4))
-    keyed = keyed.select("site", "mu", p.alias("p"), a.alias("a"), b.alias("b"))
+    keyed = keyed.select(*more, "site", "mu", p.alias("p"), a.alias("a"), b.alias("b"))
     third = F.pmod(-F.col("a") - F.col("b") + F.when(F.col("p") >= 3, 2).otherwise(0), F.lit(4))
     phase = F.array(F.col("a"), F.col("b"), third)
     column = F.lit(None)
@@ -76,7 +83,7 @@ def exact_links(spark: SparkSession, sf_dir: str, spec: LatticeSpec, config: int
         for c in range(3):
             hit = column == c
             rows.append(F.struct(F.lit(r).alias("r"), F.lit(c).alias("c"), F.when(hit & (k == 0), 1).when(hit & (k == 2), -1).otherwise(0).cast("long").alias("re"), F.when(hit & (k == 1), 1).when(hit & (k == 3), -1).otherwise(0).cast("long").alias("im")))
-    return keyed.select("site", "mu", F.inline(F.array(*rows)))
+    return keyed.select(*more, "site", "mu", F.inline(F.array(*rows)))
 
 
 def unit_links(spark: SparkSession, spec: LatticeSpec) -> DataFrame:
@@ -138,7 +145,7 @@ def expand_links(links: DataFrame) -> DataFrame:
 def pack_links(links: DataFrame) -> DataFrame:
     """Long links to (site, mu, u[18])."""
     rows = F.array_sort(F.collect_list(F.struct("r", "c", F.col("re").cast("double").alias("re"), F.col("im").cast("double").alias("im"))))
-    return links.groupBy("site", "mu").agg(F.flatten(F.transform(rows, lambda e: F.array(e["re"], e["im"]))).alias("u"))
+    return links.groupBy(*[c for c in ("config_id", "site", "mu") if c in links.columns]).agg(F.flatten(F.transform(rows, lambda e: F.array(e["re"], e["im"]))).alias("u"))
 
 
 def unpack_links(links: DataFrame, kind: str = "double") -> DataFrame:
@@ -168,10 +175,11 @@ def validate(psi: DataFrame) -> DataFrame:
 
 
 def axpy(a: float, x: DataFrame, y: DataFrame) -> DataFrame:
-    """a x + y over (site, psi); absent sites are zero."""
-    joined = x.select("site", F.col("psi").alias("px")).join(y.select("site", F.col("psi").alias("py")), "site", "full")
+    """a x + y over (site, psi), or (src, site, psi); absent sites are zero."""
+    keys = [c for c in ("src", "site") if c in x.columns]
+    joined = x.select(*keys, F.col("psi").alias("px")).join(y.select(*keys, F.col("psi").alias("py")), keys, "full")
     zero = F.array_repeat(F.lit(0.0), 24)
-    return joined.select("site", F.zip_with(F.coalesce("px", zero), F.coalesce("py", zero), lambda p, q: F.lit(float(a)) * p + q).alias("psi"))
+    return joined.select(*keys, F.zip_with(F.coalesce("px", zero), F.coalesce("py", zero), lambda p, q: F.lit(float(a)) * p + q).alias("psi"))
 
 
 def dot(x: DataFrame, y: DataFrame) -> DataFrame:

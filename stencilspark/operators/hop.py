@@ -8,6 +8,9 @@
 * two_stage: two tiled hops with the intermediate shuffled
 * chunked: four-dimensional chunks without streaming
 
+tiled and fused_tiled also take several sources (a column src of psi), whose spinors share a group's links, and several link sets (a column
+config_id of psi and links), whose groups are apart.
+
 Packed plans take (site, psi[24]) of the source parity and (site, mu, u[18] or u[12]) and give (site, psi[24]) of the
 other parity (the same one for two hops).  doubled=True leaves out the factors of one half, so that integers stay integers.
 """
@@ -182,9 +185,32 @@ def _tagged(psi: DataFrame, links: DataFrame, spec: LatticeSpec, tile: tiling.Ti
     p = tiling.time_copies(tiling.assign(lattice.with_coordinates(psi, spec), spec, tile, radius), spec, radius, length)
     u = tiling.time_copies(tiling.assign_links(lattice.with_coordinates(links, spec), spec, tile, radius), spec, radius, length)
     tiles = math.prod(tiling.counts(spec, tile))
-    group = (F.col("tile") + tiles * F.col("segment")).alias("tile")
-    rows = p.select(group, "tt", F.lit(-1).alias("mu"), "site", F.col("psi").alias("v")).unionByName(u.select(group, "tt", "mu", "site", F.col("u").alias("v")))
-    return _deal(rows, tiles * tiling.segments(spec.nt, length))
+    groups = tiles * tiling.segments(spec.nt, length)
+    group = F.col("tile") + tiles * F.col("segment")
+    if "config_id" in links.columns:
+        group = group + groups * F.col("config_id")
+    kind = -1 - F.col("src") if "src" in psi.columns else F.lit(-1)  # spinors of several sources share the links
+    rows = p.select(group.alias("tile"), "tt", kind.cast("int").alias("mu"), "site", F.col("psi").alias("v")).unionByName(u.select(group.alias("tile"), "tt", "mu", "site", F.col("u").alias("v")))
+    return _deal(rows, groups if "config_id" not in links.columns else 1 << 30)
+
+
+def _schema(psi: DataFrame, links: DataFrame) -> str:
+    return FIELD + ", src int" * ("src" in psi.columns) + ", config_id int" * ("config_id" in links.columns)
+
+
+class Group(NamedTuple):
+    """What a group's number stands for."""
+
+    tile: int
+    first: int
+    last: int
+    config: int
+
+    @classmethod
+    def of(cls, which: int, tiles: int, spec: LatticeSpec, length: int) -> Group:
+        n = tiling.segments(spec.nt, length)
+        first = which // tiles % n * length
+        return cls(which % tiles, first, min(spec.nt, first + length), which // (tiles * n))
 
 
 def _rows_by_slice(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, int, tuple]]:
@@ -262,13 +288,14 @@ class Box:
         x, y, z = ((c - o) % n for c, o, n in zip((site % spec.nx, site // spec.nx % spec.ny, site // (spec.nx * spec.ny) % spec.nz), self.origin, spec.extents, strict=False))
         return x + self.shape[0] * (y + self.shape[1] * z)
 
-    def fill(self, mu: np.ndarray, site: np.ndarray, lengths: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(psi (4, 3, size), u (4, 3, 3, size)) of a slice's rows."""
-        psi, u = np.zeros((4, 3, self.size), complex), np.zeros((4, 3, 3, self.size), complex)
+    def fill(self, mu: np.ndarray, site: np.ndarray, lengths: np.ndarray, values: np.ndarray) -> tuple[dict[int, np.ndarray], np.ndarray]:
+        """(psi (4, 3, size) of each source, u (4, 3, 3, size)) of a slice's rows."""
+        psi, u = {}, np.zeros((4, 3, 3, self.size), complex)
         place, start = self.places(site), np.cumsum(lengths) - lengths
-        rows = np.flatnonzero(mu < 0)
-        if len(rows):
-            psi[:, :, place[rows]] = values[start[rows][:, None] + np.arange(24)].view(complex).T.reshape(4, 3, -1)
+        for m in np.unique(mu[mu < 0]).tolist():
+            rows = np.flatnonzero(mu == m)
+            psi[-1 - m] = np.zeros((4, 3, self.size), complex)
+            psi[-1 - m][:, :, place[rows]] = values[start[rows][:, None] + np.arange(24)].view(complex).T.reshape(4, 3, -1)
         for m in range(4):
             rows = np.flatnonzero(mu == m)
             if len(rows):
@@ -280,21 +307,27 @@ class Box:
                     u[m, 2, :, place[rows]] = np.stack([a1 * b2 - a2 * b1, a2 * b0 - a0 * b2, a0 * b1 - a1 * b0], 1).conj()
         return psi, u
 
-    def hop(self, target: np.ndarray, behind, here, ahead) -> np.ndarray:
-        """2 D psi (4, 3, target) from the (psi, u) of three slices."""
-        out = np.zeros((4, 3, len(target)), complex)
+    def hop(self, target: np.ndarray, behind, here, ahead) -> dict[int, np.ndarray]:
+        """2 D psi (4, 3, target) of each source, from the (psi, u) of three slices; links are fetched once for all sources."""
+        sources = sorted({s for part in (behind, here, ahead) if part for s in part[0]})
+        out = {s: np.zeros((4, 3, len(target)), complex) for s in sources}
         for k in self.spec.directions:
             if k < 3:
                 forward, back = self.near[k, 1][target], self.near[k, -1][target]
-                spin.add_direction(out, here[0][:, :, forward], here[1][k][:, :, target], k, 1)
-                spin.add_direction(out, here[0][:, :, back], here[1][k][:, :, back], k, -1)
+                moves = ((here, forward, here[1][k][:, :, target], 1), (here, back, here[1][k][:, :, back], -1))
             else:
-                spin.add_direction(out, ahead[0][:, :, target], here[1][3][:, :, target], 3, 1)
-                spin.add_direction(out, behind[0][:, :, target], behind[1][3][:, :, target], 3, -1)
+                moves = ((ahead, target, here[1][3][:, :, target], 1), (behind, target, behind[1][3][:, :, target], -1))
+            for part, near, u, sign in moves:
+                for s, psi in part[0].items():
+                    spin.add_direction(out[s], psi[:, :, near], u, k, sign)
         return out
 
-    def batch(self, target: np.ndarray, t: int, out: np.ndarray) -> pa.RecordBatch:
-        return field_batch(self.base[target] + t * self.plane, out.transpose(2, 0, 1))
+    def batch(self, target: np.ndarray, t: int, out: dict[int, np.ndarray], names: list[str], config: int) -> pa.RecordBatch:
+        """Rows of the target sites: site, psi, and source and configuration if they are asked for."""
+        site = self.base[target] + t * self.plane
+        one = field_batch(np.tile(site, len(out)), np.concatenate([v.transpose(2, 0, 1) for v in out.values()]) if out else np.empty((0, 4, 3), complex))
+        more = {"src": np.repeat(np.array(list(out), np.int32), len(site)), "config_id": np.full(one.num_rows, config, np.int32)}
+        return pa.RecordBatch.from_arrays([*one.columns, *[pa.array(more[n], pa.int32()) for n in names[2:]]], names)
 
 
 class Blocking(NamedTuple):
@@ -339,23 +372,26 @@ def tiled(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, tile
     tile, length = _blocking(psi, spec, 1, tile, budget_bytes, length)
     tiles = math.prod(tiling.counts(spec, tile))
 
+    schema = _schema(psi, links)
+    names = [x.split()[0] for x in schema.split(", ")]
+
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ring: dict[int, tuple] = {}
         box, at = None, None
         for which, tt, rows in _rows_by_slice(batches):
             if which != at:
-                ring, at, box = {}, which, Box(spec, tile, which % tiles, 1)
-                first = which // tiles * length
+                group = Group.of(which, tiles, spec, length)
+                ring, at, box = {}, which, Box(spec, tile, group.tile, 1)
             ring[tt] = box.fill(*rows)
             t = tt - 1 if spec.nt > 1 else tt
-            if first <= t < min(spec.nt, first + length):
+            if group.first <= t < group.last:
                 mine = box.core[(target - t) % 2]
-                yield box.batch(mine, t, box.hop(mine, ring.get(t - 1), ring[t], ring.get(t + 1)))
+                yield box.batch(mine, t, box.hop(mine, ring.get(t - 1), ring[t], ring.get(t + 1)), names, group.config)
             ring.pop(tt - 2, None)
             if len(ring) > 3:
                 raise AssertionError("more than three slices held")
 
-    return _halved(_tagged(psi, links, spec, tile, 1, length).mapInArrow(walk, FIELD), doubled)
+    return _halved(_tagged(psi, links, spec, tile, 1, length).mapInArrow(walk, schema), doubled)
 
 
 def streamed(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, doubled: bool = True) -> DataFrame:
@@ -373,36 +409,40 @@ def fused_tiled(psi: DataFrame, links: DataFrame, spec: LatticeSpec, source: int
     tile, length = _blocking(psi, spec, 2, tile, budget_bytes, length)
     tiles = math.prod(tiling.counts(spec, tile))
 
+    schema = _schema(psi, links)
+    names = [x.split()[0] for x in schema.split(", ")]
+
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ring: dict[int, tuple] = {}
         middle: dict[int, tuple] = {}
         box, at = None, None
         for which, tt, rows in _rows_by_slice(batches):
             if which != at:
-                ring, middle, at, box = {}, {}, which, Box(spec, tile, which % tiles, 2)
-                first = which // tiles * length
-                last = min(spec.nt, first + length)
+                group = Group.of(which, tiles, spec, length)
+                ring, middle, at, box = {}, {}, which, Box(spec, tile, group.tile, 2)
             ring[tt] = box.fill(*rows)
             t = tt - 1
-            if first - 1 <= t <= last:  # the intermediate slice whose neighbours are all there
+            if group.first - 1 <= t <= group.last:  # the intermediate slice whose neighbours are all there
                 q = (1 - source - t) % 2
-                need = box.grown[q] if first <= t < last else box.core[q]  # beyond the ends only the core's time neighbours count
-                made = np.zeros((4, 3, box.size), complex)
-                made[:, :, need] = box.hop(need, ring[t - 1], ring[t], ring[t + 1])
+                need = box.grown[q] if group.first <= t < group.last else box.core[q]  # beyond the ends only the core's time neighbours count
+                made = {}
+                for s, v in box.hop(need, ring[t - 1], ring[t], ring[t + 1]).items():
+                    made[s] = np.zeros((4, 3, box.size), complex)
+                    made[s][:, :, need] = v
                 middle[t] = (made, ring[t][1])
             done = tt - 2
-            if first <= done < last:
+            if group.first <= done < group.last:
                 mine = box.core[(source - done) % 2]
                 out = box.hop(mine, middle[done - 1], middle[done], middle[done + 1])
                 if emit == "mtilde":
-                    out = ring[done][0][:, :, mine] - kappa * kappa / 4 * out
-                yield box.batch(mine, done, out)
+                    out = {s: (ring[done][0][s][:, :, mine] if s in ring[done][0] else 0) - kappa * kappa / 4 * v for s, v in out.items()}
+                yield box.batch(mine, done, out, names, group.config)
                 middle.pop(done - 1, None)
             ring.pop(tt - 2, None)
             if len(middle) > 4 or len(ring) > 3:
                 raise AssertionError("ring overflow")
 
-    out = _tagged(psi, links, spec, tile, 2, length).mapInArrow(walk, FIELD)
+    out = _tagged(psi, links, spec, tile, 2, length).mapInArrow(walk, schema)
     return out if emit == "mtilde" else _halved(out, doubled, 2)
 
 

@@ -15,9 +15,9 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions import fields, spin
+from ..functions import fields, lattice, spin
 from ..functions.lattice import LatticeSpec
-from ..sources.io import checkpoint
+from ..sources.io import checkpoint, discard
 from . import exchange, hop, layout
 
 Apply = Callable[[DataFrame], DataFrame]
@@ -130,6 +130,7 @@ def cg(links: DataFrame, b: DataFrame, spec: LatticeSpec, kappa: float, tol: flo
     start = mt(rhs)
     zero = F.transform("psi", lambda v: v * 0.0)
     state = checkpoint(start.select("site", zero.alias("x"), F.col("psi").alias("r"), F.col("psi").alias("p")), "cg")
+    written = state
     rr = _sum(state, rr=_dot("r", "r")[0])["rr"]
     first, history, k = rr, [(0, rr, 0.0, 0.0, 1.0)], 0
     target = tol * tol * 1e-2 * rr
@@ -143,7 +144,9 @@ def cg(links: DataFrame, b: DataFrame, spec: LatticeSpec, kappa: float, tol: flo
             uu = _sum(u, uu=_dot("psi", "psi")[0])["uu"]
             alpha = rr / uu
             q = mt(u).withColumnRenamed("psi", "q")
-            state = checkpoint(state.join(q, "site").select("site", _add("x", alpha, "p").alias("x"), _add("r", -alpha, "q").alias("r"), "p"), "cg")
+            written, last = checkpoint(state.join(q, "site").select("site", _add("x", alpha, "p").alias("x"), _add("r", -alpha, "q").alias("r"), "p"), "cg"), written
+            discard(u, last)
+            state = written
             new = _sum(state, rr=_dot("r", "r")[0])["rr"]
             beta, rr, k = new / rr, new, k + 1
             state = state.withColumn("p", _add("r", beta, "p"))
@@ -213,24 +216,58 @@ def bicgstab(links: DataFrame, b: DataFrame, spec: LatticeSpec, kappa: float, to
     return Solution(x, residual <= max(tol, 1e-14), k, residual, history)
 
 
-def propagator(links: DataFrame, spec: LatticeSpec, kappa: float, site0: int = 0, components: tuple[tuple[int, int], ...] | None = None, **options) -> DataFrame:
-    """src, site, psi: whole solutions for point sources of all (or the named) spin-colour components."""
+def point_sources(links: DataFrame, spec: LatticeSpec, site0: int, components: list[int]) -> DataFrame:
+    """src, site, psi: a unit at site0 for each component (3 * spin + colour)."""
     spark = links.sparkSession
-    out = None
-    for s, c in components or tuple((s, c) for s in range(4) for c in range(3)):
-        b = layout.to_site_major(fields.point_source(spark, spec, site0, s, c))
-        odd = cg(links, b, spec, kappa, **options).x
-        whole = odd.unionByName(rebuild_even(odd, b, links, spec, kappa)).withColumn("src", F.lit(3 * s + c))
-        out = whole if out is None else out.unionByName(whole)
-    return out.select("src", "site", "psi")
+    src = F.explode(F.array(*map(F.lit, components))).alias("src")
+    rows = lattice.sites(spark, spec).select("site", src)
+    one = lambda k: F.when((F.col("site") == site0) & (k == 2 * F.col("src")), 1.0).otherwise(0.0)
+    return rows.select(F.col("src").cast("int").alias("src"), "site", F.transform(F.sequence(F.lit(0), F.lit(23)), one).alias("psi"))
 
 
-def configurations(spark, sf_dir: str, spec: LatticeSpec, n: int) -> DataFrame:
-    """config_id, site, mu, u: a batch of independent link sets."""
-    out = None
-    for k in range(n):
-        one = fields.pack_links(fields.exact_links(spark, sf_dir, spec, config=k)).withColumn("config_id", F.lit(k))
-        out = one if out is None else out.unionByName(one)
-    return out.select("config_id", "site", "mu", "u")
+def propagator(links: DataFrame, spec: LatticeSpec, kappa: float, site0: int = 0, components: tuple[tuple[int, int], ...] | None = None, tol: float = 1e-10, maxiter: int = 100, **options) -> DataFrame:
+    """src, site, psi: whole solutions for point sources of all (or the named) spin-colour components.
+
+    All components go through conjugate gradients in lockstep: a step applies the matrix to all of them in one job, so that links are shipped
+    once for all, and each has its own alpha and beta (one row a component goes to the driver); those that have converged stand still.
+    """
+    links = checkpoint(links, "links")
+    chosen = [3 * s + c for s, c in components or tuple((s, c) for s in range(4) for c in range(3))]
+    b = checkpoint(point_sources(links, spec, site0, chosen), "sources")
+    m = lambda v: apply_mtilde(v, links, spec, kappa, "fused", **options)
+    mt = adjoint(m)
+    start = mt(reduce_source(b, links, spec, kappa))
+    keys = ["src", "site"]
+    zero = F.transform("psi", lambda v: v * 0.0)
+    state = checkpoint(start.select(*keys, zero.alias("x"), F.col("psi").alias("r"), F.col("psi").alias("p")), "block")
+    by_source = lambda df, a: {r["src"]: r["v"] for r in df.groupBy("src").agg(F.sum(_dot(a, a)[0]).alias("v")).collect()}  # noqa: E731  at most 12 rows
+    scale = lambda values: F.element_at(F.create_map(*[F.lit(x) for k, v in values.items() for x in (int(k), float(v))]), F.col("src"))
+    add = lambda a, factor, c: F.zip_with(a, c, lambda x, y: x + F.col(factor) * y)
+    rr = by_source(state, "r")
+    target = {k: tol * tol * 1e-2 * v for k, v in rr.items()}
+    for _ in range(maxiter):
+        open_ones = {k for k, v in rr.items() if v > target[k]}
+        if not open_ones:
+            break
+        u = checkpoint(m(state.select(*keys, F.col("p").alias("psi"))), "block-u")
+        uu = by_source(u, "psi")
+        alpha = {k: v / uu[k] if k in open_ones else 0.0 for k, v in rr.items()}
+        q = mt(u).withColumnRenamed("psi", "q")
+        moved = state.join(q, keys).withColumn("alpha", scale(alpha)).withColumn("back", -F.col("alpha"))
+        before, state = state, checkpoint(moved.select(*keys, add("x", "alpha", "p").alias("x"), add("r", "back", "q").alias("r"), "p"), "block")
+        discard(u)
+        new = by_source(state, "r")
+        beta = {k: new[k] / v if k in open_ones and v else 0.0 for k, v in rr.items()}
+        rr = new
+        if before is not state and hasattr(before, "written_to"):
+            discard(before)
+        written = state
+        state = state.withColumn("beta", scale(beta)).withColumn("p", add("r", "beta", "p")).drop("beta")
+        state.written_to = written.written_to
+    odd = checkpoint(state.select(*keys, F.col("x").alias("psi")), "block-x")
+    return odd.unionByName(rebuild_even(odd, b, links, spec, kappa)).select("src", "site", "psi")
 
 
+def configurations(spark, sf_dir: str, spec: LatticeSpec, n: int) -> DataFrame:
+    """config_id, site, mu, u: a batch of independent link sets, made in one plan."""
+    return fields.pack_links(fields.exact_links(spark, sf_dir, spec, configs=n))
