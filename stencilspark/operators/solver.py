@@ -117,23 +117,29 @@ def _residual(m: Apply, x: DataFrame, rhs: DataFrame) -> float:
     return (s["d"] / s["b"]) ** 0.5 if s["b"] else 0.0
 
 
-def cg(links: DataFrame, b: DataFrame, spec: LatticeSpec, kappa: float, tol: float = 1e-10, maxiter: int = 100, plan: str = "fused", pipelined: bool = False, reduced: bool = True, refresh: int = 10, **options) -> Solution:
+def cg(links: DataFrame, b: DataFrame, spec: LatticeSpec, kappa: float, tol: float = 1e-10, maxiter: int = 100, plan: str = "fused", pipelined: bool = False, reduced: bool = True, refresh: int = 10, start: DataFrame | None = None, **options) -> Solution:
     """Conjugate gradients on the normal equations of the reduced (or whole) matrix; x is the odd part (or all).
 
     pipelined: the dot products of an iteration come from one aggregate; the residual is computed anew every
     `refresh` iterations, as its recurrence drifts.  A zero source gives x = 0 at once; maxiter=0 gives x = 0.
+    start: a first guess of x (else zero); tolerances stay relative to the source.
     """
     links = checkpoint(links, "links")  # made once, read in every iteration
     m, rhs = _solve_parts(links, b, spec, kappa, plan, reduced, **options)
     rhs = checkpoint(rhs, "rhs")
     mt = adjoint(m)
-    start = mt(rhs)
+    whole = mt(rhs)
     zero = F.transform("psi", lambda v: v * 0.0)
-    state = checkpoint(start.select("site", zero.alias("x"), F.col("psi").alias("r"), F.col("psi").alias("p")), "cg")
+    if start is None:
+        state = checkpoint(whole.select("site", zero.alias("x"), F.col("psi").alias("r"), F.col("psi").alias("p")), "cg")
+        first = rr = _sum(state, rr=_dot("r", "r")[0])["rr"]
+    else:
+        left = fields.axpy(-1.0, mt(m(start)), whole).withColumnRenamed("psi", "r")
+        state = checkpoint(left.join(start.withColumnRenamed("psi", "x"), "site").select("site", "x", "r", F.col("r").alias("p")), "cg")
+        first, rr = _sum(whole, rr=_dot("psi", "psi")[0])["rr"], _sum(state, rr=_dot("r", "r")[0])["rr"]
     written = state
-    rr = _sum(state, rr=_dot("r", "r")[0])["rr"]
-    first, history, k = rr, [(0, rr, 0.0, 0.0, 1.0)], 0
-    target = tol * tol * 1e-2 * rr
+    history, k = [(0, rr, 0.0, 0.0, (rr / first) ** 0.5 if first else 1.0)], 0
+    target = tol * tol * 1e-2 * first
     as_field = lambda name: state.select("site", F.col(name).alias("psi"))
     if pipelined:
         step = _pipelined_cg(state, m, mt, rr, target, maxiter, refresh, history)

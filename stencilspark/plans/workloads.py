@@ -802,7 +802,7 @@ def clock(df: DataFrame) -> DataFrame:
 
 @query("stream_source_tumbling", WINDOWED.format(start=CLOCK.format("date_trunc('day', ts)"), stop=CLOCK.format("date_trunc('day', ts) + INTERVAL 1 DAY"), source="events"))
 def _(spark, sf):
-    return clock(streaming.drain(streaming.windowed_source(streaming.read_sources(spark, sf, L1), L1), "tumbling_source"))
+    return clock(streaming.drain(streaming.windowed_source(streaming.read_sources(spark, sf, L1), L1), "tumbling_source", "complete"))
 
 
 HALF_DAYS = "(SELECT *, to_timestamp(floor(epoch(ts) / 43200) * 43200 - 43200 * k) AT TIME ZONE 'UTC' AS b FROM events, (VALUES (0), (1)) v(k))"
@@ -810,7 +810,7 @@ HALF_DAYS = "(SELECT *, to_timestamp(floor(epoch(ts) / 43200) * 43200 - 43200 *
 
 @query("stream_source_sliding", WINDOWED.format(start=CLOCK.format("b"), stop=CLOCK.format("b + INTERVAL 1 DAY"), source=HALF_DAYS))
 def _(spark, sf):
-    return clock(streaming.drain(streaming.windowed_source(streaming.read_sources(spark, sf, L1), L1, "sliding"), "sliding_source"))
+    return clock(streaming.drain(streaming.windowed_source(streaming.read_sources(spark, sf, L1), L1, "sliding"), "sliding_source", "complete"))
 
 
 SESSIONS = f"""(SELECT *, min(ts) OVER g AS a, max(ts) OVER g AS z FROM (SELECT *, SUM(fresh) OVER (PARTITION BY s, c ORDER BY ts) AS k FROM
@@ -819,7 +819,7 @@ SESSIONS = f"""(SELECT *, min(ts) OVER g AS a, max(ts) OVER g AS z FROM (SELECT
 
 @query("stream_source_session", f"SELECT CAST(count(*) AS BIGINT) AS n_sessions, CAST(SUM(re) AS BIGINT) AS re FROM (SELECT s, c, k, SUM(CAST(ROUND(100 * value) AS BIGINT)) AS re FROM {SESSIONS} GROUP BY s, c, k)")
 def _(spark, sf):
-    s = streaming.drain(streaming.windowed_source(streaming.read_sources(spark, sf, L1), L1, "session"), "session_source")
+    s = streaming.drain(streaming.windowed_source(streaming.read_sources(spark, sf, L1), L1, "session"), "session_source", "complete")
     return s.agg(F.count("*").alias("n_sessions"), F.sum("re").alias("re"))
 
 
@@ -830,7 +830,7 @@ STREAM_HOP = f"""{oracle.base(L0)}, src AS (SELECT to_timestamp(floor(epoch(ts)
 
 @query("stream_hop_window", f"SELECT start, CAST(count(*) AS BIGINT) AS n, CAST(SUM(re * re + im * im) AS BIGINT) AS norm2 FROM ({STREAM_HOP}) WHERE re <> 0 OR im <> 0 GROUP BY start")
 def _(spark, sf):
-    out = streaming.drain(streaming.windowed_hop(streaming.read_sources(spark, sf, L0), fields.exact_links(spark, sf, L0), L0), "window_hop")
+    out = streaming.drain(streaming.windowed_hop(streaming.read_sources(spark, sf, L0), fields.exact_links(spark, sf, L0), L0), "window_hop", "complete")
     return clock(out.where("re <> 0 OR im <> 0").groupBy("start").agg(F.count("*").alias("n"), F.sum(F.col("re") * F.col("re") + F.col("im") * F.col("im")).alias("norm2")))
 
 

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import fields, lattice, spin
 from ..functions.lattice import LatticeSpec
-from ..sources.io import SCHEMAS
+from ..sources.io import SCHEMAS, checkpoint, shared_dir
 
 
 def read_events(spark: SparkSession, directory: str, pattern: str = "events.parquet") -> DataFrame:
@@ -63,18 +65,96 @@ def purchases_after_errors(events: DataFrame, within: str = "1 hour") -> DataFra
     return errors.join(bought, F.expr(f"user_id = buyer AND purchase_ts >= error_ts AND purchase_ts <= error_ts + INTERVAL {within}")).select("user_id", "error_id", "purchase_id")
 
 
-def drain(stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """Run a stream over all that is there now and give the result as a table."""
-    from ..sources.io import shared_dir
+def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
+    """Run a stream over all that is there now and give the result as a table.
 
+    append: finished rows go to the shared folder as files, and the state behind the watermark is freed.  complete and update keep the
+    whole result in memory: for results of bounded size, and for windows that the last events leave open.
+    """
     spark = stream.sparkSession
-    import uuid
-
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}").trigger(availableNow=True).start()
-    query.awaitTermination()
+    at = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{at}/state").trigger(availableNow=True)
+    if mode == "append":
+        writer.format("parquet").option("path", f"{at}/rows").start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(f"{at}/rows")
+    writer.format("memory").queryName(name).start().awaitTermination()
     return spark.table(name)
 
 
+def _arrivals(spark: SparkSession, events: DataFrame, groups: list) -> str:
+    """A folder of files that arrive one after the other; each of groups is a condition on the events of one file."""
+    at = f"{shared_dir(spark)}/arrivals-{uuid.uuid4().hex}"
+    for k, chosen in enumerate(groups):
+        events.where(chosen).coalesce(1).write.parquet(f"{at}/part={k}")
+    return at
+
+
+def _stream(spark: SparkSession, at: str) -> DataFrame:
+    raw = spark.readStream.schema(SCHEMAS["events"] + ", part int").option("maxFilesPerTrigger", 1).option("latestFirst", False).parquet(at)
+    return raw.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def late_counts(spark: SparkSession, events: DataFrame, tardy, late: str) -> DataFrame:
+    """start, n_counted, n_late by day: tardy events arrive in a file of their own after all others.
+
+    What a window has counted is compared with the table; the difference is what came behind the watermark and was dropped.
+    """
+    at = _arrivals(spark, events, [~tardy, F.lit(False), tardy])
+    day = F.window("ts", "1 day")
+    counts = _stream(spark, at).withWatermark("ts", late).groupBy(day.alias("w")).agg(F.count("*").alias("n"))
+    seen = drain(counts, f"late_{uuid.uuid4().hex}", "update").groupBy(F.col("w.start").alias("start")).agg(F.max("n").alias("n_counted"))
+    there = events.withColumn("ts", F.col("ts").cast("timestamp")).groupBy(day.alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
+    out = there.join(seen, "start", "left").select("start", F.coalesce("n_counted", F.lit(0)).alias("n_counted"), "n")
+    return out.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.col("n_counted").cast("long").alias("n_counted"), (F.col("n") - F.col("n_counted")).cast("long").alias("n_late"))
+
+
+def solve_batches(spark: SparkSession, events: DataFrame, links: DataFrame, spec: LatticeSpec, kappa: float, tol: float = 1e-6) -> DataFrame:
+    """One row: micro-batches solved, whether all converged, whether beginning at the solution so far saved steps.
+
+    Sources add up over the batches; each batch solves for the whole source, from zero and from the last solution.
+    """
+    from ..operators import layout, solver
+
+    stream = _stream(spark, _arrivals(spark, events, [F.col("event_id") % 2 == k for k in (0, 1)]))
+    done: list[tuple[bool, int, int]] = []
+    last: dict[str, DataFrame] = {}
+
+    def solve(batch: DataFrame, number: int) -> None:
+        rows = fields.streamed_rows(batch, spec).groupBy("site", "c").agg(F.sum("re").alias("re"), F.sum("im").alias("im"))
+        if "source" in last:
+            rows = rows.unionByName(last["source"]).groupBy("site", "c").agg(F.sum("re").alias("re"), F.sum("im").alias("im"))
+        total = checkpoint(rows, "stream-source")
+        grid = lattice.sites(batch.sparkSession, spec).select("site", F.explode(F.sequence(F.lit(0), F.lit(11))).alias("c")).join(total, ["site", "c"], "left")
+        b = layout.to_site_major(grid.select("site", F.floor(F.col("c") / 3).cast("int").alias("spin"), F.pmod("c", F.lit(3)).cast("int").alias("color"), F.coalesce("re", F.lit(0)).alias("re"), F.coalesce("im", F.lit(0)).alias("im")))
+        cold = solver.cg(links, b, spec, kappa, tol=tol)
+        warm = solver.cg(links, b, spec, kappa, tol=tol, start=last["x"]) if "x" in last else cold
+        last.update(source=total, x=warm.x)
+        done.append((cold.converged and warm.converged, cold.iterations, warm.iterations))
+
+    at = f"{shared_dir(spark)}/solves-{uuid.uuid4().hex}"
+    stream.writeStream.foreachBatch(solve).option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
+    return spark.createDataFrame([(len(done), all(c for c, _, _ in done), done[-1][2] <= done[-1][1])], "batches long, all_converged boolean, warm_start_saves_steps boolean")
+
+
+def resumed_counts(spark: SparkSession, events: DataFrame, spec: LatticeSpec) -> DataFrame:
+    """site, n: events of each site, by a stream that ends after half of its files and goes on from its checkpoint in a second query."""
+    half = [F.col("event_id") % 2 == k for k in (0, 1)]
+    at = _arrivals(spark, events, half[:1])
+    folder = f"{shared_dir(spark)}/resumed-{uuid.uuid4().hex}"
+
+    def run() -> None:
+        rows = _stream(spark, at).withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["event_id"])
+        rows = fields.streamed_rows(rows, spec).select("site")
+        rows.writeStream.format("parquet").option("path", f"{folder}/rows").option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+
+    run()
+    # what has been read comes again, with the other half: the checkpoint knows the first files, the state knows the events
+    events.where(half[1]).coalesce(1).write.parquet(f"{at}/part=1")
+    events.where(half[0]).coalesce(1).write.parquet(f"{at}/part=2")
+    run()
+    return spark.read.parquet(f"{folder}/rows").groupBy("site").agg(F.count("*").alias("n"))
+
+
 def site_totals(rows: DataFrame) -> DataFrame:
     """site, n, re: running totals of each site in explicit state (an update for each site and micro-batch)."""
     import pandas as pd
