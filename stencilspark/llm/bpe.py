@@ -318,7 +318,7 @@ class Encoder:
     def __init__(self, content: str, pattern: str = _tokenizer_assets.PATTERN):
         self.vocabulary = Vocabulary(content)
         self.pattern = regex.compile(pattern)
-        self.table = ChunkTable(self.encode_chunks, self.vocabulary.added)
+        self.table = ChunkTable(self.encode_chunks, self.vocabulary.added, most=64 << 20)
 
     def encode_chunks(self, chunks: list[str], is_plain: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all chunks, one after the other, and the number of ids of each."""
@@ -404,10 +404,6 @@ def _together(batches, joined: int):
         yield pa.concat_batches(held)
 
 
-#: Bytes of text that are looked up in a chunk table at a time, and Arrow batches put together for it.
-LOOKED_UP, JOINED = 6 << 20, 3
-
-
 def bpe_encode(docs: DataFrame, text: str = "text", path: str | None = None) -> DataFrame:
     """doc_id, ids (array of int) for each row."""
     spark = docs.sparkSession
@@ -416,7 +412,7 @@ def bpe_encode(docs: DataFrame, text: str = "text", path: str | None = None) ->
 
     def run(batches):
         encoder = Encoder(content.value)
-        for batch, texts in batches_of_columns(batches, LOOKED_UP, JOINED):
+        for batch, texts in batches_of_columns(batches):
             ids = encoder.encode(texts)
             flat = np.concatenate(ids) if ids else np.empty(0, np.uint32)
             offsets = np.r_[0, np.cumsum([len(x) for x in ids])].astype(np.int32)
@@ -448,7 +444,7 @@ def bpe_round_trip(docs: DataFrame, text: str = "text", path: str | None = None)
 
     def run(batches):
         encoder = Encoder(content.value)
-        for batch, texts in batches_of_columns(batches, LOOKED_UP, JOINED):
+        for batch, texts in batches_of_columns(batches):
             ids = encoder.encode(texts)
             listed = [hashlib.sha256(x).hexdigest() for x in encoder.vocabulary.decimals(ids)]
             decoded = [hashlib.sha256(x.encode()).hexdigest() for x in encoder.vocabulary.decode_many(ids)]

@@ -86,7 +86,7 @@ def small_batches(spark: SparkSession) -> None:
 
 
 #: Bytes of text that an operator works on at a time.
-TEXT_BYTES = 2 << 20
+TEXT_BYTES = 1 << 20
 
 
 def lean(run):

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, materialize, spread_join
+from .common import discard, lean, materialize, spread_join
 
 LINKS = "a long, b long"
 
@@ -44,16 +44,17 @@ def contracted(links: DataFrame) -> DataFrame:
         for i in range(0, len(kept_a), 100_000):
             yield pa.RecordBatch.from_arrays([pa.array(kept_a[i : i + 100_000]), pa.array(kept_b[i : i + 100_000])], ["a", "b"])
 
-    return links.mapInArrow(contract, LINKS)
+    return links.mapInArrow(lean(contract), LINKS)
 
 
-def connected_components(links: DataFrame, rounds: int = 60) -> DataFrame:
+def connected_components(links: DataFrame, rounds: int = 60, contract: bool = True) -> DataFrame:
     """node, component (smallest node reached) for every node of links (a long, b long) that isn't the smallest itself.
 
     Alternating large-star and small-star steps on the links; each result is written to the shared folder.
-    Links inside a partition are contracted first.  Self links are ignored; nulls are ignored.
+    Links inside a partition are contracted first (contract=False: they are forests already).  Self links are ignored; nulls are ignored.
     """
-    links = contracted(links.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a <> b"))
+    links = links.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a <> b")
+    links = contracted(links) if contract else links
     links = materialize(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
     for _ in range(rounds):
         # each node's larger neighbours move to its smallest one

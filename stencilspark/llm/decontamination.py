@@ -53,7 +53,7 @@ def canonical(known: Tokens, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray
     """(value hashes, kinds, tokens of each text)."""
     each = [_TOKEN.findall(t.decode("utf-8", "replace")) for t in texts]
     counts = np.fromiter(map(len, each), np.int64, len(each))
-    if len(known) > 300_000:
+    if len(known) > 200_000:
         known.clear()
     got = [known[w] for x in each for w in x]
     value = np.fromiter((g[0] for g in got), U64, len(got))

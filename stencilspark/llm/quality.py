@@ -35,7 +35,7 @@ def shape(word: bytes) -> bytes:
 class Features:
     """Column indices of the n-grams of texts."""
 
-    def __init__(self, bits: int, most: int = 300_000):
+    def __init__(self, bits: int, most: int = 200_000):
         self.bits, self.most, self.known = bits, most, {}
 
     def _hash(self, word: bytes) -> tuple[int, int]:

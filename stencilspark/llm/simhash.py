@@ -196,7 +196,7 @@ def near_duplicates(docs: DataFrame, text: str = "text", shingle: int = 3, segme
     prints = found.groupBy("node").agg(F.first("fingerprint").alias("fingerprint"), F.min("doc_id").alias("least"), F.count("*").alias("n"))
     prints = materialize(prints, "simhash-distinct")
     edges = materialize(links(prints, segments, width, most), "simhash-links")
-    reach = connected_components(edges)
+    reach = connected_components(edges, contract=False)
     named = materialize(prints.select("node", "least", "n").join(reach, "node", "left").withColumn("component", F.coalesce("component", "node")), "simhash-named")
     least = materialize(named.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("of")), "simhash-least")
     named = spread_join(named.select("node", "n", "component"), least, "component", "of", named.count())

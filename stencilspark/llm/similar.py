@@ -11,7 +11,7 @@
    that isn't linked to it) - (1 - similarity) has links to the hub's own partners only; its link to the hub says all, and it leaves.
 
 Similarities are exact (shingles by 64-bit hashes), so no pair below the threshold is linked.  A component that stays heavy
-after ROUNDS hubs meets in one task in the end.
+after ROUNDS hubs, or whose hubs thin it by less than a quarter, meets in one task in the end.
 
 Defined cases: A-Z are lower-cased and white space does not count; fewer words than a shingle give one shingle of all words;
 null and empty texts are equal to each other; long texts count whole; a null doc_id is a row like any other, never the smallest one; repeated
@@ -33,7 +33,7 @@ from .simhash import links, packed_fingerprints, shingle_hashes
 #: Fingerprint of LANES * 64 bits in SEGMENTS of WIDTH; at similarity 0.8 a bit differs with 0.152, so 39 of 256 (deviation 5.7).
 LANES, SEGMENTS, WIDTH, DISTANCE = 4, 16, 16, 66
 #: Shingles of a component that may meet in one task; hubs that a heavier one is compared with at most.
-HEAVY, ROUNDS = 1 << 17, 8
+HEAVY, ROUNDS = 1 << 18, 8
 #: The one shingle of a text without words.
 _NOTHING = np.array([xxhash.xxh64_intdigest(b"", 42)], U64)
 
@@ -153,13 +153,15 @@ def _distance_to_hub(batches):
 
 def thinned(sets: DataFrame, similarity: float) -> tuple[DataFrame, list[DataFrame]]:
     """(sets that still have to meet, links found): heavy components are compared with one hub a round."""
-    reach, found = 1.0 - similarity, []
+    reach, found, before = 1.0 - similarity, [], None
     weight = F.octet_length("hashes") / 8
     for k in range(ROUNDS):
         heavy = sets.groupBy("component").agg(F.sum(weight).alias("w"), F.min_by("node", F.xxhash64("node", F.lit(k))).alias("hub")).where(F.col("w") > HEAVY)
         heavy = materialize(heavy, "similar-heavy")
-        if not heavy.limit(1).count():
+        left = heavy.agg(F.sum("w")).first()[0] or 0
+        if not left or before is not None and left > 0.75 * before:  # none, or hubs don't help: their members lie all around the threshold
             break
+        before = left
         # one set for HEAVY shingles of the input
         hubs = materialize(sets.join(F.broadcast(heavy.select("component", F.col("hub").alias("node"))), ["component", "node"]).select("component", F.col("node").alias("hub"), F.col("hashes").alias("hub_hashes")).dropDuplicates(["component"]), "similar-hubs")
         held = hubs.agg(F.sum(F.octet_length("hub_hashes"))).first()[0] or 0
@@ -172,8 +174,8 @@ def thinned(sets: DataFrame, similarity: float) -> tuple[DataFrame, list[DataFra
         done = (F.col("node") == F.col("hub")) | (F.col("d") <= reach + 1e-12) & (F.col("edge").isNull() | (F.col("d") < F.col("edge") - reach - 1e-9))
         rest = kept.where(~done).select("component", "node", "hashes")
         light = sets.join(F.broadcast(heavy.select("component")), "component", "left_anti")
-        before, sets = sets, materialize(light.unionByName(rest), "similar-rest")
-        discard(before, hubs, heavy)
+        old, sets = sets, materialize(light.unionByName(rest), "similar-rest")
+        discard(old, hubs, heavy)
     return sets, found
 
 
@@ -190,7 +192,7 @@ def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0
     found = materialize(signatures(docs, text, shingle, key), "similar-signatures")
     prints = found.groupBy("node").agg(F.first("fingerprint").alias("fingerprint"), F.min("row").alias("row"), F.count("*").alias("of"))
     prints = materialize(prints, "similar-distinct")
-    rough = connected_components(materialize(links(prints, SEGMENTS, WIDTH, DISTANCE, LANES), "similar-rough-links"))
+    rough = connected_components(materialize(links(prints, SEGMENTS, WIDTH, DISTANCE, LANES), "similar-rough-links"), contract=False)
     rough = rough.union(rough.select("component", "component").distinct())
     members = materialize(prints.select("node", "row").join(rough, "node").select("row", "component", "node"), "similar-members")
     sets = materialize(shingle_sets(docs, members, text, shingle, key), "similar-sets")
@@ -217,7 +219,7 @@ def similar_documents(docs: DataFrame, text: str = "text", similarity: float = 0
     edges = meet.mapInArrow(lean(verify), "a long, b long")
     for one in near:
         edges = edges.unionByName(one)
-    reach = connected_components(edges)
+    reach = connected_components(materialize(edges, "similar-links"), contract=False)
     # the row that stays: the smallest doc_id of the component, and of equal ids the smallest row
     linked = prints.select("node", "of").join(reach, "node", "left").withColumn("component", F.coalesce("component", "node"))
     linked = materialize(linked, "similar-components")

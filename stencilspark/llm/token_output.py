@@ -28,12 +28,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import JOINED, LOOKED_UP, ChunkTable, batches_of_columns, vocabulary_content
+from .bpe import ChunkTable, batches_of_columns, vocabulary_content
 from .common import lean, partitions, ranges, shared_dir, small_batches
 
 FIRST_RULE = 1 << 20  # symbols below are token ids
 EVERY = 1024
 MAGIC = b"RPG1"
+#: Bytes of text that are looked up in the chunk table at a time, and Arrow batches put together for it.
+LOOKED_UP, JOINED = 6 << 20, 3
 SHARD = "part int, shard int, start long, n_tokens long, n_docs int, n_null int, doc_ids binary, payload binary"
 
 
