@@ -63,7 +63,8 @@ def main() -> None:
         two = clock(f"two_stage {label}", lambda: hop.two_stage(odd, rows, spec, 1), 2 * half)
         untiled = clock(f"untiled {label}", lambda: hop.streamed(odd, rows, spec, 0), half)
         baseline = clock(f"site_major {label}", lambda: hop.site_major(odd, full, spec, 0), half)
-        clock(f"xline {label}", lambda: hop.xline(odd, full, spec, 0), half)
+        lines, link_lines = io.checkpoint(hop.to_lines(odd, spec)), io.checkpoint(hop.to_link_lines(full, spec))
+        clock(f"xline {label}", lambda: hop.xline_of_lines(lines, link_lines, spec, 0), half)
         ratios |= {f"two stages over fused {label}": two / fused, f"tiled over fused, for each hop {label}": 2 * tiled / fused, f"untiled over tiled {label}": untiled / tiled, f"untiled over fused, for each hop {label}": 2 * untiled / fused, f"baseline over tiled {label}": baseline / tiled, f"baseline over fused, for each hop {label}": 2 * baseline / fused}
         if label == "16x16x16x64":
             for side in (8, 4):  # smaller budgets give smaller tiles

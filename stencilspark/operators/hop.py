@@ -489,57 +489,93 @@ def chunked(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, gr
     return _halved(_deal(rows, math.prod(grid)).mapInArrow(run, FIELD), doubled)
 
 
-def xline(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, doubled: bool = True) -> DataFrame:
-    """A row a line of the target parity, with the eight neighbour lines and their links; sites of a line are worked on together."""
-    source = 1 - target
-    half = spec.nx // 2
-    marked = lattice.with_coordinates(psi, spec)
-    line = ["y", "z", "t"]
-    lines = marked.groupBy(*line).agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("x", "psi"))), lambda e: e["psi"])).alias("psi"))
-    u = lattice.with_coordinates(links, spec).groupBy("parity", "mu", *line).agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("x", "u"))), lambda e: e["u"])).alias("u"))
-    moves = []
-    for mu in spec.directions:
-        for sign in (1, -1):
-            c = {a: F.col(a) if k + 1 != mu else F.pmod(F.col(a) + sign, F.lit(spec.extents[mu])).cast("int") for k, a in enumerate(line)}
-            moves.append(F.struct(F.lit(mu).alias("mu"), F.lit(sign).alias("sign"), *[v.alias("n" + k) for k, v in c.items()]))
-    targets = lattice.sites(psi.sparkSession, spec).where("x = 0").select(*line, F.inline(F.array(*moves)))
-    near = lines.select(*[F.col(a).alias("n" + a) for a in line], "psi")
-    ahead = u.where(F.col("parity") == target).select("mu", *line, F.lit(1).alias("sign"), "u")
-    behind = u.where(F.col("parity") == source).select("mu", *[F.col(a).alias("n" + a) for a in line], F.col("u").alias("ub"))
-    joined = targets.join(near, ["ny", "nz", "nt"]).join(ahead, ["mu", "sign", *line], "left").join(behind, ["mu", "ny", "nz", "nt"])
-
-    def kernel(batches):
+def to_lines(psi: DataFrame, spec: LatticeSpec) -> DataFrame:
+    """(line, v): a row a packed X-line of one parity, its spinors in order of x.  The stored form of the X-line plan."""
+    row = F.array_sort(F.collect_list(F.struct("site", "psi")))
+    return psi.groupBy(F.floor(F.col("site") / spec.nx).alias("line")).agg(F.flatten(F.transform(row, lambda e: e["psi"])).alias("v"))
+
+
+def to_link_lines(links: DataFrame, spec: LatticeSpec) -> DataFrame:
+    """(parity, line, u): a row a line and parity, its links in order of direction and x."""
+    row = F.array_sort(F.collect_list(F.struct("mu", "site", "u")))
+    marked = lattice.with_coordinates(links, spec)
+    return marked.groupBy("parity", F.floor(F.col("site") / spec.nx).alias("line")).agg(F.flatten(F.transform(row, lambda e: e["u"])).alias("u"))
+
+
+def xline_of_lines(lines: DataFrame, link_lines: DataFrame, spec: LatticeSpec, target: int) -> DataFrame:
+    """Hop over stored lines.
+
+    A source line projects its spinors for the eight directions, and for those behind also applies its own links; half spinors go to
+    their target lines, where links and sums are applied to whole lines at once.
+    """
+    half, geometry = spec.nx // 2, Geometry(spec)
+    directions = [(mu, sign) for mu in spec.directions for sign in (1, -1)]
+
+    def link_lists(column: pa.Array) -> np.ndarray:
+        values, lengths = column_array(column)
+        width = int(lengths[0]) // (half * len(spec.directions))
+        return links_of(values, width).reshape(len(lengths), len(spec.directions), half, 3, 3)
+
+    def rows(line: np.ndarray, k: int, values: np.ndarray) -> pa.RecordBatch:
+        numbers = np.ascontiguousarray(values).reshape(len(line), -1).view(np.float64)
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(0, numbers.size + 1, numbers.shape[1], dtype=np.int32)), pa.array(numbers.ravel()))
+        return pa.RecordBatch.from_arrays([pa.array(line), pa.array(np.full(len(line), k, np.int32)), lists], ["line", "k", "v"])
+
+    def send(batches):
         for b in batches:
             if not b.num_rows:
                 continue
-            y, z, t, mu, sign = (b.column(k).to_numpy(zero_copy_only=False) for k in range(5))
-            field = spin.as_complex(column_array(b.column(5))[0], half, 4, 3)
-            values, lengths = column_array(b.column(7))
-            back = links_of(values, int(lengths[0]) // half).reshape(-1, half, 3, 3)
-            forward = np.zeros_like(back)
-            values, lengths = column_array(b.column(6))
-            if lengths.any():
-                forward[lengths > 0] = links_of(values, int(lengths.max()) // half).reshape(-1, half, 3, 3)
-            odd = (target + y + z + t) % 2  # the target line's first site is at x = odd
-            out = np.zeros((len(y), half, 4, 3), complex)
-            for m, s in {*zip(mu.tolist(), sign.tolist(), strict=True)}:
-                for o in (0, 1):
-                    k = np.flatnonzero((mu == m) & (sign == s) & (odd == o))
-                    if not len(k):
-                        continue
-                    near_field, link = field[k], (forward if s > 0 else back)[k]
-                    turn = (-o if s > 0 else 1 - o) if m == 0 else 0  # neighbours along x lie in the same line, perhaps one place on
-                    near_field = np.roll(near_field, turn, axis=1)
-                    if s < 0:
-                        link = np.roll(link, turn, axis=1)
-                    out[k] = spin.direction(near_field.reshape(-1, 4, 3), link.reshape(-1, 3, 3), m, s).reshape(len(k), half, 4, 3)
-            x = 2 * np.arange(half)[None, :] + odd[:, None]
-            site = x + spec.nx * (y[:, None] + spec.ny * (z[:, None] + spec.nz * t[:, None].astype(np.int64)))
-            yield field_batch(site.ravel(), out.reshape(-1, 4, 3))
-
-    parts = joined.select(*line, "mu", "sign", "psi", "u", "ub").mapInArrow(kernel, FIELD)
-    out = parts.groupBy("site").agg(*[F.sum(F.col("psi")[k]).alias(f"k{k}") for k in range(24)])
-    return _halved(out.select("site", F.array(*[f"k{k}" for k in range(24)]).alias("psi")), doubled)
+            line = b.column(0).to_numpy()
+            field = spin.as_complex(column_array(b.column(1))[0], 4, 3).reshape(-1, half, 4, 3)
+            u = link_lists(b.column(2))
+            for k, (mu, sign) in enumerate(directions):
+                v = np.matmul(spin.project_matrix(mu, sign), field)
+                if sign < 0:
+                    v = np.matmul(v, u[:, spec.directions.index(mu)].conj())
+                to = line if mu == 0 else geometry.move(line * spec.nx, mu, -sign) // spec.nx
+                yield rows(to, k, v)
+
+    def receive(batches):
+        tail = None
+        for b in batches:
+            table = pa.Table.from_batches([b]) if tail is None else pa.concat_tables([tail, pa.Table.from_batches([b])])
+            whole = table.num_rows // (len(directions) + 1) * (len(directions) + 1)
+            if whole:
+                yield settle(table.slice(0, whole).combine_chunks())
+            tail = table.slice(whole)
+        if tail is not None and tail.num_rows:
+            raise AssertionError("a line lacks directions")
+
+    def settle(table: pa.Table) -> pa.RecordBatch:
+        """Every line has a row of links (k = -1) and one a direction, in this order."""
+        each = len(directions) + 1
+        line = table.column("line").to_numpy()[::each]
+        column = table.column("v").chunk(0)
+        u = link_lists(column.take(pa.array(np.arange(0, table.num_rows, each))))
+        n = len(line)
+        odd = (target + sum(geometry.at(line * spec.nx, k) for k in (1, 2, 3))) % 2  # the line's first site is at x = odd
+        out = np.zeros((n, half, 4, 3), complex)
+        for k, (mu, sign) in enumerate(directions):
+            v = spin.as_complex(column_array(column.take(pa.array(np.arange(k + 1, table.num_rows, each))))[0], 2, 3).reshape(n, half, 2, 3)
+            if mu == 0:  # neighbours along x lie in the same line, perhaps one place on
+                turned = np.roll(v, -1 if sign > 0 else 1, axis=1)
+                v = np.where(((odd == 1) if sign > 0 else (odd == 0))[:, None, None, None], turned, v)
+            if sign > 0:
+                v = np.matmul(v, u[:, spec.directions.index(mu)].swapaxes(-1, -2))
+            out += np.matmul(spin.rebuild_matrix(mu, sign), v)
+        site = line[:, None] * spec.nx + 2 * np.arange(half) + odd[:, None]
+        return field_batch(site.ravel(), out.reshape(-1, 4, 3))
+
+    own = link_lines.where(F.col("parity") == 1 - target).select("line", "u")
+    sent = lines.join(own, "line").select("line", "v", "u").mapInArrow(send, "line bigint, k int, v array<double>")
+    gathered = sent.unionByName(link_lines.where(F.col("parity") == target).select("line", F.lit(-1).alias("k"), F.col("u").alias("v")))
+    n = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return gathered.repartition(n, "line").sortWithinPartitions("line", "k").mapInArrow(receive, FIELD)
+
+
+def xline(psi: DataFrame, links: DataFrame, spec: LatticeSpec, target: int, doubled: bool = True) -> DataFrame:
+    """The X-line hop from site rows: packs both fields into lines first."""
+    return _halved(xline_of_lines(to_lines(psi, spec), to_link_lines(links, spec), spec, target), doubled)
 
 
 def choose_plan(spec: LatticeSpec, budget_bytes: int, hops: int, tasks: int = 1) -> str:

@@ -71,12 +71,23 @@ def time_copies(df: DataFrame, spec: LatticeSpec, radius: int, length: int | Non
         return df.withColumns({"segment": F.lit(0), "tt": F.col("t")})
     length = length or spec.nt
     n = segments(spec.nt, length)
+    at = lambda k, tt: F.struct(F.lit(k).cast("int").alias("segment") if isinstance(k, int) else k.cast("int").alias("segment"), tt.cast("int").alias("tt"))
+    if spec.nt - (n - 1) * length >= radius:  # each slice is there for its own segment and, near an end, for the next one
+        k = F.floor(F.col("t") / length)
+        inside = F.col("t") - k * length
+        left = F.least(F.lit(length), spec.nt - k * length) - inside  # slices up to the segment's end
+        own = at(k, F.col("t"))
+        before = at(F.when(k == 0, n - 1).otherwise(k - 1), F.when(k == 0, F.col("t") + spec.nt).otherwise(F.col("t")))
+        after = at(F.when(k == n - 1, 0).otherwise(k + 1), F.when(k == n - 1, F.col("t") - spec.nt).otherwise(F.col("t")))
+        low, high = inside < radius, left <= radius
+        places = F.when(low & high, F.array(own, before, after)).when(low, F.array(own, before)).when(high, F.array(own, after)).otherwise(F.array(own))
+        return df.select(*df.columns, F.inline(places))
     places = []
     for k in range(n):
         first, last = k * length - radius, min(spec.nt, (k + 1) * length) + radius
         for shift in (-1, 0, 1):
             tt = F.col("t") + shift * spec.nt
-            places.append(F.when((tt >= first) & (tt < last), F.struct(F.lit(k).alias("segment"), tt.alias("tt"))))
+            places.append(F.when((tt >= first) & (tt < last), at(k, tt)))
     return df.select(*df.columns, F.inline(F.filter(F.array(*places), lambda v: v.isNotNull())))
 
 

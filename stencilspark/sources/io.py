@@ -5,6 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
@@ -89,9 +91,10 @@ class _LatticeReader(DataSourceReader):
 
     def read(self, block):
         nx, ny, nz, nt = self.extents
-        for site in range(block.start, block.stop):
-            x, y, z, t = site % nx, site // nx % ny, site // (nx * ny) % nz, site // (nx * ny * nz) % nt
-            yield site, x, y, z, t, (x + y + z + t) % 2
+        for start in range(block.start, block.stop, 100_000):  # Arrow batches, not rows
+            site = np.arange(start, min(block.stop, start + 100_000), dtype=np.int64)
+            c = [(site // s % n).astype(np.int32) for s, n in ((1, nx), (nx, ny), (nx * ny, nz), (nx * ny * nz, nt))]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (site, *c, sum(c) % 2)], ["site", "x", "y", "z", "t", "parity"])
 
 
 class LatticeSource(DataSource):

@@ -11,7 +11,7 @@ import __spark_entry__
 from stencilspark.functions import fields, lattice, spin
 from stencilspark.functions.lattice import LatticeSpec
 from stencilspark.operators import exchange, hop, layout, solver, tiling
-from stencilspark.plans import costmodel, workloads
+from stencilspark.plans import costmodel, experiments, workloads  # noqa: F401
 from stencilspark.sources import io
 
 SMALL = LatticeSpec(4, 2, 4, 2)
@@ -145,7 +145,58 @@ def test_validate(spark):
         fields.validate(bad).count()
 
 
-FAST = ["sites_parity_L1", "exact_links_L1", "aggregated_source_L1", "hop_relational_eo_L1", "hop_tiled_compressed_L1", "double_hop_fused_tiled_L1", "exchange_overlap_L1", "layout_xline_roundtrip_L0", "xline_shift_L0", "halo_counts_L2", "bounds_table", "stream_source_tumbling", "asof_link_config", "rollup_norm_region", "udf_su3_mul"]
+def test_blockings():
+    """Time is cut before tiles are; every task gets a group; fused is chosen where its halo costs less than a second shuffle."""
+    large = LatticeSpec(16, 16, 16, 64)
+    assert hop.default_blocking(large, 1, tasks=8) == ((16, 16, 16), 8)
+    for tasks in (1, 8, 64):
+        for hops in (1, 2):
+            b = hop.default_blocking(large, hops, tasks=tasks)
+            assert math.prod(tiling.counts(large, b.tile)) * tiling.segments(large.nt, b.length) >= tasks
+    assert hop.default_blocking(LatticeSpec(256, 256, 256, 8), 1, 64 << 20).tile != (256, 256, 256)
+    assert hop.choose_plan(large, 1 << 28, 2, 8) == "fused"
+    assert costmodel.tile_fits((8, 8, 8), 3, 2, 96, 48, 12 << 20) and not costmodel.tile_fits((40, 40, 40), 3, 2, 96, 48, 12 << 20)
+
+
+def test_halo_factor_counts_rows(spark):
+    spec = LatticeSpec(8, 8, 8, 8)
+    for tile, radius in (((4, 8, 8), 1), ((8, 8, 8), 2), ((4, 4, 8), 1)):
+        copies = tiling.time_copies(tiling.assign(lattice.sites(spark, spec), spec, tile, radius), spec, radius, 4).count()
+        assert copies == round(hop.halo_factor(spec, hop.Blocking(tile, 4), radius) * spec.volume)
+
+
+def test_slices_of_segments(spark):
+    spec = LatticeSpec(2, 2, 2, 10)
+    for length, radius in ((10, 2), (4, 2), (3, 1), (1, 1), (4, 1), (1, 2)):
+        got = sorted((r.segment, r.tt, r.t) for r in tiling.time_copies(lattice.sites(spark, spec).where("x + y + z = 0"), spec, radius, length).collect())
+        n = tiling.segments(10, length)
+        assert got == sorted((k, tt, tt % 10) for k in range(n) for tt in range(k * length - radius, min(10, (k + 1) * length) + radius))
+
+
+def test_stored_parts_exchange_faces_only(spark, small):
+    """One exchange, of surface rows; inner and rim sites make the whole."""
+    grid = exchange.grid_nd(SMALL, 4)
+    odd = small[2].join(lattice.sites(spark, SMALL, 1).select("site"), "site")
+    placed = exchange.place(odd, small[3], SMALL, grid)
+    expected = rows_of(layout.to_long(hop.tiled(odd, small[3], SMALL, 0, (2, 2, 2))))
+    for half in (True, False):
+        for overlap in (True, False):
+            df = exchange.hop_placed(placed, 0, half, overlap)
+            assert costmodel.plan_measures(df)["exchanges"] == 1
+            assert rows_of(layout.to_long(df)) == expected
+    faces = exchange.crossing(placed).count()
+    assert faces == round(costmodel.surface_share(grid.local, grid.parts) * SMALL.volume) // 2
+    placed.drop()
+
+
+def test_configuration_in_force_across_months(spark):
+    """A month without a configuration of its own begins with the last one before it."""
+    events = spark.sql("SELECT * FROM VALUES (1L, TIMESTAMP_NTZ '2024-01-01'), (2L, TIMESTAMP_NTZ '2024-01-20'), (3L, TIMESTAMP_NTZ '2024-02-03'), (4L, TIMESTAMP_NTZ '2024-04-30'), (5L, TIMESTAMP_NTZ '2024-05-02') AS v(event_id, ts)")
+    configs = spark.sql("SELECT * FROM VALUES (7, TIMESTAMP_NTZ '2024-01-10'), (8, TIMESTAMP_NTZ '2024-05-01') AS v(config_id, since)")
+    assert {r.event_id: r.config_id for r in workloads.latest_config(events, configs).collect()} == {2: 7, 3: 7, 4: 7, 5: 8}
+
+
+FAST = ["tile_sides", "platform_sweep", "strong_scaling_faces", "weak_scaling_faces_small", "layout_bytes_contrast_L1", "exchange_rows_L1", "configurations_hop_L0", "hop_float_L0", "mtilde_float_L0", "cg_3iter_L0", "capacity_overflow", "tile_budget_sweep", "measure_formulas", "efficiency_against_bounds", "solver_scaling", "exchange_exposure", "udtf_tile_halo", "sql_function_neighbours", "stream_late_data", "stream_recovery", "asof_link_config_months", "apply_mtilde_L1", "apply_m_L1", "reduce_source_L0", "hop_xline_L1", "sites_parity_L1", "exact_links_L1", "aggregated_source_L1", "hop_relational_eo_L1", "hop_tiled_compressed_L1", "double_hop_fused_tiled_L1", "exchange_overlap_L1", "layout_xline_roundtrip_L0", "xline_shift_L0", "halo_counts_L2", "bounds_table", "stream_source_tumbling", "asof_link_config", "rollup_norm_region", "udf_su3_mul"]
 
 
 @pytest.mark.parametrize("name", FAST)
