@@ -627,3 +627,107 @@ def test_planted_benchmark_passages(spark):
     planted = {d for d, t in docs.items() if any(i in t for i in items)}
     got = {r.doc_id for r in queries.op1_decontamination(spark, sf).where("contaminated").collect()}
     assert planted <= got and len(got - planted) <= 0.02 * len(docs)
+
+
+def brute_tokens(text):
+    """(lower-cased token, kind) of a text: 0 plain, 1 number, 2 name, 3 unit after a number."""
+    out = []
+    for t in decontamination._TOKEN.findall(text or ""):
+        low = t.lower()
+        kind = 1 if t[0].isdigit() else 2 if t[0] != low[0] else 0
+        out.append((low, 3 if low in decontamination.UNITS and out and out[-1][1] == 1 else kind))
+    return out
+
+
+def brute_contaminated(docs, items, size=13, least=5):
+    """Contaminated documents by comparing all windows as sequences; slots are judged along runs of windows."""
+    enough = lambda n: -(-least * n // size)
+    plain = lambda w: sum(k == 0 for _, k in w)
+    template = lambda w: [low if k == 0 else k for low, k in w]
+    one_to_one = lambda pairs: len({a for a, _ in pairs}) == len({b for _, b in pairs}) == len(pairs)
+    found = set()
+    for d, text in docs:
+        words = brute_tokens(text)
+        for item, question in items:
+            tokens = brute_tokens(question)
+            n = min(size, len(tokens))
+            if not n:
+                continue
+            by_shift = defaultdict(dict)
+            few = False
+            for i in range(len(tokens) - n + 1):
+                w = tokens[i : i + n]
+                is_few = plain(w) < enough(n)
+                if is_few and plain(tokens) < enough(n):
+                    is_few = None  # says nothing as a template
+                few |= bool(is_few)
+                for j in range(len(words) - n + 1):
+                    v = words[j : j + n]
+                    if [x for x, _ in v] == [x for x, _ in w]:
+                        found.add((d, item))
+                    if is_few is not None and template(v) == template(w):
+                        by_shift[j - i][i] = (is_few, {(a, b) for (a, k), (b, _) in zip(w, v, strict=True) if k})
+            for at in by_shift.values():
+                run: set = set()
+                before = None
+                for i in sorted(k for k, (is_few, _) in at.items() if not is_few):
+                    if before is not None and i != before + 1:
+                        run = set()
+                    run = run | at[i][1]
+                    before = i
+                    if i + 1 not in at or at[i + 1][0]:
+                        if one_to_one(run):
+                            found.add((d, item))
+                if few and len(at) == len(tokens) - n + 1 and one_to_one(set().union(*(p for _, p in at.values()))):
+                    found.add((d, item))
+    return found
+
+
+def test_decontamination_against_brute_force(spark):
+    rng = random.Random(21)
+    names, units = ["Tom", "Ann", "Bob", "Eve"], ["kg", "km", "hours"]
+    plain = [f"word{chr(97 + k)}" for k in range(12)]
+    part = lambda: rng.choice([*plain, *plain, *plain, rng.choice(names), str(rng.randint(2, 9)), f"{rng.randint(2, 9)} {rng.choice(units)}"])
+    items = [(k, " ".join(part() for _ in range(rng.choice([6, 10, 13, 16, 22])))) for k in range(14)] + [(90, None), (91, "4 5 6 7")]
+    docs = []
+    for k in range(120):
+        words = (rng.choice(items)[1] or "x").split()
+        swap = {w: rng.choice(names) if w in names else str(rng.randint(2, 9)) for w in words if w in names or w.isdigit()} if rng.random() < 0.7 else {}
+        words = [swap.get(w, w) for w in words]
+        if rng.random() < 0.4:  # one word, name or number of the copy is edited
+            words[rng.randrange(len(words))] = part().split()[0]
+        if rng.random() < 0.2:
+            words = [w.upper() for w in words]
+        docs.append((k, " ".join([*(part() for _ in range(rng.randint(0, 6))), *words, *(part() for _ in range(rng.randint(0, 6)))])))
+    expected = brute_contaminated(docs, items)
+    assert 20 < len({d for d, _ in expected}) < 115
+    out = decontamination.decontaminate(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    assert {(r.doc_id, i) for r in out.collect() for i in r.item_ids} == expected
+
+
+def test_scores_against_brute_force(spark, edge, real):
+    """Scores summed n-gram by n-gram in plain Python."""
+    weights = np.random.default_rng(5).normal(size=(1 << 12) + 1).astype(np.float32)
+    mask = (1 << 64) - 1
+
+    def mix(h):
+        h ^= h >> 33
+        h = h * 0xFF51AFD7ED558CCD & mask
+        h ^= h >> 33
+        h = h * 0xC4CEB9FE1A85EC53 & mask
+        return h ^ h >> 33
+
+    def score(text):
+        words = (text or "").encode().split()
+        found = []
+        for make in (lambda w: xxhash.xxh64_intdigest(w.lower(), 1), lambda w: xxhash.xxh64_intdigest(quality.shape(w), 2)):
+            h = [make(w) for w in words]
+            found += [mix(x) >> 52 for x in h]
+            found += [(mix((h[k] * 3 + h[k + 1] * 0x9E3779B97F4A7C15) & mask) if k + 1 < len(h) else 5) >> 52 for k in range(len(h))]
+        z = sum(float(weights[k]) for k in found) * 20 / max(1, len(found)) + float(weights[-1])
+        return 1 / (1 + np.exp(-z))
+
+    for df, rows in ((edge, [r[:2] for r in edge_rows()]), (spark.createDataFrame(real, "doc_id long, text string"), real)):
+        expected = sorted((d, round(score(t), 9)) for d, t in rows)
+        assert sorted((r.doc_id, round(r.score, 9)) for r in quality.score(df, weights).collect()) == expected
+

@@ -71,3 +71,40 @@ def test_quality_stage_keeps_what_the_scores_say(spark):
     scores = quality.score(docs, quality.train(docs, labels))
     good = {r.doc_id for r in scores.where("score >= 0.5").collect()}
     assert {r.doc_id for r in corpus_pipeline.good_quality(spark, docs, SF).collect()} == good
+
+
+def test_stages_against_brute_force(spark):
+    """Exact and near copies, and ids, of whole tables by plain Python."""
+    from stencilspark import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    docs = read(spark, SF, "documents")
+    rows = [(r.doc_id, r.text) for r in docs.collect()]
+    norm = lambda t: "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or "")
+    last = {}
+    for d, t in rows:
+        last[norm(t)] = max(d, last.get(norm(t), d))
+    assert {r.doc_id for r in corpus_pipeline.without_exact_copies(spark, docs, SF).collect()} == set(last.values())
+
+    sets = {}
+    for d, t in rows:
+        w = norm(t).encode().split()
+        sets[d] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))}
+    holders = {}
+    for d, s in sets.items():
+        for x in s:
+            holders.setdefault(x, []).append(d)
+    label = {d: d for d in sets}
+    links = set()
+    for d, s in sets.items():
+        for e in {e for x in s for e in holders[x] if e < d}:
+            if len(s & sets[e]) / len(s | sets[e]) >= 0.8:
+                links.add((d, e))
+    while any(label[a] != label[b] for a, b in links):
+        for a, b in links:
+            label[a] = label[b] = min(label[a], label[b])
+    assert {r.doc_id for r in corpus_pipeline.without_near_copies(spark, docs, SF).collect()} == {d for d, c in label.items() if d == c}
+
+    tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    expected = {d: tok.encode(t or "", add_special_tokens=False).ids for d, t in rows}
+    assert {r.doc_id: r.ids for r in corpus_pipeline.encoded(spark, docs, SF).collect()} == expected
