@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stencilspark.llm import bpe, decontamination, exact_dedup, quality, simhash
-from stencilspark.llm.common import BROADCAST_KEYS, crc32_of_id, materialize, numbered, read
+from stencilspark.llm.common import BROADCAST_KEYS, crc32_of_id, discard, materialize, numbered, read, scratch
 
 #: SQL can't express hashed regression, fingerprints or byte-pair merges; tests compare the stages with brute force.
 ORACLE_SQL = None
@@ -66,7 +66,13 @@ STAGES = [
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last stage's rows.  What a stage has written on its way, and its input, are removed once its result is written."""
     docs = read(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        docs = materialize(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        before = docs
+        with scratch() as written:
+            docs = materialize(stage(spark, before, sf_dir), f"pipeline-{name}")
+            written.pop()  # the result itself, written last
+        if hasattr(before, "written_to"):
+            discard(before)
     return docs

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import ctypes
 import tempfile
 import uuid
@@ -39,9 +40,24 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.written_to = path
+    for tables in _SCRATCH[-1:]:
+        tables.append(out)
     return out
 
 
+_SCRATCH: list[list[DataFrame]] = []
+
+
+@contextlib.contextmanager
+def scratch():
+    """Tables that materialize writes inside are removed at the end, but for those that are taken out of the list."""
+    _SCRATCH.append([])
+    try:
+        yield _SCRATCH[-1]
+    finally:
+        discard(*_SCRATCH.pop())
+
+
 def discard(*tables: DataFrame) -> None:
     """Remove tables of materialize that no frame reads any more."""
     for df in tables:
