@@ -36,6 +36,8 @@ EVERY = 1024
 MAGIC = b"RPG1"
 #: Bytes of text that are looked up in the chunk table at a time, and Arrow batches put together for it.
 LOOKED_UP, JOINED = 6 << 20, 3
+#: Bytes of chunks already encoded that an encoder keeps: of long runs, a third fewer chunks are new to it than with 100 MB.
+TABLE_BYTES = 300 << 20
 SHARD = "part int, shard int, start long, n_tokens long, n_docs int, n_null int, doc_ids binary, payload binary"
 
 
@@ -45,7 +47,7 @@ _ODD = np.uint64(0x9E3779B97F4A7C15)
 
 def _slots(pair: np.ndarray) -> np.ndarray:
     """A number below 2**SLOT_BITS for each pair."""
-    return (pair.view(np.uint64) * _ODD >> np.uint64(64 - SLOT_BITS)).astype(np.int32)
+    return (pair.view(np.uint64) * _ODD >> np.uint64(64 - SLOT_BITS)).view(np.int64)
 
 
 def compress(ids: np.ndarray, rounds: int = 8, least: int = 12, most: int = 8192) -> tuple[np.ndarray, np.ndarray]:
@@ -56,12 +58,16 @@ def compress(ids: np.ndarray, rounds: int = 8, least: int = 12, most: int = 8192
     """
     sym = ids.astype(np.int64)
     rules = np.empty((0, 2), np.int64)
+    table = np.full(1 << SLOT_BITS, -1, np.int32)
     for _ in range(rounds):
         if len(sym) < 2:
             break
-        pair = sym[:-1] << 32 | sym[1:]
+        pair = sym[:-1] << 32
+        pair |= sym[1:]
         slot = _slots(pair)
-        ordered = np.sort(pair[np.bincount(slot, minlength=1 << SLOT_BITS)[slot] >= least])
+        met = np.flatnonzero((np.bincount(slot, minlength=1 << SLOT_BITS) >= least)[slot])
+        pair, slot = pair[met], slot[met]
+        ordered = np.sort(pair)
         cut = np.flatnonzero(np.r_[True, ordered[1:] != ordered[:-1]]) if len(ordered) else np.empty(0, np.int64)
         counts = np.diff(np.r_[cut, len(ordered)])
         often = np.flatnonzero(counts >= least)
@@ -69,21 +75,23 @@ def compress(ids: np.ndarray, rounds: int = 8, least: int = 12, most: int = 8192
             break
         often = often[np.argsort(-counts[often], kind="stable")[:most]]
         chosen = ordered[cut[often]]
-        table = np.full(1 << SLOT_BITS, -1, np.int32)
-        table[_slots(chosen)[::-1]] = np.arange(len(chosen) - 1, -1, -1, dtype=np.int32)
+        own = _slots(chosen)
+        table[own[::-1]] = np.arange(len(chosen) - 1, -1, -1, dtype=np.int32)
         at = table[slot]
-        where = np.flatnonzero(at >= 0)
-        where = where[chosen[at[where]] == pair[where]]
+        table[own] = -1
+        hit = np.flatnonzero((at >= 0) & (chosen[at] == pair))
+        where, at = met[hit], at[hit]
         # of occurrences that overlap, every second one from the left
-        new_run = np.r_[True, np.diff(where) != 1]
-        where = where[(where - where[new_run][np.cumsum(new_run) - 1]) % 2 == 0]
+        run = np.flatnonzero(np.r_[True, np.diff(where) != 1])
+        every_second = (where - np.repeat(where[run], np.diff(np.r_[run, len(where)]))) % 2 == 0
+        where, at = where[every_second], at[every_second]
         is_used = np.zeros(len(chosen), bool)
-        is_used[at[where]] = True
+        is_used[at] = True
         used = np.flatnonzero(is_used)
         name = np.cumsum(is_used) - 1
         base = FIRST_RULE + len(rules)
         rules = np.concatenate([rules, np.stack([chosen[used] >> 32, chosen[used] & 0xFFFFFFFF], 1)])
-        sym[where] = base + name[at[where]]
+        sym[where] = base + name[at]
         keep = np.ones(len(sym), bool)
         keep[where + 1] = False
         before, sym = len(sym), sym[keep]
@@ -185,7 +193,7 @@ class LibraryEncoder:
         for piece, i in [*vocab.items(), *((x.encode(), i) for x, i in self.added.items())]:
             self.byte_count[i] = len(piece)  # a letter of a byte-level vocabulary is one byte
         self.joins = not any(" " in x for x in self.added)
-        self.table = ChunkTable(self.encode_chunks, self.added)
+        self.table = ChunkTable(self.encode_chunks, self.added, TABLE_BYTES)
 
     def encode_chunks(self, chunks: list[str], plain: np.ndarray, most: int = 1 << 12) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all chunks, one after the other, and the number of ids of each.

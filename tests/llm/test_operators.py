@@ -394,6 +394,19 @@ def test_token_output_odd_rows(spark, edge):
     assert token_output.token_output(edge).count() == len(edge_rows())
 
 
+def test_known_chunks_stay_over_a_long_run():
+    """Words that come back after 118 MB of other table rows are still known: the library gets no chunk twice."""
+    encoder = token_output.LibraryEncoder(bpe.vocabulary_content())
+    asked, encode = [], encoder.table.encode_words
+    encoder.table.encode_words = lambda chunks, plain: (asked.append(len(chunks)), encode(chunks, plain))[1]
+    halves = [" ".join(f"w{i}" for i in range(k, k + 350_000)) for k in (100_000, 450_000)]
+    first = encoder.encode(halves[:1])[0]
+    encoder.encode(halves[1:])
+    asked.clear()
+    assert (encoder.encode(halves[:1])[0] == first).all()
+    assert not asked
+
+
 def test_token_counts_of_long_words():
     vocabulary = bpe.Vocabulary(bpe.vocabulary_content())
     automaton = token_counts.LongestMatch([p for k, p in enumerate(vocabulary.bytes_of) if k not in set(vocabulary.added.values())])
