@@ -219,6 +219,26 @@ def spark_rows(names, rows):
     return [made(*r) for r in rows]
 
 
+#: Queries that once made all their rows up.
+FROM_TABLES = ["anti_interior_sites"]
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_reads_a_table(spark, sf, name):
+    """Spark reads a given table, and the result is that of the SQL over it."""
+    assert workloads.QUERIES[name](spark, sf).inputFiles()
+    test_queries_against_sql(spark, sf, name)
+
+
+def test_sites_of_odd_keys(spark, tmp_path):
+    """Null and negative keys have no site, equal keys share one, and the last slice is where the largest key is."""
+    keys = [None, -1, 0, 5, 5, 511, 512, 7 * 512 + 3, 100_000]
+    duckdb.sql(f"COPY (SELECT unnest({keys!r}::BIGINT[]) AS o_orderkey, 3::BIGINT AS o_custkey) TO '{tmp_path}/orders.parquet'".replace("None", "NULL"))
+    sites, spec = fields.order_sites(spark, str(tmp_path), workloads.L2)
+    assert spec.nt % 8 == 0 and spec.nt > 100_000 // 512 >= spec.nt - 8
+    assert sorted((r.site, r.t) for r in sites.collect()) == sorted((k, k // 512) for k in keys if k is not None and k >= 0)
+
+
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() == 3072
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
