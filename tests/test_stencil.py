@@ -220,7 +220,7 @@ def spark_rows(names, rows):
 
 
 #: Queries that once made all their rows up.
-FROM_TABLES = ["anti_interior_sites"]
+FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
