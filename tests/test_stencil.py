@@ -220,7 +220,7 @@ def spark_rows(names, rows):
 
 
 #: Queries that once made all their rows up.
-FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership"]
+FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
