@@ -220,7 +220,7 @@ def spark_rows(names, rows):
 
 
 #: Queries that once made all their rows up.
-FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces", "face_counts_L1", "filter_subslice"]
+FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces", "face_counts_L1", "filter_subslice", "fused_schedule_nt8"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
