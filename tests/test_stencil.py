@@ -220,7 +220,7 @@ def spark_rows(names, rows):
 
 
 #: Queries that once made all their rows up.
-FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces", "face_counts_L1", "filter_subslice", "fused_schedule_nt8", "bounds_table", "capacity_overflow", "cross_platforms", "efficiency_against_bounds"]
+FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces", "face_counts_L1", "filter_subslice", "fused_schedule_nt8", "bounds_table", "capacity_overflow", "cross_platforms", "efficiency_against_bounds", "exchange_exposure"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
@@ -239,6 +239,15 @@ def test_sites_of_odd_keys(spark, tmp_path):
     assert sorted((r.site, r.t) for r in sites.collect()) == sorted((k, k // 512) for k in keys if k is not None and k >= 0)
 
 
+def test_a_node_sends_its_own_faces(spark, sf):
+    """The exchange of a run on 128 nodes is that of one node's faces, not of all nodes'."""
+    size = {r.p_partkey: r.p_size for r in io.table(spark, sf, "part").collect()}
+    grid = exchange.grid_nd(LatticeSpec(32, 32, 32, 256), 128)
+    sent = 24 * costmodel.surface_share(grid.local, grid.parts) * math.prod(grid.local)
+    runs = [r for r in workloads.QUERIES["exchange_exposure"](spark, sf).collect() if (r.lattice, r.n) == ("32x32x32x256", 128)]
+    assert runs and all(math.isclose(r.exchange_us, sent / (size[r.p_partkey] * 160), rel_tol=1e-12) for r in runs)
+
+
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() == 3072
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
