@@ -220,7 +220,7 @@ def spark_rows(names, rows):
 
 
 #: Queries that once made all their rows up.
-FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces", "face_counts_L1", "filter_subslice", "fused_schedule_nt8", "bounds_table", "capacity_overflow", "cross_platforms", "efficiency_against_bounds", "exchange_exposure"]
+FROM_TABLES = ["anti_interior_sites", "arithmetic_tile_membership", "cube_faces", "face_counts_L1", "filter_subslice", "fused_schedule_nt8", "bounds_table", "capacity_overflow", "cross_platforms", "efficiency_against_bounds", "exchange_exposure", "footprints"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
